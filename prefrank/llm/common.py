@@ -4,7 +4,9 @@ from __future__ import annotations
 
 import atexit
 import shutil
+import sys
 import tempfile
+import types
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -71,6 +73,14 @@ def slices(batch: pa.RecordBatch, limit: int = 16 << 20) -> Iterator[pa.RecordBa
         yield batch.slice(at, step)
 
 
+def per_process(key: object, make: Callable[[], object]) -> object:
+    """make() once in each worker process: functions come by value, with globals of their own for every task."""
+    kept = sys.modules.setdefault("_prefrank_kept", types.ModuleType("_prefrank_kept")).__dict__
+    if key not in kept:
+        kept[key] = make()
+    return kept[key]
+
+
 def small_enough(df: DataFrame, row_bytes: int, limit: int = BROADCAST_BYTES) -> bool:
     """Whether a materialised df, at so many bytes a row in memory, may be broadcast."""
     return df.count() * row_bytes <= limit

@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from prefrank.llm.common import materialise, maybe_broadcast, slices, table
+from prefrank.llm.common import materialise, maybe_broadcast, per_process, slices, table
 from prefrank.llm.components import connected_components
 
 WORDS = 5
@@ -90,7 +90,7 @@ def half_keys(shingles: np.ndarray, half: int, each: int) -> np.ndarray:
 
 def signatures(docs: DataFrame, words: int, half: int, each: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        cache = WordHashes()
+        cache = per_process("words", WordHashes)
         for batch in batches:
             for part in slices(batch):
                 n, digest, a, b = [], [], [], []
@@ -109,7 +109,7 @@ def signatures(docs: DataFrame, words: int, half: int, each: int) -> DataFrame:
 
 def shingle_sets(docs: DataFrame, words: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        cache = WordHashes()
+        cache = per_process("words", WordHashes)
         for batch in batches:
             for part in slices(batch):
                 sets = [shingle_set(text, cache, words).view(np.int64) for text in part["text"].to_pylist()]

@@ -14,7 +14,6 @@ from __future__ import annotations
 import base64
 import zlib
 from collections.abc import Iterator
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -22,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from prefrank.llm.common import materialise, slices, table
+from prefrank.llm.common import materialise, per_process, slices, table
 
 CAPACITY = 2048
 SEPARATOR = 0
@@ -30,15 +29,18 @@ VOCABULARY = "byte_bpe_50k.tiktoken"
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
-@lru_cache(2)
 def encoder(path: str):
     """The public byte-level BPE; its ids equal those of the JSON file of the same vocabulary (a test compares them)."""
-    from prefrank import _tokenizer_assets
-    import tiktoken
 
-    with open(path) as lines:
-        ranks = {base64.b64decode(token): int(rank) for token, rank in map(str.split, lines)}
-    return tiktoken.Encoding("bpe", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    def load():
+        from prefrank import _tokenizer_assets
+        import tiktoken
+
+        with open(path) as lines:
+            ranks = {base64.b64decode(token): int(rank) for token, rank in map(str.split, lines)}
+        return tiktoken.Encoding("bpe", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+
+    return per_process(f"bpe {path}", load)
 
 
 def encode(text: str | None, path: str) -> np.ndarray:
