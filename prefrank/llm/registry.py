@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from prefrank.llm import line_dedup, near_dedup, packing
+from prefrank.llm import decontaminate, fingerprints, line_dedup, near_dedup, packing
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -14,6 +14,8 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_best_two_fit": packing.op2_best_two_fit,
         "op3_line_dedup": line_dedup.op3_line_dedup,
         "op4_minhash_near_dedup": near_dedup.op4_minhash_near_dedup,
+        "op7_decontaminate": decontaminate.op7_decontaminate,
+        "op8_scaled_sketch": fingerprints.op8_scaled_sketch,
     }
 
 
@@ -21,4 +23,5 @@ def oracle_sql() -> dict[str, str]:
     return {
         "op3_line_dedup": line_dedup.OP3_SQL,
         "op4_minhash_near_dedup": near_dedup.OP4_SQL,
+        "op7_decontaminate": decontaminate.OP7_SQL,
     }
