@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from prefrank.llm import decontaminate, fingerprints, line_dedup, near_dedup, packing
+from prefrank.llm import decontaminate, fingerprints, language_id, line_dedup, near_dedup, packing, pii
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -16,6 +16,8 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op4_minhash_near_dedup": near_dedup.op4_minhash_near_dedup,
         "op7_decontaminate": decontaminate.op7_decontaminate,
         "op8_scaled_sketch": fingerprints.op8_scaled_sketch,
+        "op9_language_id": language_id.op9_language_id,
+        "op10_pii": pii.op10_pii,
     }
 
 
