@@ -1,4 +1,8 @@
-"""The corpus pipeline: language ID, line dedup, near dedup, decontamination, packing."""
+"""The corpus pipeline: language ID, line dedup, near dedup, decontamination, packing.
+
+Every stage takes (spark, docs, sf_dir) and returns what it keeps, with the columns of documents (the last: packed
+pieces). Rows are told apart by doc_id.
+"""
 
 from __future__ import annotations
 
@@ -7,36 +11,49 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from prefrank.llm import line_dedup, near_dedup, packing
+from prefrank.llm import decontaminate, language_id, line_dedup, near_dedup, packing
 from prefrank.llm.common import materialise, table
 
 Stage = Callable[[SparkSession, DataFrame, str], DataFrame]
 
 
+def keep_known_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Drops documents whose language is undetermined: null texts and texts without a letter."""
+    found = language_id.identify(docs, language_id.LanguageModel.fit(docs))
+    kept = found.where(F.col("lang_pred") != language_id.UNDETERMINED).select("doc_id").distinct()
+    return docs.join(kept, "doc_id", "left_semi").select(docs.columns)
+
+
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Texts without the lines that a smaller doc_id holds; n_chars follows."""
-    kept = line_dedup.dedup_lines(docs).select("doc_id", "kept_text")
-    rest = docs.drop("text", "n_chars")
-    return kept.withColumnRenamed("kept_text", "text").withColumn("n_chars", F.length("text").cast("long")).join(rest, "doc_id").select(docs.columns)
+    """Texts without the lines that a smaller doc_id holds; n_chars follows. Documents left without a line's worth of text stay, empty."""
+    return line_dedup.rewritten(docs)
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The smallest doc_id of every group of near copies."""
-    kept = near_dedup.near_components(docs).where("kept").select("doc_id")
+    kept = near_dedup.near_components(docs).where("kept").select("doc_id").distinct()
     return docs.join(kept, "doc_id", "left_semi").select(docs.columns)
 
 
+def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents in which no window of a benchmark item occurs."""
+    return decontaminate.decontaminate(docs, table(spark, sf_dir, "benchmark", "item_id", "text"))
+
+
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of all documents with their places in sequences."""
     return packing.pack(docs)
 
 
 STAGES: list[tuple[str, Stage]] = [
+    ("language_id", keep_known_languages),
     ("line_dedup", drop_repeated_lines),
     ("near_dedup", drop_near_copies),
+    ("decontaminate", drop_contaminated),
     ("packing", pack_sequences),
 ]
 
-#: Tokenising and trained scores have no SQL; tests hold run() against a brute-force version.
+#: A trained score and a tokenizer have no SQL; tests hold run() against a brute-force version.
 ORACLE_SQL = None
 
 

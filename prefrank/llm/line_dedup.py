@@ -21,6 +21,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
 from prefrank.llm.common import arrow_map, materialise, slices, table
 from prefrank.llm.cuckoo import CuckooFilter
@@ -119,22 +120,29 @@ class LineIndex:
         return lost.groupBy("doc_id").agg(F.collect_set("digest").alias("digests"))
 
     def apply(self, docs: DataFrame) -> DataFrame:
-        """docs with the text that is left, and n_lines and n_dropped; other columns stay."""
-        min_key = self.min_key
-        keyed = docs.select("doc_id", "text").join(self.dropped(), "doc_id", "left")
-
-        def rows(batch: dict) -> dict:
-            out: dict = {"doc_id": batch["doc_id"], "kept_text": [], "n_lines": [], "n_dropped": []}
-            for text, digests in zip(batch["text"], batch["digests"]):
-                lines = (text or "").split("\n")
-                gone = set(digests or ())
-                kept = [x for x in lines if key_digest(x, min_key) not in gone] if gone else lines
-                out["kept_text"].append("\n".join(kept))
-                out["n_lines"].append(len(lines))
-                out["n_dropped"].append(len(lines) - len(kept))
-            return out
-
-        return arrow_map(keyed, rows, "doc_id long, kept_text string, n_lines long, n_dropped long")
+        """docs (doc_id, text, and what else there is) with text replaced by what is left, and __n_lines and __n_dropped."""
+        min_key, at = self.min_key, docs.columns.index("text")
+        digests = self.dropped().withColumnRenamed("digests", "__digests")
+        keyed = docs.join(digests, "doc_id", "left").select(*docs.columns, "__digests")
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                for part in slices(batch):
+                    kept_texts, n_lines, n_dropped = [], [], []
+                    for text, digests in zip(part["text"].to_pylist(), part["__digests"].to_pylist()):
+                        lines = (text or "").split("\n")
+                        gone = set(digests or ())
+                        kept = [x for x in lines if key_digest(x, min_key) not in gone] if gone else lines
+                        kept_texts.append("\n".join(kept))
+                        n_lines.append(len(lines))
+                        n_dropped.append(len(lines) - len(kept))
+                    columns = part.columns[:-1]
+                    columns[at] = pa.array(kept_texts, pa.string())
+                    names = [*part.schema.names[:-1], "__n_lines", "__n_dropped"]
+                    yield pa.RecordBatch.from_arrays([*columns, pa.array(n_lines, pa.int64()), pa.array(n_dropped, pa.int64())], names)
+
+        schema = StructType([*docs.schema.fields, StructField("__n_lines", LongType()), StructField("__n_dropped", LongType())])
+        return keyed.mapInArrow(run, schema)
 
 
 def _fresh_filters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -192,15 +200,23 @@ def dedup_lines(docs: DataFrame, min_key: int = MIN_KEY) -> DataFrame:
     """Drops every line whose key (stripped, ASCII lower case, at least min_key code points) a smaller document holds.
 
     Null and empty texts are one empty line. Rows with the same doc_id are one document for the count of holders and
-    are each rewritten; other columns of docs are not read. An empty table gives an empty result.
-    Returns doc_id, kept_text, n_lines, n_dropped.
+    are each rewritten; other columns of docs stay as they are. An empty table gives an empty result.
+    Returns docs with the text that is left, and __n_lines (before dropping) and __n_dropped.
     """
     return LineIndex.empty(docs.sparkSession, min_key=min_key).insert(docs).apply(docs)
 
 
+def rewritten(docs: DataFrame, min_key: int = MIN_KEY) -> DataFrame:
+    """docs after dedup_lines, in its own columns; n_chars, where there is one, follows the text."""
+    left = dedup_lines(docs, min_key)
+    if "n_chars" in docs.columns:
+        left = left.withColumn("n_chars", F.length("text").cast("long"))
+    return left.select(docs.columns)
+
+
 def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    kept = dedup_lines(table(spark, sf_dir, "documents", "doc_id", "text"))
-    return kept.select("doc_id", "n_lines", "n_dropped", F.sha2(F.col("kept_text"), 256).alias("kept_sha256"))
+    left = dedup_lines(table(spark, sf_dir, "documents", "doc_id", "text"))
+    return left.select("doc_id", F.col("__n_lines").alias("n_lines"), F.col("__n_dropped").alias("n_dropped"), F.sha2(F.col("text").cast("binary"), 256).alias("kept_sha256"))
 
 
 OP3_SQL = r"""
