@@ -7,7 +7,8 @@ combined with the other half.
 
 Equal sets are one node from the start. Within a bucket only stars are compared: everyone with the most connected
 member, first; later rounds compare what the confirmed links have not joined yet, and the last one compares all pairs
-that are still apart. A pair is left out only when its members are linked already or its sizes rule a link out.
+that are still apart. A pair is left out only when its members are connected already or when a link is impossible:
+shingles that no other candidate has cannot be shared, so each node's other shingles bound every intersection.
 """
 
 from __future__ import annotations
@@ -119,16 +120,23 @@ def shingle_sets(docs: DataFrame, words: int) -> DataFrame:
 
 
 def shared_tables(nodes: DataFrame) -> DataFrame:
-    """(bucket, node, n): the members of every table key that at least two nodes have."""
+    """(bucket, node, n, i, j, c): the members of every table key that at least two nodes have."""
     first = nodes.select("node", "n", "half_b", F.posexplode("half_a").alias("i", "a"))
-    first = first.withColumn("a", F.xxhash64("i", "a")).drop("i")
+    first = first.withColumn("a", F.xxhash64("i", "a"))
     often = first.groupBy("a").agg(F.count("*").alias("c")).where("c > 1").select("a")
-    both = first.join(often, "a").select("node", "n", "a", F.posexplode("half_b").alias("j", "b"))
-    both = materialise(both.select("node", "n", F.xxhash64("a", "j", "b").alias("bucket")), "near-keys")
+    both = first.join(often, "a").select("node", "n", "i", "a", F.posexplode("half_b").alias("j", "b"))
+    both = materialise(both.select("node", "n", "i", "j", F.xxhash64("a", "j", "b").alias("bucket")), "near-keys")
     often = both.groupBy("bucket").agg(F.count("*").alias("c")).where("c > 1")
     return both.join(often, "bucket")
 
 
+def common_shingles(sets: DataFrame) -> DataFrame:
+    """(node, m): how many shingles of each set some other set has too."""
+    holders = sets.select("doc_id", F.explode("shingles").alias("s")).groupBy("s").agg(F.count("*").alias("c"), F.min("doc_id").alias("doc_id"))
+    alone = holders.where("c = 1").groupBy("doc_id").agg(F.count("*").alias("u"))
+    return sets.select("doc_id", F.size("shingles").alias("n_")).join(alone, "doc_id", "left").select(F.col("doc_id").alias("node"), (F.col("n_") - F.coalesce("u", F.lit(0))).alias("m"))
+
+
 def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """The pairs (a, b) that are links on their full sets."""
     left, right = sets.toDF("a", "of_a"), sets.toDF("b", "of_b")
@@ -157,33 +165,38 @@ def near_components(docs: DataFrame, percent: int = PERCENT, words: int = WORDS,
     nodes = nodes.select(F.col("doc_id").alias("node"), F.col("n_shingles").alias("n"), "half_a", "half_b").dropDuplicates(["node"])
     shared = materialise(shared_tables(nodes), "near-shared")
     weight = shared.groupBy("node").agg(F.sum("c").alias("weight"))
-    shared = materialise(shared.join(weight, "node").select("bucket", "node", "n", "weight"), "near-shared")
+    shared = materialise(shared.join(weight, "node").select("bucket", "node", "n", "i", "j", "weight"), "near-shared")
     wanted = maybe_broadcast(materialise(shared.select(F.col("node").alias("doc_id")).distinct(), "near-wanted"), 16)
     sets = materialise(shingle_sets(docs.select("doc_id", "text").join(wanted, "doc_id", "left_semi"), words).dropDuplicates(["doc_id"]), "near-sets")
+    shared = materialise(shared.join(common_shingles(sets), "node").where(F.expr(f"100 * m >= {percent} * n")), "near-open")
 
-    fits = F.expr(f"100 * least(n, n_far) >= {percent} * greatest(n, n_far)")
+    fits = F.expr(f"100 * least(m, m_far) >= {percent} * (n + n_far - least(m, m_far))")
     links = docs.sparkSession.createDataFrame([], "a long, b long")
     tried = links
     parts = shared.withColumn("part", F.col("node"))
     for turn in range(star_rounds):
-        # the hub of a bucket: its most connected member, later another one of the part that holds most
+        # the hub of a bucket: its most connected member, later another one
         rank = F.struct("weight", -F.col("node")) if not turn else F.struct(F.xxhash64(F.lit(turn), "node"), -F.col("node"))
-        hubs = parts.groupBy("bucket").agg(F.max_by(F.struct("node", "n", "part"), rank).alias("hub"), F.min("part").alias("low"), F.max("part").alias("high"))
-        hubs = hubs.where("low != high").select("bucket", F.col("hub.node").alias("far"), F.col("hub.n").alias("n_far"), F.col("hub.part").alias("part_far"))
+        hubs = parts.groupBy("bucket").agg(F.max_by(F.struct("node", "n", "m", "part"), rank).alias("hub"), F.min("part").alias("low"), F.max("part").alias("high"))
+        hubs = hubs.where("low != high").select("bucket", *(F.col(f"hub.{c}").alias(f"{c}_far") for c in ("node", "n", "m", "part")))
         stars = parts.join(hubs, "bucket").where("part != part_far").where(fits)
-        stars = materialise(stars.select(F.least("node", "far").alias("a"), F.greatest("node", "far").alias("b")).distinct().join(tried, ["a", "b"], "left_anti"), "near-stars")
+        stars = stars.select(F.least("node", "node_far").alias("a"), F.greatest("node", "node_far").alias("b")).distinct()
+        stars = materialise(stars.join(tried, ["a", "b"], "left_anti"), "near-stars")
         if not stars.limit(1).count():
             break
         tried = tried.union(stars)
         found = materialise(confirmed(stars, sets, percent), "near-links")
         links = links.union(found)
         parts = parted(shared, links)
-        if cross_pairs(parts) <= 4 * max(1000, stars.count()):
+        if found.count() * 20 < stars.count():  # hubs no longer join much
             break
-    other = parts.select("bucket", F.col("node").alias("far"), F.col("n").alias("n_far"), F.col("part").alias("part_far"))
     open_ = parts.groupBy("bucket").agg(F.min("part").alias("low"), F.max("part").alias("high")).where("low != high").select("bucket")
-    rest = parts.join(open_, "bucket").join(other, "bucket").where("node < far and part != part_far").where(fits)
-    rest = rest.select(F.col("node").alias("a"), F.col("far").alias("b")).distinct().join(tried, ["a", "b"], "left_anti")
+    side = parts.join(open_, "bucket").join(nodes.select("node", "half_a", "half_b"), "node")
+    other = side.select("bucket", *(F.col(c).alias(f"{c}_far") for c in ("node", "n", "m", "part", "half_a", "half_b")))
+    # a pair that meets in many tables comes from the first of them
+    once = " and ".join(f"{k} + 1 = array_position(zip_with({h}, {h}_far, (x, y) -> x = y), true)" for k, h in (("i", "half_a"), ("j", "half_b")))
+    rest = side.join(other, "bucket").where("node < node_far and part != part_far").where(fits).where(once)
+    rest = materialise(rest.select(F.col("node").alias("a"), F.col("node_far").alias("b")).distinct().join(tried, ["a", "b"], "left_anti"), "near-rest")
     links = links.union(materialise(confirmed(rest, sets, percent), "near-links"))
     groups = connected_components(links).toDF("node", "component_id")
     named = members.join(groups, "node", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "node").alias("component_id"))
@@ -197,13 +210,6 @@ def parted(shared: DataFrame, links: DataFrame) -> DataFrame:
     return materialise(shared.join(groups, "node", "left").withColumn("part", F.coalesce("part_", "node")).drop("part_"), "near-parts")
 
 
-def cross_pairs(parts: DataFrame) -> int:
-    """How many pairs of bucket members are in different parts."""
-    sizes = parts.groupBy("bucket", "part").agg(F.count("*").alias("c"))
-    of = sizes.groupBy("bucket").agg(F.sum("c").alias("all"), F.sum(F.col("c") * F.col("c")).alias("own"))
-    return int(of.agg(F.sum((F.col("all") * F.col("all") - F.col("own")) / 2)).first()[0] or 0)
-
-
 def op4_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_components(table(spark, sf_dir, "documents", "doc_id", "text"))
 
