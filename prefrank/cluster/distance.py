@@ -83,6 +83,39 @@ def distance_matrix(mixed: DataFrame, metric: str = "footrule", tie_penalty: flo
     return pairs.select("i", "k", (F.round(d / sample).cast("long") if sample else d).alias("d"))
 
 
+def block_matrix(packed: DataFrame, cells: int = 4_000_000) -> DataFrame:
+    """(i, k, d), i < k: the doubled footrule of every pair, a block of orders against a block at a time, by an Arrow function.
+
+    A block holds about `cells` positions at most, whatever the number of orders and signatures.
+    """
+    m, g = packed.agg(F.count("*"), F.max(F.size("pos2"))).first()
+    blocks = max(1, -(-m * max(1, g or 1) // cells), min(16, m // 32))
+    rows = packed.select(F.pmod(F.xxhash64("order_id"), F.lit(blocks)).alias("block"), F.struct(F.col("order_id").cast("string").alias("name"), "pos2", "head", "cnt").alias("row"))
+    held = rows.groupBy("block").agg(F.collect_list("row").alias("rows"))
+    pairs = held.toDF("x", "a").join(held.toDF("y", "b"), F.col("x") <= F.col("y")).repartition("x", "y")
+
+    def run(batches):
+        for batch in batches:
+            for a, b, same in zip(batch["a"].to_pylist(), batch["b"].to_pylist(), (batch["x"].to_numpy() == batch["y"].to_numpy()).tolist()):
+                (pa_, ha), (pb, hb) = ((np.array([r["pos2"] for r in x]), np.array([r["head"] for r in x], bool)) for x in (a, b))
+                cnt = np.array(a[0]["cnt"])
+                names = [r["name"] for r in b]
+                for k, row in enumerate(a):
+                    d = gaps(pa_[k], ha[k], pb, hb, cnt).sum(1)
+                    use = [j for j in range(len(b)) if (row["name"] < names[j] if same else row["name"] != names[j])]
+                    ends = [sorted((row["name"], names[j])) for j in use]
+                    yield pa.RecordBatch.from_arrays([pa.array([e[0] for e in ends], pa.string()), pa.array([e[1] for e in ends], pa.string()), pa.array(d[use], pa.int64())], ["i", "k", "d"])
+
+    return pairs.select("x", "y", "a", "b").mapInArrow(run, "i string, k string, d long")
+
+
+def gaps(a: np.ndarray, a_head: np.ndarray, b: np.ndarray, b_head: np.ndarray, cnt: np.ndarray) -> np.ndarray:
+    """twin_gap for arrays."""
+    d = np.where(a_head, a - b, b - a)
+    flips = np.clip((1 - d) // 2, 0, cnt)
+    return np.where(a_head == b_head, cnt * np.abs(a - b), cnt * d + cnt * (cnt - 1) - 2 * (flips * d + flips * (flips - 1)))
+
+
 def distance_to_set(packed: DataFrame, reps: DataFrame) -> DataFrame:
     """(order_id, rep_id, d): each order's nearest representative by doubled footrule; ties go to the smaller name.
 

@@ -117,5 +117,5 @@ def _grouped(sized: DataFrame, edges: DataFrame, variant: str, damping: float, m
         ids, cnt, eff, known = dense(nodes, own)
         return pd.DataFrame({"class_id": key[0], "sig_id": ids, "mass": walk(cnt, eff, known, variant, damping, max_iter, tol)})
 
-    cols = edges.select("class_id", "src", "dst", "eff")
-    return sized.groupBy("class_id").cogroup(cols.groupBy("class_id")).applyInPandas(run, "class_id string, sig_id int, mass double")
+    cols = edges.select(F.col("class_id").alias("of_class"), "src", "dst", "eff")
+    return sized.groupBy("class_id").cogroup(cols.groupBy("of_class")).applyInPandas(run, "class_id string, sig_id int, mass double")

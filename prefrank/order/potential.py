@@ -36,7 +36,7 @@ def order_potential(nodes: DataFrame, edges: DataFrame, counts: DataFrame) -> Da
         return pd.DataFrame({"class_id": key[0], "sig_id": ids[by_potential(cnt, eff)], "rank": np.arange(1, len(ids) + 1)})
 
     sized = nodes.select("class_id", "sig_id").join(counts, "sig_id")
-    return sized.groupBy("class_id").cogroup(edges.select("class_id", "src", "dst", "eff").groupBy("class_id")).applyInPandas(run, "class_id string, sig_id int, rank int")
+    return sized.groupBy("class_id").cogroup(edges.select(F.col("class_id").alias("of_class"), "src", "dst", "eff").groupBy("of_class")).applyInPandas(run, "class_id string, sig_id int, rank int")
 
 
 def order_potential_batched(nodes: DataFrame, edges: DataFrame, counts: DataFrame, batch: int = 16) -> DataFrame:
@@ -71,4 +71,4 @@ def order_exhaustive(nodes: DataFrame, edges: DataFrame, counts: DataFrame, max_
         return pd.DataFrame({"class_id": key[0], "sig_id": ids[list(best)], "rank": np.arange(1, len(ids) + 1)})
 
     sized = nodes.select("class_id", "sig_id").join(counts, "sig_id")
-    return sized.groupBy("class_id").cogroup(edges.select("class_id", "src", "dst", "eff").groupBy("class_id")).applyInPandas(run, "class_id string, sig_id int, rank int")
+    return sized.groupBy("class_id").cogroup(edges.select(F.col("class_id").alias("of_class"), "src", "dst", "eff").groupBy("of_class")).applyInPandas(run, "class_id string, sig_id int, rank int")

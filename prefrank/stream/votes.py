@@ -20,7 +20,7 @@ EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string,
 
 def event_stream(spark: SparkSession, sf_dir: str, files: int = 1) -> DataFrame:
     """The events table as a stream of its files."""
-    raw = spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", files).option("pathGlobFilter", "*.parquet").option("recursiveFileLookup", "true").parquet(f"{sf_dir}/events.parquet*")
+    raw = spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", files).option("pathGlobFilter", "events.parquet").parquet(sf_dir)
     return choices(raw)
 
 
@@ -74,21 +74,25 @@ def with_catalog(events: DataFrame, catalog: DataFrame) -> DataFrame:
     return events.join(catalog.withColumn("item", F.col("tid").cast("string")), "item")
 
 
-def run_to_table(stream: DataFrame, mode: str = "append", each: Callable[[DataFrame, int], None] | None = None) -> DataFrame:
-    """Everything available now through the stream, as a batch table; progress is checkpointed in the shared folder."""
+def run_to_table(stream: DataFrame, mode: str = "append") -> DataFrame:
+    """Everything available now through the stream, as a batch table; progress is checkpointed in the shared folder.
+
+    append writes files; complete keeps the last full result, which every batch replaces.
+    """
     spark = stream.sparkSession
     name = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
     writer = stream.writeStream.trigger(availableNow=True).option("checkpointLocation", f"{name}/progress").outputMode(mode)
-    if mode == "append" and each is None:
+    if mode == "append":
         writer.format("parquet").option("path", f"{name}/rows").start().awaitTermination()
-        return spark.read.schema(stream.schema).parquet(f"{name}/rows")
-    out = f"{name}/rows"
+    else:
+        writer.foreachBatch(lambda batch, _: batch.write.mode("overwrite").parquet(f"{name}/rows")).start().awaitTermination()
+    return spark.read.schema(stream.schema).parquet(f"{name}/rows")
 
-    def keep(batch: DataFrame, number: int) -> None:
-        (each or (lambda b, n: b.write.mode("overwrite").parquet(f"{out}/batch={n}")))(batch, number)
 
-    writer.foreachBatch(keep).start().awaitTermination()
-    return spark.read.parquet(out) if each is None else stream.sparkSession.createDataFrame([], stream.schema)
+def for_each_batch(stream: DataFrame, run: Callable[[DataFrame, int], None], mode: str = "update") -> None:
+    """run(batch, number) for everything available now, for refreshes of touched classes."""
+    name = f"{shared_dir(stream.sparkSession)}/stream-{uuid.uuid4().hex}"
+    stream.writeStream.trigger(availableNow=True).option("checkpointLocation", name).outputMode(mode).foreachBatch(run).start().awaitTermination()
 
 
 def refresh_touched(old: DataFrame, votes: DataFrame, order: Callable[[DataFrame], DataFrame]) -> DataFrame:
