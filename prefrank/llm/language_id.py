@@ -8,24 +8,22 @@ lacks costs a fixed penalty. A text's score is the sum over its words.
 from __future__ import annotations
 
 import re
-import uuid
 from collections import Counter, defaultdict
 from collections.abc import Iterator
-from dataclasses import dataclass, field
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from prefrank.llm.common import materialise, per_process, slices, table
+from prefrank.llm.common import materialise, slices, table
 
 TRAIN_DOCS = 20_000  # documented bound on the labelled rows a model is fitted on
-WORDS_KEPT = 150_000
-GRAMS_KEPT = 100_000
+WORDS_KEPT = 100_000
+GRAMS_KEPT = 50_000
 MAX_GRAM = 4
 PENALTY = 7.0
-CACHE = 200_000
 UNDETERMINED = "und"
 WORD = re.compile(r"[^\W\d_]+")
 
@@ -57,7 +55,7 @@ def counted(rows: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in slices(batch, 64 << 20):
+            for part in slices(batch, 4 << 20):
                 found: defaultdict = defaultdict(Counter)
                 for lang, text in zip(part["lang"].to_pylist(), part["text"].to_pylist()):
                     found[lang].update(words_in(text))
@@ -78,11 +76,11 @@ def counted(rows: DataFrame) -> DataFrame:
 
 @dataclass
 class LanguageModel:
-    """Log frequencies of words and n-grams, one column a language."""
+    """Log frequencies of words and n-grams, one column a language; tables[n] leads to rows (0: words)."""
 
     langs: list[str]
-    tables: list[dict[str, np.ndarray]]  # by n; 0 holds words
-    key: str = field(default_factory=lambda: uuid.uuid4().hex)
+    tables: list[dict[str, int]]
+    matrix: np.ndarray
 
     @classmethod
     def fit(cls, docs: DataFrame, limit: int = TRAIN_DOCS, words_kept: int = WORDS_KEPT, grams_kept: int = GRAMS_KEPT) -> LanguageModel:
@@ -90,55 +88,44 @@ class LanguageModel:
         counts = materialise(counted(training_rows(docs, limit)), "language-counts")
         total = {(r["lang"], r["n"]): r["s"] for r in counts.groupBy("lang", "n").agg(F.sum("count").alias("s")).collect()}
         langs = sorted({lang for lang, _ in total})
-        tables: list[dict[str, np.ndarray]] = []
+        tables: list[dict[str, int]] = []
+        rows: list[np.ndarray] = []
         for n in range(MAX_GRAM + 1):
             own = counts.where(F.col("n") == n)
             top = own.groupBy("gram").agg(F.sum("count").alias("c")).orderBy(F.desc("c"), "gram").limit(grams_kept if n else words_kept)
-            known: dict[str, np.ndarray] = {}
+            known: dict[str, int] = {}
             for lang, gram, count in own.join(top, "gram").select("lang", "gram", "count").toPandas().itertuples(index=False):
-                row = known.setdefault(gram, np.full(len(langs), -PENALTY * np.log(10)))
-                row[langs.index(lang)] = np.log(count / total[lang, n])
+                if gram not in known:
+                    known[gram] = len(rows)
+                    rows.append(np.full(len(langs), -PENALTY * np.log(10)))
+                rows[known[gram]][langs.index(lang)] = np.log(count / total[lang, n])
             tables.append(known)
-        return cls(langs, tables)
+        return cls(langs, tables, np.array(rows).reshape(len(rows), len(langs)))
 
-    def word_scores(self, word: str) -> np.ndarray:
-        for n in (0, *range(MAX_GRAM, 0, -1)):
-            known = [x for g in ([word] if n == 0 else grams_of(word, n)) if (x := self.tables[n].get(g)) is not None]
-            if known:
-                return np.mean(known, axis=0)
-        return np.zeros(len(self.langs))
-
-
-class Scorer(dict):
-    """Row numbers of words in a matrix of their scores; starts over when it has grown too long."""
-
-    def __init__(self, model: LanguageModel):
-        self.model = model
-        self.start()
-
-    def start(self) -> None:
-        self.clear()
-        self.rows = np.zeros((1024, max(1, len(self.model.langs))))
-
-    def __missing__(self, word: str) -> int:
-        k = len(self)
-        if k == len(self.rows):
-            self.rows = np.concatenate([self.rows, np.zeros_like(self.rows)])
-        self.rows[k] = self.model.word_scores(word)
-        self[word] = k
-        return k
+    def back_off(self, word: str) -> list[int]:
+        """Rows of the longest n-grams of an unseen word that are known at all."""
+        for n in range(MAX_GRAM, 0, -1):
+            if known := [x for x in map(self.tables[n].get, grams_of(word, n)) if x is not None]:
+                return known
+        return []
 
     def predict(self, text: str | None) -> tuple[str, float]:
         words = words_in(text) if text else []
-        if not self.model.langs or not any(c.isalpha() for w in words for c in w):
+        if not self.langs or not any(c.isalpha() for w in words for c in w):
             return UNDETERMINED, 0.0
-        if len(self) > CACHE:
-            self.start()
-        ids = np.fromiter(map(self.__getitem__, words), np.int64, len(words))
-        total = self.rows[ids].sum(0)
+        found = list(map(self.tables[0].get, words))
+        total = self.matrix[[x for x in found if x is not None]].sum(0)
+        rows: list[int] = []
+        weights: list[float] = []
+        for word, x in zip(words, found):
+            if x is None and (known := self.back_off(word)):
+                rows += known
+                weights += [1 / len(known)] * len(known)
+        if rows:
+            total = total + np.array(weights) @ self.matrix[rows]
         odds = np.exp(total - total.max())
         best = int(odds.argmax())  # ties go to the first in alphabetical order
-        return self.model.langs[best], float(odds[best] / odds.sum())
+        return self.langs[best], float(odds[best] / odds.sum())
 
 
 def identify(docs: DataFrame, model: LanguageModel) -> DataFrame:
@@ -151,11 +138,7 @@ def identify(docs: DataFrame, model: LanguageModel) -> DataFrame:
     sent = docs.sparkSession.sparkContext.broadcast(model)  # at most WORDS_KEPT + MAX_GRAM * GRAMS_KEPT entries
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        scorer = per_process("language model", dict)
-        if sent.value.key not in scorer:
-            scorer.clear()
-            scorer[sent.value.key] = Scorer(sent.value)
-        own = scorer[sent.value.key]
+        own = sent.value
         for batch in batches:
             for part in slices(batch):
                 found = [own.predict(x) for x in part["text"].to_pylist()]
