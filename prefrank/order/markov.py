@@ -113,7 +113,7 @@ def dense(nodes: pd.DataFrame, edges: pd.DataFrame) -> tuple[np.ndarray, np.ndar
 def _grouped(sized: DataFrame, edges: DataFrame, variant: str, damping: float, max_iter: int, tol: float) -> DataFrame:
     def run(key: tuple, nodes: pd.DataFrame, own: pd.DataFrame) -> pd.DataFrame:
         if not len(nodes):
-            return pd.DataFrame({"class_id": [], "sig_id": [], "mass": []})
+            return pd.DataFrame({"class_id": pd.Series(dtype="object"), "sig_id": pd.Series(dtype="int32"), "mass": pd.Series(dtype="float64")})
         ids, cnt, eff, known = dense(nodes, own)
         return pd.DataFrame({"class_id": key[0], "sig_id": ids, "mass": walk(cnt, eff, known, variant, damping, max_iter, tol)})
 

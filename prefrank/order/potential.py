@@ -14,6 +14,9 @@ from prefrank.order.markov import dense
 from prefrank.session import materialise
 
 
+NOTHING = pd.DataFrame({"class_id": pd.Series(dtype="object"), "sig_id": pd.Series(dtype="int32"), "rank": pd.Series(dtype="int32")})
+
+
 def by_potential(cnt: np.ndarray, eff: np.ndarray) -> np.ndarray:
     """Positions in the order of placement; ties by position."""
     gain = (eff - eff.T) * cnt[None, :]
@@ -31,7 +34,7 @@ def order_potential(nodes: DataFrame, edges: DataFrame, counts: DataFrame) -> Da
 
     def run(key: tuple, own: pd.DataFrame, pairs: pd.DataFrame) -> pd.DataFrame:
         if not len(own):
-            return pd.DataFrame({"class_id": [], "sig_id": [], "rank": []})
+            return NOTHING
         ids, cnt, eff, _ = dense(own, pairs)
         return pd.DataFrame({"class_id": key[0], "sig_id": ids[by_potential(cnt, eff)], "rank": np.arange(1, len(ids) + 1)})
 
@@ -62,7 +65,7 @@ def order_exhaustive(nodes: DataFrame, edges: DataFrame, counts: DataFrame, max_
 
     def run(key: tuple, own: pd.DataFrame, pairs: pd.DataFrame) -> pd.DataFrame:
         if not len(own):
-            return pd.DataFrame({"class_id": [], "sig_id": [], "rank": []})
+            return NOTHING
         ids, cnt, eff, _ = dense(own, pairs)
         if len(ids) > max_nodes:
             raise ValueError(f"class {key[0]} has {len(ids)} nodes; at most {max_nodes} can be tried in all orders")

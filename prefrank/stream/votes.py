@@ -36,20 +36,25 @@ def deduplicated(events: DataFrame, delay: str = DELAY) -> DataFrame:
     return events.dropDuplicates(["event_id"])
 
 
-def tumbling_votes(events: DataFrame, width: str = "1 hour", delay: str = DELAY) -> DataFrame:
+def marked(events: DataFrame, delay: str | None) -> DataFrame:
+    """events with a watermark; None leaves the one they have."""
+    return events.withWatermark("ts", delay) if delay else events
+
+
+def tumbling_votes(events: DataFrame, width: str = "1 hour", delay: str | None = DELAY) -> DataFrame:
     """(start, daypart, event_type, votes): what was chosen how often, by window. Events later than delay are dropped."""
-    w = events.withWatermark("ts", delay).groupBy(F.window("ts", width), "daypart", "event_type").agg(F.count("*").alias("votes"))
+    w = marked(events, delay).groupBy(F.window("ts", width), "daypart", "event_type").agg(F.count("*").alias("votes"))
     return w.select(F.col("window.start").alias("start"), "daypart", "event_type", "votes")
 
 
-def sliding_votes(events: DataFrame, width: str = "6 hours", slide: str = "1 hour", delay: str = DELAY) -> DataFrame:
-    w = events.withWatermark("ts", delay).groupBy(F.window("ts", width, slide), "event_type").agg(F.count("*").alias("votes"))
+def sliding_votes(events: DataFrame, width: str = "6 hours", slide: str = "1 hour", delay: str | None = DELAY) -> DataFrame:
+    w = marked(events, delay).groupBy(F.window("ts", width, slide), "event_type").agg(F.count("*").alias("votes"))
     return w.select(F.col("window.start").alias("start"), "event_type", "votes")
 
 
-def sessions(events: DataFrame, gap: str = "30 minutes", delay: str = DELAY) -> DataFrame:
+def sessions(events: DataFrame, gap: str = "30 minutes", delay: str | None = DELAY) -> DataFrame:
     """(user_id, start, finish, events, purchases): a user's visits."""
-    w = events.withWatermark("ts", delay).groupBy(F.session_window("ts", gap), "user_id")
+    w = marked(events, delay).groupBy(F.session_window("ts", gap), "user_id")
     out = w.agg(F.count("*").alias("events"), F.count(F.when(F.col("event_type") == "purchase", 1)).alias("purchases"))
     return out.select("user_id", F.col("session_window.start").alias("start"), F.col("session_window.end").alias("finish"), "events", "purchases")
 
