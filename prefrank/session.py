@@ -7,9 +7,15 @@ import shutil
 import tempfile
 import uuid
 
+from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+import prefrank
+
+# Workers get the package's functions by value, so they need no copy of it.
+cloudpickle.register_pickle_by_value(prefrank)
+
 _own_dir: list[str] = []
 
 
