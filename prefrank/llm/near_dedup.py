@@ -123,10 +123,10 @@ def shared_tables(nodes: DataFrame) -> DataFrame:
     """(bucket, node, n, i, j, c): the members of every table key that at least two nodes have."""
     first = nodes.select("node", "n", "half_b", F.posexplode("half_a").alias("i", "a"))
     first = first.withColumn("a", F.xxhash64("i", "a"))
-    often = first.groupBy("a").agg(F.count("*").alias("c")).where("c > 1").select("a")
+    often = materialise(first.groupBy("a").agg(F.count("*").alias("c")).where("c > 1").select("a"), "near-often")
     both = first.join(often, "a").select("node", "n", "i", "a", F.posexplode("half_b").alias("j", "b"))
     both = materialise(both.select("node", "n", "i", "j", F.xxhash64("a", "j", "b").alias("bucket")), "near-keys")
-    often = both.groupBy("bucket").agg(F.count("*").alias("c")).where("c > 1")
+    often = materialise(both.groupBy("bucket").agg(F.count("*").alias("c")).where("c > 1"), "near-often")
     return both.join(often, "bucket")
 
 
@@ -159,7 +159,8 @@ def near_components(docs: DataFrame, percent: int = PERCENT, words: int = WORDS,
     """
     signed = materialise(signatures(docs, words, half, each), "near-signatures")
     full = signed.where("n_shingles > 0")
-    heads = full.groupBy("digest").agg(F.min("doc_id").alias("node"))
+    # heads and the like are written, so that joins have two plain shuffles, whose hot keys are split
+    heads = materialise(full.groupBy("digest").agg(F.min("doc_id").alias("node")), "near-heads")
     members = materialise(full.select("doc_id", "n_shingles", "digest").join(heads, "digest").drop("digest"), "near-members")
     nodes = full.join(heads.select(F.col("node").alias("doc_id"), F.col("digest").alias("of")), "doc_id", "left_semi")
     nodes = nodes.select(F.col("doc_id").alias("node"), F.col("n_shingles").alias("n"), "half_a", "half_b").dropDuplicates(["node"])

@@ -185,7 +185,8 @@ def repeated_ranges(docs: DataFrame, depth: int = DEPTH, gram: int = GRAM, group
     spots = heads.select("node", "doc_id", F.posexplode("hashes").alias("k", "hash"), "firsts")
     spots = spots.select("node", "doc_id", "hash", F.get("firsts", F.col("k")).alias("first"), (F.get("firsts", F.col("k") + 1) - 1).alias("last"))
     spots = materialise(spots, "spots")
-    again = spots.groupBy("hash").agg(F.count("*").alias("n")).where("n > 1").select("hash")
+    # written, so that the join has two plain shuffles, whose hot keys are split
+    again = materialise(spots.groupBy("hash").agg(F.count("*").alias("n")).where("n > 1").select("hash"), "again")
     wanted = spots.join(again, "hash").groupBy("node", "doc_id").agg(F.collect_list(F.struct("hash", "first", "last")).alias("spots"))
     wanted = materialise(wanted, "wanted")
     ids = maybe_broadcast(wanted.select("doc_id").distinct(), 16)
