@@ -426,6 +426,49 @@ def sliding(s, d):
     return experiments.votes_by_window(s, d, "sliding").withColumn("start", F.date_format("start", "yyyy-MM-dd HH"))
 
 
+@entry("stream_view_purchase", "select v.user_id, json_extract_string(v.props, '$.k') as viewed, json_extract_string(p.props, '$.k') as bought, count(*) as n from events v join events p on v.user_id = p.user_id and v.event_type = 'view' and p.event_type = 'purchase' and p.ts >= v.ts and p.ts <= v.ts + interval 1 hour and json_extract_string(v.props, '$.k') <> json_extract_string(p.props, '$.k') group by all")
+def bought(s, d):
+    """Two streams of the same events, joined in time."""
+    from prefrank.stream import votes
+
+    pairs = votes.run_to_table(votes.views_to_purchases(votes.event_stream(s, d)))
+    return pairs.groupBy("user_id", "viewed", "bought").agg(F.count("*").alias("n"))
+
+
+@entry("sql_functions", "select doc_id, round(len(list_intersect(a, b)) / sqrt(len(a) * len(b)), 6) as cosine, round(len(list_intersect(a, b)) / len(list_distinct(a || b)), 6) as jaccard, 5.0 + length(lang) + length(source) as gap, (2 * 10 - doc_id + 2) / 2 as score from (select *, [lang, source] as a, ['en', 'src1', 'src2'] as b from documents)")
+def sql_functions(s, d):
+    from prefrank import functions
+
+    functions.register(s)
+    catalogs.scan(s, d, "documents", "doc_id", "lang", "source").createOrReplaceTempView("prefrank_documents")
+    return s.sql("""
+        SELECT doc_id, round(pref_cosine(array(lang, source), array('en', 'src1', 'src2')), 6) AS cosine, round(pref_jaccard(array(lang, source), array('en', 'src1', 'src2')), 6) AS jaccard,
+               CAST(pref_footrule(array(5L, CAST(length(lang) AS BIGINT), CAST(length(source) AS BIGINT)), array(0L, 0L, 0L)) AS DOUBLE) AS gap, pref_score(10, doc_id) AS score
+        FROM prefrank_documents""")
+
+
+@entry("table_function_pairs", "select attr, substr(item, length(attr) + 2) as val, count(*) as n from items group by all")
+def table_function(s, d):
+    from prefrank import functions
+
+    functions.register(s)
+    catalogs.catalog(s, d, catalogs.DOCUMENTS).createOrReplaceTempView("prefrank_catalog")
+    return s.sql("SELECT p.attr, p.val, count(*) AS n FROM prefrank_catalog c, LATERAL explode_pairs(map('lang', lang, 'len', len, 'quality', quality, 'source', source, 'toxic', toxic)) p GROUP BY p.attr, p.val")
+
+
+@entry("effective_preference_tuples", "select class_id, a.tid as src, b.tid as dst, round(eff, 9) as eff from (select class_id, src, dst, eff from edges union all select class_id, dst, src, 1 - eff from edges) e join tuples a on a.sig_id = e.src join tuples b on b.sig_id = e.dst where a.tid < b.tid union all select class_id, a.tid, b.tid, 0.5 from (select distinct u.class_id, u.sig_id from sides u join sides d on u.class_id = d.class_id and u.better = d.better and u.worse = d.worse and u.sig_id = d.sig_id where u.side = 'better' and d.side = 'worse') e join tuples a on a.sig_id = e.sig_id join tuples b on b.sig_id = e.sig_id where a.tid < b.tid")
+def by_tuples(s, d):
+    """Pairs of tuples instead of signatures: the reference for small relations."""
+    c = Chain(s, d)
+    return prefs.effective_preference_tuples(c.relation, c.preferences, c.attributes).select("class_id", "src", "dst", r9("eff"))
+
+
+@entry("topk_medrank_weighted")
+def weighted_medrank(s, d):
+    c = Chain(s, d)
+    return topk.topk_medrank(c.store, c.sigs, c.tuples, QUERY, c.lists(QUERY, c.assignment(4)), 20, weighted=True)
+
+
 @entry("stream_sessions", "select user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') as start, count(*) as events, count(*) filter (where event_type = 'purchase') as purchases from (select *, sum(fresh) over (partition by user_id order by ts rows between unbounded preceding and current row) as visit from (select *, case when ts - lag(ts) over (partition by user_id order by ts) < interval 30 minutes then 0 else 1 end as fresh from events)) group by user_id, visit")
 def visits(s, d):
     return experiments.votes_by_window(s, d, "sessions").select("user_id", F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "events", "purchases")
