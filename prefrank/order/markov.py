@@ -44,7 +44,9 @@ def order_markov(nodes: DataFrame, edges: DataFrame, counts: DataFrame, variant:
     if not max_nodes or large.limit(1).count():
         parts.append(_stepped(sized.join(large, "class_id", "left_semi"), edges.join(large, "class_id", "left_semi"), counts, variant, damping, max_iter, tol, check_every))
     mass = parts[0] if len(parts) == 1 else parts[0].union(parts[1])
-    return ranked(mass, F.desc(F.round("mass", 12)), "sig_id")
+    # a signature's mass is that of all its tuples; they are ranked by what one of them has
+    each = ranked(mass.join(counts, "sig_id"), F.desc(F.round(F.col("mass") / F.col("cnt"), 12)), "sig_id")
+    return each.select("class_id", "sig_id", "rank", "mass")
 
 
 def _stepped(sized: DataFrame, edges: DataFrame, counts: DataFrame, variant: str, damping: float, max_iter: int, tol: float, check_every: int) -> DataFrame:

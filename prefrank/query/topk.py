@@ -54,8 +54,9 @@ def topk_signature(store: DataFrame, sigs: DataFrame, tuples: DataFrame, query:
     """
     chosen = select_conjunction(sigs, query).select("sig_id")
     scores = chosen.join(signature_scores(store, lists, n), "sig_id", "left").fillna(0.0, ["base", "step"])
-    cut = scores.withColumn("r", F.rank().over(W.orderBy(F.desc(F.round("base", 6))))).where(F.col("r") <= k)
-    few = tuples.where(F.col("twin") < k).join(F.broadcast(cut), "sig_id")
+    kth = scores.select(F.round("base", 6).alias("b")).orderBy(F.desc("b")).limit(k).agg(F.min("b").alias("kth"))
+    cut = scores.crossJoin(F.broadcast(kth)).where(F.round("base", 6) >= F.col("kth"))
+    few = tuples.where(F.col("twin") < k).join(cut, "sig_id")
     return answer(few.select("tid", (F.col("base") - F.col("twin") * F.col("step")).alias("score")), k)
 
 
