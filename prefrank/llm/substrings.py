@@ -24,7 +24,7 @@ DEPTH = 400
 GRAM = 100
 CHUNK = 1 << 20
 GROUP_ROWS = 20_000  # stretches of one minimiser that one task sorts; beyond, windows are counted by their digests
-BATCH_BYTES = 2 << 20
+BATCH_BYTES = 1 << 20
 
 
 def stretches(raw: bytes, depth: int = DEPTH, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray]:
