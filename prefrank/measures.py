@@ -23,6 +23,11 @@ def jaccard_by_query(a: DataFrame, b: DataFrame, k: int) -> DataFrame:
     return joined.select("qid", (F.size(F.array_intersect("x", "y")) / F.greatest(F.lit(1), F.size(F.array_union("x", "y")))).alias("jaccard"))
 
 
+def storage(store: DataFrame) -> DataFrame:
+    """(lists, cells): how many orders a store keeps, and how many positions."""
+    return store.agg(F.count_distinct(F.col("order_id")).alias("lists"), F.count("*").alias("cells"))
+
+
 def share_at_least(values: DataFrame, column: str, level: float) -> DataFrame:
     return values.agg(F.avg((F.col(column) >= level).cast("double")).alias("share"))
 

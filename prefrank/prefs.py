@@ -28,6 +28,12 @@ def encode_contexts(contexts: DataFrame, dictionary: DataFrame) -> DataFrame:
     return flat.join(known, "item").groupBy("class_id").agg(F.sort_array(F.collect_set("pair_id")).alias("ids"))
 
 
+def encode_query(query: dict[str, str], dictionary: DataFrame) -> DataFrame:
+    """(ids): a conjunction as the sorted list of its pair ids; a pair outside the dictionary is left out."""
+    known = dictionary.select(F.concat_ws("=", "attr", "val").alias("item"), "pair_id")
+    return known.where(F.col("item").isin([f"{a}={v}" for a, v in query.items()])).agg(F.sort_array(F.collect_set("pair_id")).alias("ids"))
+
+
 def load_preferences(raw: DataFrame, dedupe_sources: bool = True) -> DataFrame:
     """(class_id, better, worse, weight) from (context array<string>, better, worse, source): contexts are put in
     canonical form; a source that repeats a statement counts once unless told otherwise."""

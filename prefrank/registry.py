@@ -50,6 +50,21 @@ def encoded(s, d):
     return prefs.encode_contexts(c.preferences.select("class_id").distinct(), prefs.pair_dictionary(c.relation, c.attributes)).select("class_id", F.array_join(F.col("ids").cast("array<string>"), ",").alias("ids"))
 
 
+@entry("encoded_query", "select string_agg(pair_id::varchar, ',' order by pair_id) as ids from (select row_number() over (order by attr, val) as pair_id, attr || '=' || val as item from (select distinct attr, substr(item, length(attr) + 2) as val from items)) where item in (select item from wanted)")
+def encoded_query(s, d):
+    c = Chain(s, d)
+    return prefs.encode_query(QUERY, prefs.pair_dictionary(c.relation, c.attributes)).select(F.array_join(F.col("ids").cast("array<string>"), ",").alias("ids"))
+
+
+@entry("storage_by_compression", "select 'all' as what, (select count(*) from class_n) as lists, (select count(*) from mixed) as cells union all select 'representatives', (select count(*) from reps), (select count(*) from mixed where order_id in (select r from reps))")
+def storage_by_compression(s, d):
+    from prefrank.measures import storage
+
+    c = Chain(s, d)
+    few = c.mixed.where(F.col("order_id").isin(c.representatives(4)))
+    return storage(c.mixed).select(F.lit("all").alias("what"), "lists", "cells").union(storage(few).select(F.lit("representatives").alias("what"), "lists", "cells"))
+
+
 @entry("context_similarity", "select class_id, round(sim, 9) as sim from sims")
 def context_similarity(s, d):
     return prefs.context_similarity(QUERY, Chain(s, d).preferences.select("class_id").distinct()).select("class_id", r9("sim"))
