@@ -153,7 +153,6 @@ BARE_AT = re.compile(rf"(?<=[A-Za-z0-9_%+-])\s{{1,3}}(?:at|AT|At|arroba|arobase|
 NUMBER = "|".join(sorted(DIGIT_OF, key=len, reverse=True))
 NUMBERS = re.compile(rf"(?<!\w)(?:(?:plus|\+)[\s-]{{0,2}})?(?:{NUMBER}|[0-9]+)(?:[\s,.-]{{1,3}}(?:(?:dot|point|punkt|punto|dash|hyphen|minus)[\s,-]{{1,3}})?(?:{NUMBER}|[0-9]+))+(?!\w)", re.I)
 NUMBER_TOKEN = re.compile(rf"plus|\+|dot|point|punkt|punto|dash|hyphen|minus|{NUMBER}|[0-9]+", re.I)
-TRIGGER = re.compile(rf"{OPEN}\s{{0,2}}(?:{AT_WORDS}|{DOT_WORDS}|@|a|\.)\s{{0,2}}{CLOSE}|&#|&commat|&period|%40|\s@|@\s|(?<=[\s_*-])dot[\s_*-]|\s(?:punkt|punto|point|period)\s|\s(?:at|arroba|arobase|ät)\s{{1,3}}[a-z0-9-]+\.[a-z]|@[^\s@]{{1,64}}\s{{0,2}}\.\s|\b(?:{NUMBER})[\s,.-]{{1,3}}(?:{NUMBER})\b", re.I)
 
 
 def spelled(m: re.Match) -> str:
@@ -184,12 +183,9 @@ def spelled(m: re.Match) -> str:
 
 
 def deobfuscated(text: str) -> Rewritten | None:
-    """The text without its disguises; None where none is in sight."""
-    odd = not text.isascii() and ODD.search(text)
-    if not odd and not TRIGGER.search(text):
-        return None
+    """The text without its disguises; None where there is none. No gate stands before the patterns: each one searches."""
     out = Rewritten(text)
-    if odd:
+    if not text.isascii():
         out = out.apply(ODD, lambda m: folded(m[0]))
     out = out.apply(ENTITY, lambda m: "." if re.search("46|2e|period", m[0], re.I) else "@")
     out = out.apply(NUMBERS, spelled)

@@ -53,6 +53,31 @@ def test_disguises_map_back_to_the_source(text, kind, found):
     assert [text[a:b] for a, b in added[kind]] == [found]
 
 
+@pytest.mark.parametrize(
+    ("text", "kind", "found"),
+    [
+        ("write to john_at_example.com now", "email", "john_at_example.com"),
+        ("write to john-at-example.com now", "email", "john-at-example.com"),
+        ("write to john*at*example.com now", "email", "john*at*example.com"),
+        ("write to bob@example .com now", "email", "bob@example .com"),
+        ("write to bob@example. com now", "email", "bob@example. com"),
+        ("write to bob @example.com now", "email", "bob @example.com"),
+        ("write to bob [at] example.com now", "email", "bob [at] example.com"),
+        ("write to bob at example.com now", "email", "bob at example.com"),
+        ("write to bob@example dot com now", "email", "bob@example dot com"),
+        ("write to bob@example_dot_com now", "email", "bob@example_dot_com"),
+        ("write to bob%40example.com now", "email", "bob%40example.com"),
+        ("call plus four dash nine dash one dash seven dash five dash two dash three dash six dash eight now", "phone", "plus four dash nine dash one dash seven dash five dash two dash three dash six dash eight"),
+        ("call plus one 5 five 5 five 2 three 4 six 7 now", "phone", "plus one 5 five 5 five 2 three 4 six 7"),
+    ],
+)
+def test_each_disguise_alone_in_ascii_is_found(text, kind, found):
+    assert text.isascii()
+    base, added = pii.find_pii(text)
+    assert not any(base.values())
+    assert [text[a:b] for a, b in added[kind]] == [found]
+
+
 def test_clean_text_stays_clean():
     for text in ["We met at noon. Then the dot appeared at one place.", "one two three", "Öffnen Sie bitte – „danke“ · ok", "look at that dot there", unicodedata.normalize("NFD", "élève à l'école")]:
         assert not any(pii.find_pii(text)[1].values())
