@@ -14,6 +14,8 @@ from pyspark.sql import functions as F
 from prefrank.llm import decontaminate, language_id, line_dedup, near_dedup, packing
 from prefrank.llm.common import materialise, table
 
+NEAR_PERCENT = 80  # op4's contract of 85 is its own
+
 Stage = Callable[[SparkSession, DataFrame, str], DataFrame]
 
 
@@ -30,8 +32,8 @@ def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The smallest doc_id of every group of near copies."""
-    kept = near_dedup.near_components(docs).where("kept").select("doc_id").distinct()
+    """The smallest doc_id of every group of near copies, linked at a similarity of 0.8 or more."""
+    kept = near_dedup.near_components(docs, NEAR_PERCENT).where("kept").select("doc_id").distinct()
     return docs.join(kept, "doc_id", "left_semi").select(docs.columns)
 
 

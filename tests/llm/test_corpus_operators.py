@@ -373,3 +373,15 @@ def test_pipeline_equals_brute_force(spark):
         filled[r["sequence_id"]] += r["length"]
     assert max(filled.values()) <= 2048
     assert json.dumps([name for name, _ in corpus_pipeline.STAGES]) == '["language_id", "line_dedup", "near_dedup", "decontaminate", "packing"]'
+
+
+def test_pipeline_links_near_copies_from_eighty_percent(spark):
+    import corpus_pipeline
+
+    words = [f"w{k}" for k in range(104)]  # 100 shingles; a changed word spoils 5 of them: 2 give 90 of 110
+    spoilt = lambda k: " ".join(f"new{x}" if x in range(10, 10 + 20 * k, 20) else w for x, w in enumerate(words))
+    texts = [" ".join(words), spoilt(2), "other " + " ".join(f"v{k}" for k in range(50))]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    rows = list(enumerate(texts))
+    assert [r[3] for r in brute_components(rows, 85)] == [True] * 3 and [r[3] for r in brute_components(rows, 80)] == [True, False, True]
+    assert sorted(r["doc_id"] for r in corpus_pipeline.drop_near_copies(spark, docs, "").collect()) == [0, 2]
