@@ -25,6 +25,7 @@ from prefrank.llm.common import materialise, per_process, slices, table
 
 CAPACITY = 2048
 SEPARATOR = 0
+SPECIAL = {"<|endoftext|>": 50256}  # the added token of the JSON file
 VOCABULARY = "byte_bpe_50k.tiktoken"
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
@@ -38,13 +39,14 @@ def encoder(path: str):
 
         with open(path) as lines:
             ranks = {base64.b64decode(token): int(rank) for token, rank in map(str.split, lines)}
-        return tiktoken.Encoding("bpe", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+        return tiktoken.Encoding("bpe", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=SPECIAL)
 
     return per_process(f"bpe {path}", load)
 
 
-def encode(text: str | None, path: str) -> np.ndarray:
-    ids = encoder(path).encode_to_numpy(text, disallowed_special=()) if text else ()
+def encode(text: str | None, path: str, special: bool = False) -> np.ndarray:
+    """Ids and the separator. special: the added token's string is that token, as the JSON file has it, not ordinary text."""
+    ids = encoder(path).encode_to_numpy(text, allowed_special="all" if special else set(), disallowed_special=()) if text else ()
     return np.append(np.asarray(ids, "<u4"), np.uint32(SEPARATOR)).astype("<u4", copy=False)
 
 
@@ -65,7 +67,7 @@ def tokenised_pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer_path:
             for part in slices(batch):
                 out: list[list] = [[], [], [], [], []]
                 for doc_id, text in zip(part["doc_id"].to_pylist(), part["text"].to_pylist()):
-                    ids = encode(text, path)
+                    ids = encode(text, path, special=True)
                     for k, (at, n) in enumerate(cut(len(ids), capacity)):
                         for column, value in zip(out, (doc_id, k, at, n, zlib.crc32(ids[at : at + n].tobytes()))):
                             column.append(value)

@@ -35,6 +35,23 @@ def test_ids_are_those_of_the_json_file():
         assert packing.encode(text, path).tolist() == [*own.ids, 0]
 
 
+def test_pieces_hold_the_ids_of_the_json_file_as_loaded(spark):
+    import zlib
+
+    from prefrank import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    assert t.encode("x <|endoftext|> y", add_special_tokens=False).ids == [87, 220, 50256, 331]
+    texts = ["x <|endoftext|> y", "<|endoftext|>", "<|endoftext|><|endoftext|> a", "a <|endoftext|>\n\n  b", "a<|endoftext|>'s", "<|endoftext <|endoftext|>|> |>", "<|ENDOFTEXT|> x", "plain é 中 🙂", "w <|endoftext|> " * 40]
+    pieces = packing.tokenised_pieces(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), capacity=16)
+    want = []
+    for doc_id, text in enumerate(texts):
+        ids = np.array([*t.encode(text, add_special_tokens=False).ids, 0], "<u4")
+        want += [(doc_id, k, at, n, zlib.crc32(ids[at : at + n].tobytes())) for k, (at, n) in enumerate(packing.cut(len(ids), 16))]
+    same(pieces, ["doc_id", "piece", "start", "length", "ids_crc32"], want)
+
+
 def test_two_fit_replaces_the_smallest():
     stock = np.zeros(11, np.int64)
     stock[[7, 2]] = 1
