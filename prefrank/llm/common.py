@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 import sys
 import types
 from collections.abc import Callable, Iterator
@@ -9,6 +12,7 @@ from collections.abc import Callable, Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 from prefrank.session import materialise, shared_dir  # noqa: F401  (used by the operators)
 
@@ -33,7 +37,28 @@ def arrow_map(df: DataFrame, rows: Callable[[dict], dict], schema: str) -> DataF
                 made = rows(part.to_pydict())
                 yield pa.RecordBatch.from_arrays([pa.array(made[f.name], f.type) for f in out], schema=out)
 
-    return df.mapInArrow(run, schema)
+    return arrow_rows(df, run, schema)
+
+
+def arrow_rows(df: DataFrame, run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: str | StructType) -> DataFrame:
+    """mapInArrow whose worker gives its memory back after every task: Python workers are kept and used again, and what
+    one operator has left in them would count against the next one's."""
+
+    def tidy(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from run(batches)
+        finally:
+            release()
+
+    return df.mapInArrow(tidy, schema)
+
+
+def release() -> None:
+    """Returns freed memory of this process to the system."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # other C libraries have no such call
+        ctypes.CDLL(None).malloc_trim(0)
 
 
 def slices(batch: pa.RecordBatch, limit: int = 16 << 20) -> Iterator[pa.RecordBatch]:
@@ -43,12 +68,17 @@ def slices(batch: pa.RecordBatch, limit: int = 16 << 20) -> Iterator[pa.RecordBa
         yield batch.slice(at, step)
 
 
-def per_process(key: object, make: Callable[[], object]) -> object:
-    """make() once in each worker process: functions come by value, with globals of their own for every task."""
-    kept = sys.modules.setdefault("_prefrank_kept", types.ModuleType("_prefrank_kept")).__dict__
-    if key not in kept:
-        kept[key] = make()
-    return kept[key]
+def per_process(owner: str, key: object, make: Callable[[], object]) -> object:
+    """make() once in each worker process: functions come by value, with globals of their own for every task.
+
+    What another owner has left there is dropped, so a worker holds the tables of one operator at a time.
+    """
+    module = sys.modules.setdefault("_prefrank_kept", types.ModuleType("_prefrank_kept"))
+    if getattr(module, "owner", None) != owner:
+        module.owner, module.kept = owner, {}
+    if key not in module.kept:
+        module.kept[key] = make()
+    return module.kept[key]
 
 
 def small_enough(df: DataFrame, row_bytes: int, limit: int = BROADCAST_BYTES) -> bool:

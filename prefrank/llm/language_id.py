@@ -14,14 +14,13 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from prefrank.llm.common import materialise, slices, table
+from prefrank.llm.common import arrow_rows, materialise, slices, table
 
-TRAIN_DOCS = 20_000  # documented bound on the labelled rows a model is fitted on
-WORDS_KEPT = 100_000
-GRAMS_KEPT = 50_000
+TRAIN_DOCS = 20_000  # documented bound on the labelled rows a model is fitted on; all their words and n-grams count
 MAX_GRAM = 4
 PENALTY = 7.0
 UNDETERMINED = "und"
@@ -50,8 +49,13 @@ def training_rows(docs: DataFrame, limit: int = TRAIN_DOCS) -> DataFrame:
     return usable.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20)) < int(share * (1 << 20)))
 
 
+def key_of(n: int, gram: str) -> int:
+    """64 bits that stand for a word (n = 0) or an n-gram."""
+    return xxhash.xxh3_64_intdigest(gram, n)
+
+
 def counted(rows: DataFrame) -> DataFrame:
-    """(lang, n, gram, count): words (n = 0) and the n-grams of every word, summed over the rows."""
+    """(lang, n, key, count): words (n = 0) and the n-grams of every word, by their hashes, summed over the rows."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -68,61 +72,67 @@ def counted(rows: DataFrame) -> DataFrame:
                                 sums[n][gram] += c
                     for n, own in enumerate(sums):
                         k = len(own)
-                        yield pa.RecordBatch.from_arrays([pa.array([lang] * k, pa.string()), pa.array([n] * k, pa.int32()), pa.array(list(own), pa.string()), pa.array(list(own.values()), pa.int64())], ["lang", "n", "gram", "count"])
+                        keys = np.fromiter((key_of(n, x) for x in own), np.uint64, k).view(np.int64)
+                        yield pa.RecordBatch.from_arrays([pa.array([lang] * k, pa.string()), pa.array([n] * k, pa.int32()), pa.array(keys), pa.array(list(own.values()), pa.int64())], ["lang", "n", "key", "count"])
 
-    made = rows.select("lang", "text").mapInArrow(run, "lang string, n int, gram string, count long")
-    return made.groupBy("lang", "n", "gram").agg(F.sum("count").alias("count"))
+    made = arrow_rows(rows.select("lang", "text"), run, "lang string, n int, key long, count long")
+    return made.groupBy("lang", "n", "key").agg(F.sum("count").alias("count"))
 
 
 @dataclass
 class LanguageModel:
-    """Log frequencies of words and n-grams, one column a language; tables[n] leads to rows (0: words)."""
+    """Log frequencies of words and n-grams, one column a language. keys[n] is sorted (n = 0: words), and leads to the rows
+    of logs[n]. Entries are known by 64-bit hashes, so a model takes a few bytes an entry and no strings."""
 
     langs: list[str]
-    tables: list[dict[str, int]]
-    matrix: np.ndarray
+    keys: list[np.ndarray]
+    logs: list[np.ndarray]
 
     @classmethod
-    def fit(cls, docs: DataFrame, limit: int = TRAIN_DOCS, words_kept: int = WORDS_KEPT, grams_kept: int = GRAMS_KEPT) -> LanguageModel:
-        """Learns from docs (doc_id, text, lang). Only the most frequent entries of each kind reach the driver."""
+    def fit(cls, docs: DataFrame, limit: int = TRAIN_DOCS) -> LanguageModel:
+        """Learns from docs (doc_id, text, lang). What reaches the driver is bounded by the words of `limit` documents."""
         counts = materialise(counted(training_rows(docs, limit)), "language-counts")
         total = {(r["lang"], r["n"]): r["s"] for r in counts.groupBy("lang", "n").agg(F.sum("count").alias("s")).collect()}
         langs = sorted({lang for lang, _ in total})
-        tables: list[dict[str, int]] = []
-        rows: list[np.ndarray] = []
+        keys, logs = [], []
         for n in range(MAX_GRAM + 1):
-            own = counts.where(F.col("n") == n)
-            top = own.groupBy("gram").agg(F.sum("count").alias("c")).orderBy(F.desc("c"), "gram").limit(grams_kept if n else words_kept)
-            known: dict[str, int] = {}
-            for lang, gram, count in own.join(top, "gram").select("lang", "gram", "count").toPandas().itertuples(index=False):
-                if gram not in known:
-                    known[gram] = len(rows)
-                    rows.append(np.full(len(langs), -PENALTY * np.log(10)))
-                rows[known[gram]][langs.index(lang)] = np.log(count / total[lang, n])
-            tables.append(known)
-        return cls(langs, tables, np.array(rows).reshape(len(rows), len(langs)))
-
-    def back_off(self, word: str) -> list[int]:
-        """Rows of the longest n-grams of an unseen word that are known at all."""
+            by_lang = [counts.where((F.col("n") == n) & (F.col("lang") == lang)).select("key", "count").toArrow() for lang in langs]
+            own = [(t["key"].to_numpy().view(np.uint64), t["count"].to_numpy()) for t in by_lang]
+            known = np.unique(np.concatenate([k for k, _ in own])) if own else np.zeros(0, np.uint64)
+            log = np.full((len(known), len(langs)), -PENALTY * np.log(10), np.float32)
+            for column, (k, c) in enumerate(own):
+                log[np.searchsorted(known, k), column] = np.log(c / total.get((langs[column], n), 1))
+            keys.append(known)
+            logs.append(log)
+        return cls(langs, keys, logs)
+
+    def rows(self, n: int, grams: list[str]) -> np.ndarray:
+        """Where grams are in logs[n]; -1 for what is not known."""
+        wanted = np.fromiter((key_of(n, x) for x in grams), np.uint64, len(grams))
+        if not len(self.keys[n]):
+            return np.full(len(wanted), -1)
+        at = np.minimum(np.searchsorted(self.keys[n], wanted), len(self.keys[n]) - 1)
+        return np.where(self.keys[n][at] == wanted, at, -1)
+
+    def back_off(self, word: str) -> np.ndarray:
+        """The mean log frequencies of the longest n-grams of an unseen word that are known at all."""
         for n in range(MAX_GRAM, 0, -1):
-            if known := [x for x in map(self.tables[n].get, grams_of(word, n)) if x is not None]:
-                return known
-        return []
+            at = self.rows(n, grams_of(word, n))
+            if (known := at[at >= 0]).size:
+                return self.logs[n][known].mean(0, dtype=np.float64)
+        return np.zeros(len(self.langs))
 
     def predict(self, text: str | None) -> tuple[str, float]:
         words = words_in(text) if text else []
         if not self.langs or not any(c.isalpha() for w in words for c in w):
             return UNDETERMINED, 0.0
-        found = list(map(self.tables[0].get, words))
-        total = self.matrix[[x for x in found if x is not None]].sum(0)
-        rows: list[int] = []
-        weights: list[float] = []
-        for word, x in zip(words, found):
-            if x is None and (known := self.back_off(word)):
-                rows += known
-                weights += [1 / len(known)] * len(known)
-        if rows:
-            total = total + np.array(weights) @ self.matrix[rows]
+        counts = Counter(words)
+        times = np.fromiter(counts.values(), np.float64, len(counts))
+        at = self.rows(0, list(counts))
+        total = times[at >= 0] @ self.logs[0][at[at >= 0]]
+        for k, (word, c) in enumerate(counts.items()):
+            if at[k] < 0:
+                total = total + c * self.back_off(word)
         odds = np.exp(total - total.max())
         best = int(odds.argmax())  # ties go to the first in alphabetical order
         return self.langs[best], float(odds[best] / odds.sum())
@@ -135,7 +145,7 @@ def identify(docs: DataFrame, model: LanguageModel) -> DataFrame:
     score is the posterior of the chosen language under equal priors. Repeated rows get equal results; other columns
     are not read; an empty table gives an empty result.
     """
-    sent = docs.sparkSession.sparkContext.broadcast(model)  # at most WORDS_KEPT + MAX_GRAM * GRAMS_KEPT entries
+    sent = docs.sparkSession.sparkContext.broadcast(model)  # the words and n-grams of at most TRAIN_DOCS documents
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = sent.value
@@ -144,7 +154,7 @@ def identify(docs: DataFrame, model: LanguageModel) -> DataFrame:
                 found = [own.predict(x) for x in part["text"].to_pylist()]
                 yield pa.RecordBatch.from_arrays([part["doc_id"], part["held_out"], pa.array([x for x, _ in found], pa.string()), pa.array([x for _, x in found], pa.float64())], ["doc_id", "held_out", "lang_pred", "score"])
 
-    return docs.select("doc_id", held_out().alias("held_out"), "text").mapInArrow(run, "doc_id long, held_out boolean, lang_pred string, score double")
+    return arrow_rows(docs.select("doc_id", held_out().alias("held_out"), "text"), run, "doc_id long, held_out boolean, lang_pred string, score double")
 
 
 def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

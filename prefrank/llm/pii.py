@@ -16,7 +16,7 @@ from collections.abc import Callable, Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from prefrank.llm.common import slices, table
+from prefrank.llm.common import arrow_rows, slices, table
 
 KINDS = ("email", "ip", "card", "phone")
 
@@ -235,7 +235,7 @@ def detect(docs: DataFrame) -> DataFrame:
                 kinds = [pa.int64()] * 4 + [pa.string()] * 2 + [pa.int64()]
                 yield pa.RecordBatch.from_arrays([part["doc_id"].cast(pa.int64()), *(pa.array(c, k) for c, k in zip(columns, kinds))], ["doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans", "n_added"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, RESULT)
+    return arrow_rows(docs.select("doc_id", "text"), run, RESULT)
 
 
 def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from prefrank.llm.common import slices, table
+from prefrank.llm.common import arrow_rows, slices, table
 from prefrank.llm.language_id import held_out
 
 TRAIN_POSITIVES = 20_000  # documented bounds on the rows a model is fitted on
@@ -160,7 +160,7 @@ def feature_rows(docs: DataFrame) -> np.ndarray:
                 rows = [features(x) for x in part["text"].to_pylist()]
                 yield pa.RecordBatch.from_arrays([pa.array(rows, pa.list_(pa.float64()))], ["x"])
 
-    rows = docs.select("text").mapInArrow(run, "x array<double>").toArrow()["x"].to_pylist()
+    rows = arrow_rows(docs.select("text"), run, "x array<double>").toArrow()["x"].to_pylist()
     return np.array(rows, np.float64).reshape(-1, WIDTH)
 
 
@@ -187,7 +187,7 @@ def score(docs: DataFrame, model: QualityModel, threshold: float = THRESHOLD) ->
                 own = model.score(rows)
                 yield pa.RecordBatch.from_arrays([part["doc_id"].cast(pa.int64()), part["held_out"], pa.array(own), pa.array((own >= threshold).astype(np.int32))], ["doc_id", "held_out", "score", "predicted"])
 
-    return docs.select("doc_id", held_out().alias("held_out"), "text").mapInArrow(run, "doc_id long, held_out boolean, score double, predicted int")
+    return arrow_rows(docs.select("doc_id", held_out().alias("held_out"), "text"), run, "doc_id long, held_out boolean, score double, predicted int")
 
 
 def op6_pu_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
