@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from prefrank.llm.common import materialise, per_process, slices, table
+from prefrank.llm.common import arrow_rows, materialise, per_process, slices, table
 
 CAPACITY = 2048
 SEPARATOR = 0
@@ -41,12 +41,12 @@ def encoder(path: str):
             ranks = {base64.b64decode(token): int(rank) for token, rank in map(str.split, lines)}
         return tiktoken.Encoding("bpe", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=SPECIAL)
 
-    return per_process(f"bpe {path}", load)
+    return per_process("packing", path, load)
 
 
-def encode(text: str | None, path: str, special: bool = False) -> np.ndarray:
-    """Ids and the separator. special: the added token's string is that token, as the JSON file has it, not ordinary text."""
-    ids = encoder(path).encode_to_numpy(text, allowed_special="all" if special else set(), disallowed_special=()) if text else ()
+def encode(text: str | None, path: str) -> np.ndarray:
+    """Ids and the separator. The added token's string is that token, as in the JSON file as loaded."""
+    ids = encoder(path).encode_to_numpy(text, allowed_special="all") if text else ()
     return np.append(np.asarray(ids, "<u4"), np.uint32(SEPARATOR)).astype("<u4", copy=False)
 
 
@@ -67,14 +67,14 @@ def tokenised_pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer_path:
             for part in slices(batch):
                 out: list[list] = [[], [], [], [], []]
                 for doc_id, text in zip(part["doc_id"].to_pylist(), part["text"].to_pylist()):
-                    ids = encode(text, path, special=True)
+                    ids = encode(text, path)
                     for k, (at, n) in enumerate(cut(len(ids), capacity)):
                         for column, value in zip(out, (doc_id, k, at, n, zlib.crc32(ids[at : at + n].tobytes()))):
                             column.append(value)
                 kinds = (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64())
                 yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(out, kinds)], ["doc_id", "piece", "start", "length", "ids_crc32"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, PIECES)
+    return arrow_rows(docs.select("doc_id", "text"), run, PIECES)
 
 
 def fill(stock: np.ndarray, capacity: int) -> list[int]:
@@ -166,7 +166,7 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, tokenizer_path: str | None =
             yield pa.RecordBatch.from_arrays([*kept, pa.array(sequence), pa.array(offset)], ["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"])
 
     with_rank = ranked(pieces, sum(histogram.values())).select("doc_id", "piece", "start", "length", "ids_crc32", "rank")
-    return with_rank.mapInArrow(run, f"{PIECES}, sequence_id long, offset long")
+    return arrow_rows(with_rank, run, f"{PIECES}, sequence_id long, offset long")
 
 
 def op2_best_two_fit(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -26,7 +26,6 @@ def test_ids_are_those_of_the_json_file():
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
-    t.encode_special_tokens = True
     path = _tokenizer_assets.path(packing.VOCABULARY)
     rng = random.Random(4)
     texts = ["", " a", "don't  stop\n\n  now\t", "<|endoftext|> x", "x" * 3000, "ﬁ½ ①②    𝔘𝔫𝔦 🙂🙂 中文字", "a\r\nb\x00c"]
@@ -238,7 +237,7 @@ def brute_repeats(rows, depth):
 REPEATS = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"]
 
 
-@pytest.mark.parametrize("group_rows", [1, 20_000])
+@pytest.mark.parametrize("group_rows", [1, 5, 20_000])
 def test_repeats_equal_brute_force(spark, group_rows):
     rng = random.Random(3)
     passages = ["".join(rng.choice("abcd é") for _ in range(n)) for n in (39, 40, 41, 90, 200)]
