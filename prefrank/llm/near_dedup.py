@@ -6,9 +6,10 @@ The tables are joined in two steps, first on the first half alone, so that only
 combined with the other half.
 
 Equal sets are one node from the start. Within a bucket only stars are compared: everyone with the most connected
-member, first; later rounds compare what the confirmed links have not joined yet, and the last one compares all pairs
-that are still apart. A pair is left out only when its members are connected already or when a link is impossible:
-shingles that no other candidate has cannot be shared, so each node's other shingles bound every intersection.
+member, first; later rounds compare what the confirmed links have not joined yet. What stays apart in a bucket then is
+joined on the rarest of its shingles alone: two sets that are similar enough share one of these, however many members a
+bucket has. A pair is left out only when its members are connected already or when a link is impossible: shingles that
+no other candidate has cannot be shared, so each node's other shingles bound every intersection.
 """
 
 from __future__ import annotations
@@ -22,11 +23,12 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from prefrank.llm.common import materialise, maybe_broadcast, per_process, slices, table
+from prefrank.llm.common import arrow_rows, materialise, maybe_broadcast, per_process, slices, table
 from prefrank.llm.components import connected_components
 
 WORDS = 5
 PERCENT = 85
+NULL_ID = (1 << 63) - 1  # stands for a null doc_id within the graph: after all others
 HALF_KEYS = 8
 MINIMA = 2
 STAR_ROUNDS = 4
@@ -38,7 +40,7 @@ class WordHashes(dict):
     """64-bit hashes of words, kept while they are few."""
 
     def __missing__(self, word: bytes) -> int:
-        if len(self) > 200_000:
+        if len(self) > 100_000:
             self.clear()
         self[word] = h = xxhash.xxh3_64_intdigest(word)
         return h
@@ -91,7 +93,7 @@ def half_keys(shingles: np.ndarray, half: int, each: int) -> np.ndarray:
 
 def signatures(docs: DataFrame, words: int, half: int, each: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        cache = per_process("words", WordHashes)
+        cache = per_process("near", "words", WordHashes)
         for batch in batches:
             for part in slices(batch):
                 n, digest, a, b = [], [], [], []
@@ -105,18 +107,39 @@ def signatures(docs: DataFrame, words: int, half: int, each: int) -> DataFrame:
                 longs = pa.list_(pa.int64())
                 yield pa.RecordBatch.from_arrays([part["doc_id"].cast(pa.int64()), pa.array(n, pa.int64()), pa.array(digest, pa.binary()), pa.array(a, longs), pa.array(b, longs)], ["doc_id", "n_shingles", "digest", "half_a", "half_b"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, SIGNATURE)
+    return arrow_rows(docs.select("doc_id", "text"), run, SIGNATURE)
 
 
 def shingle_sets(docs: DataFrame, words: int) -> DataFrame:
+    """(doc_id, digest, shingles) of docs (doc_id, text)."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        cache = per_process("words", WordHashes)
+        cache = per_process("near", "words", WordHashes)
         for batch in batches:
             for part in slices(batch):
                 sets = [shingle_set(text, cache, words).view(np.int64) for text in part["text"].to_pylist()]
-                yield pa.RecordBatch.from_arrays([part["doc_id"].cast(pa.int64()), pa.array(sets, pa.list_(pa.int64()))], ["doc_id", "shingles"])
+                digests = [hashlib.blake2b(x.tobytes(), digest_size=16).digest() for x in sets]
+                yield pa.RecordBatch.from_arrays([part["doc_id"].cast(pa.int64()), pa.array(digests, pa.binary()), pa.array(sets, pa.list_(pa.int64()))], ["doc_id", "digest", "shingles"])
+
+    return arrow_rows(docs.select("doc_id", "text"), run, "doc_id long, digest binary, shingles array<long>")
+
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, shingles array<long>")
+def rare_pairs(sets: DataFrame, percent: int) -> DataFrame:
+    """(a, b) with a < b: the sets that share one of their rarest shingles and are of like size.
+
+    Shingles are put in one order, rarest first. Of two sets that are similar enough, the first n - ceil(n * percent /
+    100) + 1 shingles of each have one in common, so no link is lost; and only what few sets hold is ever joined on.
+    """
+    flat = sets.select("doc_id", F.size("shingles").alias("n"), F.explode("shingles").alias("s"))
+    often = materialise(flat.groupBy("s").agg(F.count("*").alias("c")).where("c > 1"), "near-often")
+    ordered = sets.select("doc_id", F.size("shingles").alias("n")).join(flat.join(often, "s").groupBy("doc_id").agg(F.sort_array(F.collect_list(F.struct("c", "s"))).alias("shared")), "doc_id")
+    # shingles held alone come first, and join nothing: what they leave of the prefix is taken from the shared ones
+    left = F.expr(f"n - cast(ceil(n * {percent} / 100) as int) + 1 - (n - size(shared))")
+    prefix = ordered.where(left > 0).select("doc_id", "n", F.explode(F.slice("shared", F.lit(1), left)).alias("x")).select("doc_id", "n", "x.s")
+    prefix = materialise(prefix, "near-prefix")
+    far = prefix.select(F.col("doc_id").alias("b"), F.col("n").alias("m"), "s")
+    pairs = prefix.withColumnRenamed("doc_id", "a").join(far, "s").where(f"a < b and 100 * least(n, m) >= {percent} * greatest(n, m)")
+    return pairs.select("a", "b").distinct()
 
 
 def shared_tables(nodes: DataFrame) -> DataFrame:
@@ -151,24 +174,29 @@ def near_components(docs: DataFrame, percent: int = PERCENT, words: int = WORDS,
 
     Documents are linked when 100 * intersection >= percent * union of their sets of word runs (ASCII lower case, split
     at ASCII white space). Null, empty and white texts have the empty set and are linked with nothing. Rows of equal
-    doc_id are one document in the graph, and each gets its row. Other columns are ignored. An empty table gives an
-    empty result.
+    doc_id are one document in the graph, and each gets its row; if their texts differ, the one whose set has the smallest
+    digest speaks for the id where it is the smallest of its class. Rows with a null doc_id are one document too, after
+    all others: it is kept, with a null component_id, unless it is a copy. Other columns are ignored. An empty table gives
+    an empty result.
 
     half and each set the recall of the index at similarity s: a link is missed with a chance of about
     2 * (1 - s**each)**half, 7e-5 at 0.85 by default, and far less above.
     """
+    docs = docs.select(F.coalesce("doc_id", F.lit(NULL_ID)).alias("doc_id"), "text")
     signed = materialise(signatures(docs, words, half, each), "near-signatures")
     full = signed.where("n_shingles > 0")
     # heads and the like are written, so that joins have two plain shuffles, whose hot keys are split
     heads = materialise(full.groupBy("digest").agg(F.min("doc_id").alias("node")), "near-heads")
     members = materialise(full.select("doc_id", "n_shingles", "digest").join(heads, "digest").drop("digest"), "near-members")
-    nodes = full.join(heads.select(F.col("node").alias("doc_id"), F.col("digest").alias("of")), "doc_id", "left_semi")
+    one = materialise(heads.groupBy("node").agg(F.min("digest").alias("digest")), "near-heads")
+    nodes = full.join(one.withColumnRenamed("node", "doc_id"), ["doc_id", "digest"], "left_semi")
     nodes = nodes.select(F.col("doc_id").alias("node"), F.col("n_shingles").alias("n"), "half_a", "half_b").dropDuplicates(["node"])
     shared = materialise(shared_tables(nodes), "near-shared")
     weight = shared.groupBy("node").agg(F.sum("c").alias("weight"))
     shared = materialise(shared.join(weight, "node").select("bucket", "node", "n", "i", "j", "weight"), "near-shared")
     wanted = maybe_broadcast(materialise(shared.select(F.col("node").alias("doc_id")).distinct(), "near-wanted"), 16)
-    sets = materialise(shingle_sets(docs.select("doc_id", "text").join(wanted, "doc_id", "left_semi"), words).dropDuplicates(["doc_id"]), "near-sets")
+    sets = shingle_sets(docs.join(wanted, "doc_id", "left_semi"), words).join(one.withColumnRenamed("node", "doc_id"), ["doc_id", "digest"], "left_semi")
+    sets = materialise(sets.drop("digest").dropDuplicates(["doc_id"]), "near-sets")
     shared = materialise(shared.join(common_shingles(sets), "node").where(F.expr(f"100 * m >= {percent} * n")), "near-open")
 
     fits = F.expr(f"100 * least(m, m_far) >= {percent} * (n + n_far - least(m, m_far))")
@@ -192,17 +220,16 @@ def near_components(docs: DataFrame, percent: int = PERCENT, words: int = WORDS,
         if found.count() * 20 < stars.count():  # hubs no longer join much
             break
     open_ = parts.groupBy("bucket").agg(F.min("part").alias("low"), F.max("part").alias("high")).where("low != high").select("bucket")
-    side = parts.join(open_, "bucket").join(nodes.select("node", "half_a", "half_b"), "node")
-    other = side.select("bucket", *(F.col(c).alias(f"{c}_far") for c in ("node", "n", "m", "part", "half_a", "half_b")))
-    # a pair that meets in many tables comes from the first of them
-    once = " and ".join(f"{k} + 1 = array_position(zip_with({h}, {h}_far, (x, y) -> x = y), true)" for k, h in (("i", "half_a"), ("j", "half_b")))
-    rest = side.join(other, "bucket").where("node < node_far and part != part_far").where(fits).where(once)
-    rest = materialise(rest.select(F.col("node").alias("a"), F.col("node_far").alias("b")).distinct().join(tried, ["a", "b"], "left_anti"), "near-rest")
+    apart = materialise(parts.join(open_, "bucket").select("node", "part").distinct(), "near-apart")
+    rest = rare_pairs(sets.join(apart.select(F.col("node").alias("doc_id")), "doc_id", "left_semi"), percent)
+    ends = rest.join(apart.toDF("a", "part_a"), "a").join(apart.toDF("b", "part_b"), "b").where("part_a != part_b").select("a", "b")
+    rest = materialise(ends.join(tried, ["a", "b"], "left_anti"), "near-rest")
     links = links.union(materialise(confirmed(rest, sets, percent), "near-links"))
     groups = connected_components(links).toDF("node", "component_id")
     named = members.join(groups, "node", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "node").alias("component_id"))
     bare = signed.where("n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
-    return named.union(bare).withColumn("kept", F.col("doc_id") == F.col("component_id"))
+    known = lambda c: F.nullif(F.col(c), F.lit(NULL_ID)).alias(c)
+    return named.union(bare).select(known("doc_id"), "n_shingles", known("component_id"), (F.col("doc_id") == F.col("component_id")).alias("kept"))
 
 
 def parted(shared: DataFrame, links: DataFrame) -> DataFrame:
