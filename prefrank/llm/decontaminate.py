@@ -1,8 +1,8 @@
 """Benchmark decontamination: a broadcast hash set of item windows, scanned against every document's words.
 
-Only DataFrame functions run here. Every window of an item is filed under its longest word, the one least likely to be
-common. Documents' words probe that set one by one; where the anchor and its neighbour agree, the whole window is
-compared, character by character.
+Only DataFrame functions run here. Every window of an item is filed under two neighbouring words, the longest one and
+the one beside it, which are the least likely to be common. Documents' pairs of words probe that set one by one; where a
+pair agrees, the whole window is compared, character by character.
 """
 
 from __future__ import annotations
@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from prefrank.llm.common import materialise, maybe_broadcast, table
+from prefrank.llm.common import BROADCAST_BYTES, materialise, table
 
 WINDOW = 10
 GAPS = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
@@ -22,41 +22,52 @@ def words_of(text: Column) -> Column:
     return F.array_remove(F.split(F.coalesce(text, F.lit("")), GAPS), "")
 
 
-def item_windows(items: DataFrame, window: int = WINDOW) -> DataFrame:
-    """(anchor, before, near, side, size, words, item): each item's windows, filed by longest word.
+def pair_key(first: Column, second: Column) -> Column:
+    """What two neighbouring words are filed under; words that stand alone have a null second one. Wholly lower case, which
+    lets through more than the contract's ASCII lower case; the last comparison is by the latter."""
+    return F.xxhash64(F.lower(first), F.lower(second))
 
-    before: words ahead of the anchor; near: the word beside it (side 1: after, -1: ahead, 0: it stands alone). The
-    anchor and near are wholly lower case, which lets through more than the contract's ASCII lower case; the last
-    comparison is by the latter.
-    """
+
+def item_windows(items: DataFrame, window: int = WINDOW) -> DataFrame:
+    """(key, before, size, words, item): each item's windows; before: words ahead of the pair that the key stands for."""
     words = items.select(F.coalesce(F.col("item_id").cast("string"), F.lit("")).alias("item"), words_of(F.translate("text", UPPER, LOWER)).alias("w"))
     windows = words.where("size(w) > 0").select("item", F.explode(F.expr(f"transform(sequence(1, greatest(1, size(w) - {window - 1})), i -> slice(w, i, {window}))")).alias("w"))
-    anchor = F.expr("array_max(transform(w, (x, k) -> struct(length(x) as n, x as word, -k as k)))")
-    at = windows.distinct().withColumn("anchor", anchor).select("item", "w", F.lower("anchor.word").alias("anchor"), (-F.col("anchor.k")).cast("int").alias("before"))
-    side = F.when(F.size("w") == 1, 0).when(F.col("before") + 1 < F.size("w"), 1).otherwise(-1)
-    at = at.withColumn("side", side).withColumn("near", F.lower(F.get("w", F.col("before") + F.col("side"))))
-    return at.select("anchor", "before", "near", "side", F.size("w").alias("size"), F.array_join("w", " ").alias("words"), "item")
+    longest = F.expr("array_max(transform(w, (x, k) -> struct(length(x) as n, x as word, -k as k)))")
+    before = F.greatest(F.lit(0), F.least(-F.col("longest.k"), F.size("w") - 2)).cast("int")
+    at = windows.distinct().withColumn("longest", longest).withColumn("before", before)
+    return at.select(pair_key(F.get("w", F.col("before")), F.get("w", F.col("before") + 1)).alias("key"), "before", F.size("w").alias("size"), F.array_join("w", " ").alias("words"), "item")
 
 
-def window_hits(docs: DataFrame, items: DataFrame, window: int = WINDOW) -> DataFrame:
-    """(row, doc_id, n_words, start, size, item): the occurrences of item windows, and a row with null item per document."""
-    filed = item_windows(items, window).groupBy("anchor").agg(F.collect_list(F.struct("before", "near", "side", "size", "words", "item")).alias("filed"))
-    filed = maybe_broadcast(materialise(filed, "windows"), 4096)
+def window_hits(docs: DataFrame, items: DataFrame, window: int = WINDOW, broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
+    """(row, doc_id, n_words, start, size, item): the occurrences of item windows, and a row with null item per document.
+
+    The windows are broadcast if they take at most broadcast_bytes. Beyond, pairs are shuffled without their texts, and
+    texts meet only the pairs that agree.
+    """
+    filed = materialise(item_windows(items, window), "windows")
+    bytes_, singles = filed.agg(F.sum(F.octet_length("words") + F.octet_length("item") + 96), F.count(F.when(F.col("size") == 1, 1))).first()
+    keys = F.transform("w", lambda x, k: pair_key(x, F.get("w", k + 1)))
+    if singles:  # words also stand alone; after the pairs, so that positions are those of words modulo the length
+        keys = F.concat(keys, F.transform("w", lambda x: pair_key(x, F.lit(None).cast("string"))))
+    # the first entry has no key and is the row that every document keeps
+    keys = F.concat(F.array(F.lit(None).cast("long")), keys)
     words = docs.select("doc_id", F.monotonically_increasing_id().alias("row"), words_of(F.col("text")).alias("w"))
-    flat = words.select("row", "doc_id", "w", F.posexplode_outer("w").alias("pos", "word"))
-    met = flat.withColumn("anchor", F.lower("word")).join(filed, "anchor", "left").where("filed is not null or coalesce(pos, 0) = 0")
-    # the null entry keeps the document's first word as the row that every document has
-    entries = F.when(F.coalesce("pos", F.lit(0)) == 0, F.concat(F.array(F.lit(None)), F.coalesce("filed", F.array()))).otherwise(F.col("filed"))
-    each = met.select("row", "doc_id", "w", "pos", F.explode(entries).alias("f"))
-    beside = F.expr("f.side = 0 or lower(get(w, pos + f.side)) = f.near")
-    inside = F.expr("pos >= f.before and pos - f.before + f.size <= size(w)")
-    exact = F.translate(F.array_join(F.slice("w", F.col("pos") - F.col("f.before") + 1, F.col("f.size")), " "), UPPER, LOWER) == F.col("f.words")
-    hit = F.when(inside, F.when(beside, exact))
-    found = each.where(F.col("f").isNull() | F.coalesce(hit, F.lit(False)))
-    return found.select("row", "doc_id", F.size("w").cast("long").alias("n_words"), (F.col("pos") - F.col("f.before")).alias("start"), F.col("f.size").alias("size"), F.col("f.item").alias("item"))
-
-
-def contamination(docs: DataFrame, items: DataFrame, window: int = WINDOW) -> DataFrame:
+    if (bytes_ or 0) <= broadcast_bytes:
+        flat = words.select("row", "doc_id", "w", F.posexplode(keys).alias("at", "key"))
+        met = flat.join(F.broadcast(filed), "key", "left").where("words is not null or at = 0")
+    else:
+        words = materialise(words, "words")
+        flat = words.select("row", F.posexplode(keys).alias("at", "key")).join(filed, "key").drop("key")
+        nothing = words.select("row", F.lit(0).alias("at"), *(F.lit(None).cast(t).alias(c) for c, t in flat.dtypes[2:]))
+        met = words.join(flat.union(nothing), "row")
+    met = met.withColumn("start", F.pmod(F.col("at") - 1, F.greatest(F.lit(1), F.size("w"))) - F.col("before"))
+    exact = F.translate(F.array_join(F.slice("w", F.col("start") + 1, F.col("size")), " "), UPPER, LOWER) == F.col("words")
+    hit = F.when(F.expr("start >= 0 and start + size <= size(w)"), exact)
+    found = met.where(F.col("words").isNull() | F.coalesce(hit, F.lit(False)))
+    return found.select("row", "doc_id", F.size("w").cast("long").alias("n_words"), "start", "size", "item")
+
+
+def contamination(docs: DataFrame, items: DataFrame, window: int = WINDOW, broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
     """What benchmark items left in every row of docs (doc_id, text): doc_id, n_words, n_hit, n_items, items_sha256, contaminated, hits.
 
     Words are compared in ASCII lower case. Null and empty texts have no words; items without words have no window,
@@ -64,7 +75,7 @@ def contamination(docs: DataFrame, items: DataFrame, window: int = WINDOW) -> Da
     item_id counts as the empty string. Repeated documents are judged one by one. hits holds the word positions that
     windows cover, at most a document's length. An empty table on either side gives no hits.
     """
-    found = window_hits(docs, items, window)
+    found = window_hits(docs, items, window, broadcast_bytes)
     covered = found.withColumn("pos", F.explode_outer(F.when(F.col("item").isNotNull(), F.sequence("start", F.col("start") + F.col("size") - 1))))
     out = covered.groupBy("row", "doc_id").agg(F.max("n_words").alias("n_words"), F.collect_set("pos").alias("hits"), F.sort_array(F.collect_set("item")).alias("items"))
     n_hit = F.size("hits").cast("long")
@@ -72,13 +83,18 @@ def contamination(docs: DataFrame, items: DataFrame, window: int = WINDOW) -> Da
 
 
 def decontaminate(docs: DataFrame, items: DataFrame, remove: str = "documents", window: int = WINDOW) -> DataFrame:
-    """docs without contaminated documents, or (remove="spans") without the words that windows cover and the gap after each."""
+    """docs without contaminated documents, or (remove="spans") without the words that windows cover and the gap after each.
+
+    Rows of one doc_id, a null one included, go together; with spans they lose what any of them has hit. Other columns stay.
+    """
     if remove not in ("documents", "spans"):
         raise ValueError(f"remove is {remove!r}; it can be 'documents' or 'spans'")
-    found = contamination(docs, items, window).where("contaminated").groupBy("doc_id").agg(F.array_distinct(F.flatten(F.collect_list("hits"))).alias("__hits"))
+    found = contamination(docs, items, window).where("contaminated").select(F.col("doc_id").alias("__id"), "hits")
+    found = found.groupBy("__id").agg(F.array_distinct(F.flatten(F.collect_list("hits"))).alias("__hits"))
+    same = docs["doc_id"].eqNullSafe(F.col("__id"))
     if remove == "documents":
-        return docs.join(found.select("doc_id"), "doc_id", "left_anti").select(docs.columns)
-    marked = docs.join(found, "doc_id", "left")
+        return docs.join(found, same, "left_anti")
+    marked = docs.join(found, same, "left")
     word_chars = GAPS.replace("[", "[^", 1)
     parts = marked.withColumn("__w", F.expr(f"regexp_extract_all(text, r'{word_chars}', 0)")).withColumn("__g", F.expr(f"regexp_extract_all(text, r'{GAPS}', 0)"))
     lead = F.regexp_extract("text", f"^{GAPS}", 0)
