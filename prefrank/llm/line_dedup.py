@@ -8,7 +8,9 @@ Three tables hold the index, all written to the shared folder:
 
 A new batch asks the filters first. Keys that they don't know are new for certain and are appended; only the others
 meet the exact table. Deleting documents lowers the counts, takes keys that reach zero out of the filters, and looks
-up a new owner where the owner went, so that inserting and then deleting documents leaves the decisions as before.
+up a new owner where the owner went, so that inserting and then deleting documents leaves the decisions as before. A
+table of documents is inserted in blocks, so that its later lines are looked up only where the filters have seen them.
+Shards follow the number of keys: before a batch would overfill them, they are dealt anew from the exact table.
 """
 
 from __future__ import annotations
@@ -19,16 +21,18 @@ from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
-from prefrank.llm.common import arrow_map, materialise, slices, table
+from prefrank.llm.common import arrow_map, arrow_rows, materialise, slices, table
 from prefrank.llm.cuckoo import CuckooFilter
 
 MIN_KEY = 10
 SPACE = " \t\n\x0b\x0c\r"
 SHARD_KEYS = 500_000
+BLOCKS = 2
+NULL_ID = (1 << 63) - 1  # stands for a null doc_id: it owns no line that another document holds
 COUNTS = "shard int, digest binary, n_docs long, owner long"
 FILTERS = "shard int, blob binary"
 
@@ -42,7 +46,7 @@ def key_digest(line: str, min_key: int = MIN_KEY) -> bytes | None:
 def line_refs(docs: DataFrame, min_key: int = MIN_KEY) -> DataFrame:
     def rows(batch: dict) -> dict:
         out: dict = {"doc_id": [], "digest": []}
-        for doc_id, text in zip(batch["doc_id"], batch["text"]):
+        for doc_id, text in zip((NULL_ID if x is None else x for x in batch["doc_id"]), batch["text"]):
             found = {key_digest(x, min_key) for x in (text or "").split("\n")} - {None}
             out["doc_id"] += [doc_id] * len(found)
             out["digest"] += found
@@ -67,38 +71,48 @@ class LineIndex:
 
     @classmethod
     def empty(cls, spark: SparkSession, shards: int = 0, min_key: int = MIN_KEY) -> LineIndex:
-        """shards 0: as many as the first batch needs."""
+        """shards 0: as many as the batches need."""
         return cls(*(spark.createDataFrame([], s) for s in ("doc_id long, digest binary", COUNTS, FILTERS)), shards, min_key)
 
     def _counted(self, refs: DataFrame) -> DataFrame:
         """Counts of the keys in refs. Partial sums meet here, so a line that most documents share costs one row a task."""
-        shard = F.pmod(F.xxhash64("digest"), F.lit(self.shards)).cast("int").alias("shard")
-        return refs.groupBy("digest").agg(F.count("*").alias("n_docs"), F.min("doc_id").alias("owner")).select(shard, "digest", "n_docs", "owner")
+        return refs.groupBy("digest").agg(F.count("*").alias("n_docs"), F.min("doc_id").alias("owner")).select(self._shard(), "digest", "n_docs", "owner")
+
+    def _shard(self) -> Column:
+        return F.pmod(F.xxhash64("digest"), F.lit(self.shards)).cast("int").alias("shard")
 
     def insert(self, docs: DataFrame) -> LineIndex:
-        """Adds documents; their ids must not be in the index yet."""
+        """Adds documents. Their ids must not be in the index yet; a ValueError says so."""
         refs = materialise(line_refs(docs, self.min_key), "line-refs")
-        if not self.shards:
-            return replace(self, shards=max(8, -(-refs.count() // SHARD_KEYS)))._with(refs)
+        if self.refs.join(refs.select("doc_id").distinct(), "doc_id", "left_semi").limit(1).count():
+            raise ValueError("some of these documents are in the index already")
         return self._with(refs)
 
     def _with(self, refs: DataFrame) -> LineIndex:
+        need = max(1, -(-(refs.select("digest").distinct().count() + self.counts.count()) // SHARD_KEYS))
+        if need > self.shards:
+            return self._redealt(max(8, 2 * need))._with(refs)
         batch = materialise(self._counted(refs), "line-batch")
-        if not self.counts.limit(1).count():
-            filters = batch.repartition("shard").sortWithinPartitions("shard").mapInArrow(_fresh_filters, FILTERS)
-            return replace(self, refs=refs, counts=batch, filters=materialise(filters, "line-filters"))
         known = batch.groupBy("shard").cogroup(self.filters.groupBy("shard")).applyInArrow(_probe, f"{COUNTS}, maybe boolean")
         known = materialise(known, "line-probed")
         old = self.counts.withColumnsRenamed({"n_docs": "n_old", "owner": "owner_old"})
         hits = known.where("maybe").join(old, ["shard", "digest"])
-        hits = hits.select("shard", "digest", (F.col("n_docs") + F.col("n_old")).alias("n_docs"), F.least("owner", "owner_old").alias("owner"))
-        fresh = known.join(hits.select("digest"), "digest", "left_anti").select("shard", "digest", "n_docs", "owner")
-        kept = self.counts.join(hits.select("digest"), "digest", "left_anti").select("shard", "digest", "n_docs", "owner")
-        counts = materialise(kept.union(hits).union(fresh), "line-counts")
-        fresh = fresh.select("shard", "digest")
-        filters = fresh.groupBy("shard").cogroup(self.filters.groupBy("shard")).applyInArrow(_grown, FILTERS)
+        hits = materialise(hits.select("shard", "digest", (F.col("n_docs") + F.col("n_old")).alias("n_docs"), F.least("owner", "owner_old").alias("owner")), "line-hits")
+        new = known.where("not maybe").drop("maybe")  # for certain; of the others, those that the exact table lacks are new too
+        fresh = new.unionByName(known.where("maybe").join(hits, "digest", "left_anti").drop("maybe"))
+        counts = materialise(self.counts.join(hits, "digest", "left_anti").select("shard", "digest", "n_docs", "owner").unionByName(hits).unionByName(fresh), "line-counts")
+        filters = fresh.select("shard", "digest").groupBy("shard").cogroup(self.filters.groupBy("shard")).applyInArrow(_grown, FILTERS)
         return replace(self, refs=self.refs.union(refs), counts=counts, filters=materialise(filters, "line-filters"))
 
+    def _redealt(self, shards: int) -> LineIndex:
+        """The same index over so many shards."""
+        own = replace(self, shards=shards)
+        if not self.shards:
+            return own
+        counts = materialise(self.counts.select(own._shard(), "digest", "n_docs", "owner"), "line-counts")
+        filters = counts.repartition("shard").sortWithinPartitions("shard").mapInArrow(_fresh_filters, FILTERS)
+        return replace(own, counts=counts, filters=materialise(filters, "line-filters"))
+
     def delete(self, doc_ids: DataFrame) -> LineIndex:
         """Takes documents (a column doc_id) out again."""
         ids = doc_ids.select("doc_id").distinct()
@@ -122,8 +136,8 @@ class LineIndex:
     def apply(self, docs: DataFrame) -> DataFrame:
         """docs (doc_id, text, and what else there is) with text replaced by what is left, and __n_lines and __n_dropped."""
         min_key, at = self.min_key, docs.columns.index("text")
-        digests = self.dropped().withColumnRenamed("digests", "__digests")
-        keyed = docs.join(digests, "doc_id", "left").select(*docs.columns, "__digests")
+        digests = self.dropped().select(F.col("doc_id").alias("__id"), F.col("digests").alias("__digests"))
+        keyed = docs.join(digests, F.coalesce(docs["doc_id"], F.lit(NULL_ID)) == F.col("__id"), "left").select(*(docs[c] for c in docs.columns), "__digests")
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
@@ -142,7 +156,7 @@ class LineIndex:
                     yield pa.RecordBatch.from_arrays([*columns, pa.array(n_lines, pa.int64()), pa.array(n_dropped, pa.int64())], names)
 
         schema = StructType([*docs.schema.fields, StructField("__n_lines", LongType()), StructField("__n_dropped", LongType())])
-        return keyed.mapInArrow(run, schema)
+        return arrow_rows(keyed, run, schema)
 
 
 def _fresh_filters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -151,7 +165,7 @@ def _fresh_filters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
 
     def built() -> pa.RecordBatch:
         own = np.concatenate(parts)
-        made = CuckooFilter(max(2 * len(own), SHARD_KEYS // 16))
+        made = CuckooFilter(SHARD_KEYS * 6 // 5)
         made.insert(own)
         return pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), pa.array([made.to_bytes()], pa.binary())], ["shard", "blob"])
 
@@ -167,8 +181,8 @@ def _fresh_filters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
         yield built()
 
 
-def _filter_of(rows: pa.Table, expected: int) -> CuckooFilter:
-    return CuckooFilter.from_bytes(rows["blob"][0].as_py()) if rows.num_rows else CuckooFilter(max(2 * expected, SHARD_KEYS // 16))
+def _filter_of(rows: pa.Table) -> CuckooFilter:
+    return CuckooFilter.from_bytes(rows["blob"][0].as_py()) if rows.num_rows else CuckooFilter(SHARD_KEYS * 6 // 5)
 
 
 def _blob(shard: int, made: CuckooFilter) -> pa.Table:
@@ -178,19 +192,19 @@ def _blob(shard: int, made: CuckooFilter) -> pa.Table:
 def _probe(batch: pa.Table, filters: pa.Table) -> pa.Table:
     if not batch.num_rows:
         return batch.append_column("maybe", pa.array([], pa.bool_()))
-    found = _filter_of(filters, 0).contains(hashes(batch["digest"].combine_chunks()))
+    found = _filter_of(filters).contains(hashes(batch["digest"].combine_chunks()))
     return batch.append_column("maybe", pa.array(found))
 
 
 def _grown(new: pa.Table, filters: pa.Table) -> pa.Table:
-    own = _filter_of(filters, new.num_rows)
+    own = _filter_of(filters)
     if new.num_rows:
         own.insert(hashes(new["digest"].combine_chunks()))
     return _blob((new if new.num_rows else filters)["shard"][0].as_py(), own)
 
 
 def _shrunk(gone: pa.Table, filters: pa.Table) -> pa.Table:
-    own = _filter_of(filters, 0)
+    own = _filter_of(filters)
     if gone.num_rows:
         own.delete(hashes(gone["digest"].combine_chunks()))
     return _blob((filters if filters.num_rows else gone)["shard"][0].as_py(), own)
@@ -200,10 +214,15 @@ def dedup_lines(docs: DataFrame, min_key: int = MIN_KEY) -> DataFrame:
     """Drops every line whose key (stripped, ASCII lower case, at least min_key code points) a smaller document holds.
 
     Null and empty texts are one empty line. Rows with the same doc_id are one document for the count of holders and
-    are each rewritten; other columns of docs stay as they are. An empty table gives an empty result.
+    are each rewritten; rows with a null one are one document after all others. Other columns of docs stay as they are.
+    An empty table gives an empty result.
     Returns docs with the text that is left, and __n_lines (before dropping) and __n_dropped.
     """
-    return LineIndex.empty(docs.sparkSession, min_key=min_key).insert(docs).apply(docs)
+    refs = materialise(line_refs(docs, min_key), "line-refs")
+    index = LineIndex.empty(docs.sparkSession, min_key=min_key)
+    for block in range(BLOCKS):
+        index = index._with(refs.where(F.pmod(F.xxhash64("doc_id"), F.lit(BLOCKS)) == block))
+    return replace(index, refs=refs).apply(docs)
 
 
 def rewritten(docs: DataFrame, min_key: int = MIN_KEY) -> DataFrame:

@@ -145,6 +145,28 @@ def test_line_index_is_reversible(spark):
     for r in back.counts.collect():
         assert blobs[r["shard"]].contains(np.frombuffer(bytes(r["digest"])[:8], np.uint64)).all()
     assert sum(b.used for b in blobs.values()) == back.counts.count()
+    with pytest.raises(ValueError):
+        one.insert(first)
+
+
+def test_line_filters_decide_what_meets_the_exact_table(spark, monkeypatch):
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text")
+    first, second = docs.where("doc_id % 2 = 1"), docs.where("doc_id % 2 = 0")
+    one = line_dedup.LineIndex.empty(spark).insert(first)
+    table = lambda x: sorted((bytes(r["digest"]), r["n_docs"], r["owner"]) for r in x.counts.collect())
+    whole = table(one.insert(second))
+    blind = line_dedup.replace(one, filters=one.filters.where("shard < 0"))
+    assert len(table(blind.insert(second))) > len(whole)  # without filters, known keys count as new
+    monkeypatch.setattr(line_dedup, "SHARD_KEYS", 50)  # shards are dealt anew as keys come in
+    small = line_dedup.LineIndex.empty(spark).insert(docs.where("doc_id % 16 = 1"))
+    grown = small.insert(docs.where("doc_id % 16 != 1"))
+    assert grown.shards > small.shards and table(grown) == whole
+
+
+def test_lines_without_an_id(spark):
+    rows = [(None, "a line of its own\nshared by many"), (7, "shared by many"), (None, "shared by many")]
+    left = line_dedup.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string"))
+    assert sorted((r["doc_id"] or 0, r["text"]) for r in left.collect()) == [(0, ""), (0, "a line of its own"), (7, "shared by many")]
 
 
 # near copies
@@ -300,6 +322,7 @@ def test_windows_equal_their_sql(spark, sql, awkward, nothing):
     once = awkward.dropDuplicates(["doc_id"])
     columns, want = sql(decontaminate.OP7_SQL, documents=once.select("doc_id", "text").toArrow(), benchmark=frame.toArrow())
     same(decontaminate.contamination(once, frame), columns, want)
+    same(decontaminate.contamination(once, frame, broadcast_bytes=0), columns, want)  # too many windows to broadcast
     assert decontaminate.contamination(awkward, frame).count() == awkward.count()
     assert decontaminate.contamination(nothing, frame).count() == 0
     assert decontaminate.contamination(once, frame.where("item_id < 0")).where("contaminated").count() == 0
@@ -308,6 +331,8 @@ def test_windows_equal_their_sql(spark, sql, awkward, nothing):
     text = spark.createDataFrame([(1, "-- one two, three one-TWO four"), (2, "clean")], "doc_id long, text string")
     cleaned = {r["doc_id"]: r["text"] for r in decontaminate.decontaminate(text, frame, "spans").collect()}
     assert cleaned == {1: "-- three four", 2: "clean"}
+    nameless = spark.createDataFrame([(None, "one two"), (None, "clean"), (3, "clean")], "doc_id long, text string")
+    assert [r["doc_id"] for r in decontaminate.decontaminate(nameless, frame).collect()] == [3]
 
 
 # fingerprints
