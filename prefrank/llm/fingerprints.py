@@ -17,6 +17,8 @@ WORDS = 5
 FRACTION = 0.125
 SPACE = r"[\x20\x09-\x0D]+"
 BUCKET_ROWS = 2000
+BUCKETS = 20_000  # of a very large table, whose buckets hold more rows instead
+NULL_ID = -(1 << 63)
 
 
 def shingle_hashes(df: DataFrame, text: str, out: str, words: int = WORDS) -> DataFrame:
@@ -54,19 +56,41 @@ def printed(sketch: Column) -> Column:
     return F.array_join(F.transform(sketch, lambda h: F.lpad(F.hex(h), 16, "0")), "")
 
 
-def bucketed(df: DataFrame, column: str, rows: int = BUCKET_ROWS) -> tuple[DataFrame, int]:
-    """Adds bucket, even ranges of a long column of about so many rows each; the second value is the row count."""
-    low, high, n = df.agg(F.min(column), F.max(column), F.count(column)).first()
-    width = max(1, (high - low + 1) * rows // n) if n else 1
-    return df.withColumn("bucket", F.floor((F.col(column).cast("decimal(20,0)") - F.lit(low or 0)) / F.lit(width)).cast("long")), n
+def bucketed(df: DataFrame, column: str, rows: int) -> DataFrame:
+    """Adds bucket, the lower end of one of many ranges of a long column that hold at most about 4 * rows rows each.
+
+    Ranges are cut evenly, and those that hold too many rows again, so ids that lie apart or in clumps do no harm. The
+    table of cuts has at most a row for every `rows` rows of df, and about BUCKETS in all.
+    """
+    out = df.withColumn("bucket", F.lit(None).cast("long"))
+    ids = df.select(column).withColumn("bucket", F.lit(None).cast("long"))
+    while True:
+        stats = ids.groupBy("bucket").agg(F.min(column).alias("low"), F.max(column).alias("high"), F.count(column).alias("n"))
+        wide = F.col("high").cast("decimal(20,0)") - F.col("low") + 1
+        cuts = stats.where((F.col("n") > 4 * rows) & (F.col("high") > F.col("low"))).select("bucket", "low", F.ceil(wide * rows / F.col("n")).cast("decimal(20,0)").alias("width"))
+        cuts = materialise(cuts, "cuts")
+        if not cuts.limit(1).count():
+            return out.withColumn("bucket", F.coalesce("bucket", F.lit(0)))
+        finer = F.col("low") + F.floor((F.col(column).cast("decimal(20,0)") - F.col("low")) / F.col("width")) * F.col("width")
+
+        def cut(own: DataFrame, cuts: DataFrame = cuts, finer: Column = finer) -> DataFrame:
+            met = own.withColumnRenamed("bucket", "of").join(F.broadcast(cuts), F.col("of").eqNullSafe(F.col("bucket")), "left")
+            return met.withColumn("bucket", F.coalesce(finer.cast("long"), "of")).drop("of", "low", "width")
+
+        out, ids = cut(out), cut(ids)
+
+
+def bucket_rows(n: int) -> int:
+    return max(BUCKET_ROWS, n // BUCKETS)
 
 
 def successors(ids: DataFrame) -> DataFrame:
     """(id, next) for a table of distinct ids; the last one is followed by the first. No task sees more than a few buckets."""
-    by, n = bucketed(ids, "id")
+    n = ids.count()
     if n <= 5 * BUCKET_ROWS:
         w = W.orderBy("id")
         return ids.select("id", F.coalesce(F.lead("id").over(w), F.first("id").over(w)).alias("next"))
+    by = materialise(bucketed(ids.select("id"), "id", bucket_rows(n)), "buckets")
     w = W.partitionBy("bucket").orderBy("id")
     inner = by.select("bucket", "id", F.lead("id").over(w).alias("next"))
     heads = materialise(by.groupBy("bucket").agg(F.min("id").alias("id")), "heads")
@@ -74,21 +98,25 @@ def successors(ids: DataFrame) -> DataFrame:
     return inner.join(after, "bucket").select("id", F.coalesce("next", "head").alias("next"))
 
 
-def with_next(docs: DataFrame) -> DataFrame:
-    """docs (doc_id, text, sketch) with next_text and next_sketch, those of the next document in ascending doc_id.
+def with_next(docs: DataFrame, fraction: float, words: int) -> DataFrame:
+    """docs (doc_id, text) with sketch, next_text and next_sketch: its own, and those of the next document in ascending doc_id.
 
-    Texts are shuffled once, by ranges of doc_id; only the first document of each range is fetched again.
+    Texts are shuffled once, by ranges of doc_id; only the first document of each range is fetched again. Rows with a
+    null doc_id come first.
     """
-    by, _ = bucketed(docs, "doc_id")
-    heads = materialise(by.groupBy("bucket").agg(F.min("doc_id").alias("id")).where("id is not null"), "heads")
-    after = successors(heads.select("id")).join(heads, "id").select("bucket", F.col("next").alias("doc_id"))
+    by = bucketed(docs, "doc_id", bucket_rows(docs.count()))
+    lowest = F.coalesce("doc_id", F.lit(NULL_ID))
+    heads = materialise(by.groupBy("bucket").agg(F.min(lowest).alias("id")), "heads")
+    after = successors(heads.select("id")).join(heads, "id").select("bucket", F.col("next").alias("key"))
     after = materialise(after, "heads")
-    wanted = maybe_broadcast(after.select("doc_id"), 16)
-    first = docs.join(wanted, "doc_id", "left_semi").groupBy("doc_id").agg(F.min_by(F.struct("text", "sketch"), F.xxhash64("text")).alias("first"))
-    first = materialise(first.join(after, "doc_id").select("bucket", "first"), "heads")
+    wanted = maybe_broadcast(after.select("key"), 16)
+    first = docs.withColumn("key", lowest).join(wanted, "key", "left_semi").groupBy("key").agg(F.min_by("text", F.xxhash64("text")).alias("text"))
+    first = sketched(first, "text", "sketch", fraction, words).select("key", F.struct("text", "sketch").alias("first"))
+    first = materialise(first.join(after, "key").select("bucket", "first"), "heads")
     w = W.partitionBy("bucket").orderBy("doc_id", F.xxhash64("text"))
-    within = by.withColumns({"has_next": F.lead(F.lit(True)).over(w), "next_text": F.lead("text").over(w), "next_sketch": F.lead("sketch").over(w)})
-    outer = within.join(first, "bucket", "left")
+    own = sketched(by, "text", "sketch", fraction, words)
+    within = own.withColumns({"has_next": F.lead(F.lit(True)).over(w), "next_text": F.lead("text").over(w), "next_sketch": F.lead("sketch").over(w)})
+    outer = within.join(maybe_broadcast(first, 1 << 16), "bucket", "left")
     pick = lambda own, head: F.when(F.col("has_next"), F.col(own)).otherwise(F.col(head))
     return outer.select("doc_id", "text", "sketch", pick("next_text", "first.text").alias("next_text"), pick("next_sketch", "first.sketch").alias("next_sketch"))
 
@@ -98,11 +126,11 @@ def fingerprints(docs: DataFrame, fraction: float = FRACTION, words: int = WORDS
 
     The edited text ends with the first characters of the next document in place of its own last floor(n / 2). Null
     and empty texts have no characters and the empty fingerprint. Rows of equal doc_id follow each other by the hash
-    of their text. Returns doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next,
+    of their text; rows with a null one come first. Returns doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next,
     held_edited and held_next (how much of the document the other contains).
     """
     plain = docs.select(F.col("doc_id").cast("long"), F.coalesce("text", F.lit("")).alias("text"))
-    pairs = with_next(sketched(plain, "text", "sketch", fraction, words))
+    pairs = with_next(plain, fraction, words)
     n = F.length("text")
     half = F.floor(n / 2).cast("int")
     edited = F.concat(F.substring("text", F.lit(1), n - half), F.substring(F.coalesce("next_text", F.lit("")), F.lit(1), half))

@@ -4,6 +4,7 @@ import collections
 import hashlib
 import json
 import random
+import re
 
 import numpy as np
 import pytest
@@ -363,11 +364,51 @@ def test_fingerprints(spark, awkward, nothing):
 
 def test_successors_over_many_buckets(spark, monkeypatch):
     monkeypatch.setattr(fingerprints, "BUCKET_ROWS", 3)
-    ids = sorted(random.Random(2).sample(range(-(10**12), 10**12), 200)) + [10**15]
+    monkeypatch.setattr(fingerprints, "BUCKETS", 50)
+    ids = sorted([*random.Random(2).sample(range(-(10**12), 10**12), 200), *range(70), -(2**62)]) + [2**62]
     got = {r["id"]: r["next"] for r in fingerprints.successors(spark.createDataFrame([(x,) for x in ids], "id long")).collect()}
     assert got == dict(zip(ids, ids[1:] + ids[:1]))
 
 
+def test_ranges_of_ids_are_even_whatever_the_ids(spark):
+    ids = [*range(3000), 2**60, -(2**63), 2**63 - 1, *range(10**15, 10**15 + 500)]
+    got = fingerprints.bucketed(spark.createDataFrame([(x,) for x in ids], "id long"), "id", 20).groupBy("bucket").agg(F.count("*").alias("n"), F.min("id").alias("a"), F.max("id").alias("b")).orderBy("a").collect()
+    assert max(r["n"] for r in got) <= 80 and sum(r["n"] for r in got) == len(ids)
+    assert all(x["b"] < y["a"] for x, y in zip(got, got[1:]))
+
+
+def test_fingerprints_are_the_sketches_of_plain_python(spark):
+    """The whole query over many buckets, with hashes from Spark and everything else recomputed."""
+    import math
+
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text")
+    rows = sorted((r["doc_id"], r["text"] or "") for r in docs.collect())
+    texts = {d: t for d, t in rows}
+    edited = {}
+    for k, (d, t) in enumerate(rows):
+        half = len(t) // 2
+        edited[d] = t[: len(t) - half] + rows[(k + 1) % len(rows)][1][:half]
+    lists = []
+    for kind, own in (("own", texts), ("edited", edited)):
+        for d, t in own.items():
+            w = re.split(fingerprints.SPACE, t.lower())
+            w = [x for x in w if x]
+            lists += [(kind, d, [*w[k : k + 5], *[None] * (5 - len(w[k : k + 5]))]) for k in range(max(1, len(w) - 4)) if w]
+    hashed = spark.createDataFrame(lists, "kind string, d long, w array<string>").select("kind", "d", F.expr("xxhash64(w[0], w[1], w[2], w[3], w[4])").alias("h")).collect()
+    sets = collections.defaultdict(set)
+    for r in hashed:
+        sets[r["kind"], r["d"]].add(r["h"])
+    top = -(1 << 63) + int(fingerprints.FRACTION * 2**64)
+    sketch = {k: {h for h in v if h < top} | {min(v)} for k, v in sets.items()}
+    like = lambda a, b: len(a & b) / len(a | b) if a | b else 1.0
+    text_of = lambda s: "".join(f"{h & (1 << 64) - 1:016X}" for h in sorted(s))
+    after = dict(zip(texts, [*list(texts)[1:], next(iter(texts))]))
+    for r in fingerprints.fingerprints(docs).collect():
+        own, changed, other = sketch.get(("own", r["doc_id"]), set()), sketch.get(("edited", r["doc_id"]), set()), sketch.get(("own", after[r["doc_id"]]), set())
+        assert (r["fingerprint"], r["edited_fingerprint"]) == (text_of(own), text_of(changed))
+        assert math.isclose(r["near_edited"], like(own, changed)) and math.isclose(r["near_next"], like(own, other))
+
+
 def test_sketches_merge(spark):
     a, b = " ".join(f"a{k}" for k in range(300)), " ".join(f"b{k}" for k in range(300))
     df = spark.createDataFrame([(a, b, a + " " + b)], "a string, b string, c string")
@@ -395,8 +436,6 @@ def test_pipeline_equals_brute_force(spark):
     docs = {d: "\n".join(x for x in t.split("\n") if len(x.strip(line_dedup.SPACE)) < 10 or min(holders[key(x)]) == d) for d, t in docs.items()}
     kept = {d for d, _, _, k in brute_components(sorted(docs.items())) if k}
     items = [r["text"] for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
-    import re
-
     words = lambda t: [w for w in re.split(r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+", t.encode().lower().decode()) if w]
     grams = {tuple(w[k : k + 10]) for w in map(words, items) for k in range(max(1, len(w) - 9))}
     sizes = {len(g) for g in grams}
