@@ -153,3 +153,55 @@ def test_conversations_equal_their_sql(spark, sql):
     columns, want = sql(chat.OP1_SQL, conversations=SF)
     got = chat.op1_tool_calls(spark, SF).select(columns).collect()
     assert sorted(map(str, map(tuple, got))) == sorted(map(str, want))
+    moved = chat.op1_tool_calls(spark, SF).where("place_turn != turn")
+    assert moved.where("kind = 'call'").count() > 30 and moved.where("kind = 'result'").count() > 30 and moved.where("depth = 0").count() == 0
+
+
+def brute_places(nodes, edges):
+    """place, depth and cyclic of nodes {(turn, k)} whose edges (node, on) say what comes earlier."""
+    at = {n: n for n in nodes}
+    for _ in nodes:
+        for n, on in edges:
+            at[n] = max(at[n], at[on])
+    beside = {n: {on for m, on in edges if m == n and at[on] == at[n]} for n in nodes}
+    depth = {}
+    while True:
+        free = {n: 1 + max((depth[on] for on in beside[n]), default=-1) for n in nodes if n not in depth and beside[n] <= depth.keys()}
+        if not free:
+            return {n: (*(at[n] if n in depth else n), depth.get(n, 0), n not in depth) for n in nodes}
+        depth |= free
+
+
+def test_order_keeps_dependencies_and_finds_cycles(spark):
+    import random
+
+    rng = random.Random(6)
+    rows, arcs, want = [], [], {}
+    for conv in range(12):
+        nodes = [(t, 0) for t in range(12)]
+        edges = {tuple(rng.sample(nodes, 2)) for _ in range(rng.choice([3, 8, 14]))} | ({((2, 0), (2, 0))} if conv == 3 else set())
+        if conv == 0:
+            edges = {((t, 0), (t + 1, 0)) for t in range(11)}  # one long chain, backwards
+        rows += [(conv, t, k) for t, k in nodes]
+        arcs += [(conv, *a, *b) for a, b in edges]
+        want |= {(conv, *n): place for n, place in brute_places(nodes, edges).items()}
+    node = lambda t, k: F.struct(F.col(t).alias("turn"), F.col(k).alias("k"), F.lit("").alias("of"))
+    entries = spark.createDataFrame(rows, "conv_id long, turn long, k long").select("conv_id", node("turn", "k").alias("node"), F.lit("x").alias("at_all"))
+    edges = spark.createDataFrame(arcs, "conv_id long, t long, k long, u long, l long").select("conv_id", node("t", "k").alias("node"), node("u", "l").alias("on_node"))
+    got = {(r["conv_id"], r["node"]["turn"], r["node"]["k"]): (*r["place"], r["cyclic"]) for r in chat.ordered(entries, edges).collect()}
+    assert got == want and any(x[3] for x in want.values())
+
+
+def test_repeated_and_long_calls(spark):
+    call = '{"tool_calls":[{"id":"a","name":"f","arguments":{"x":"%s"}}]}' % ("long " * 40_000)
+    rows = [(1, 0, "assistant", call), (1, 0, "assistant", call), (1, 1, "tool", '{"tool_call_id":"a","content":"r"}'), (1, 1, "tool", '{"tool_call_id":"a","content":"r"}')]
+    out = chat.link(chat.entries(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")), SCHEMAS).collect()
+    assert sorted(r["status"] for r in out) == ["duplicate", "ok", "ok", "ok"] and {r["n_results"] for r in out} == {2}
+
+
+def test_conversations_in_awkward_rows(spark):
+    rows = [(None, 0, "user", "q"), (1, None, "user", None), (1, 0, None, "x"), (1, 0, "user", ""), (1, 0, "user", ""), (1, 1, "assistant", "a"), (1, 2, "user", "b")]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string").withColumn("kind", F.lit(3))
+    out = chat.link(chat.exchanges(df), chat.REPLY)
+    assert out.count() == len(rows) and sorted(r["status"] for r in out.where("conv_id = 1 and kind = 'call' and turn = 0").collect()) == ["duplicate", "ok"]
+    assert chat.link(chat.exchanges(df.where("turn > 9")), chat.REPLY).count() == 0
