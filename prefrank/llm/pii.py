@@ -149,7 +149,10 @@ OPEN, CLOSE = r"[\[({<]", r"[\])}>]"
 AT_MARK = re.compile(rf"\s{{0,3}}{OPEN}\s{{0,2}}(?:{AT_WORDS}|@|a)\s{{0,2}}{CLOSE}\s{{0,3}}|(?<=\w)\s{{1,3}}@\s{{0,3}}(?=\w)|(?<=\w)@\s{{1,3}}(?=\w)|(?<=[a-z0-9])[_*-]{{1,2}}at[_*-]{{1,2}}(?=[a-z0-9-]+\.[a-z0-9])", re.I)
 DOT_MARK = re.compile(rf"\s{{0,3}}{OPEN}\s{{0,2}}(?:{DOT_WORDS}|\.)\s{{0,2}}{CLOSE}\s{{0,3}}|(?<=\w)\s{{1,3}}(?:{DOT_WORDS})\s{{1,3}}(?=\w)|(?<=[a-z0-9])[_*-]{{1,2}}dot[_*-]{{1,2}}(?=[a-z0-9])", re.I)
 SPACED_DOT = re.compile(rf"(?<=@)([A-Za-z0-9-]+)((?:\s{{0,2}}\.\s{{0,2}}[A-Za-z0-9-]+)*?\s{{0,2}}\.\s{{0,2}}(?:{TOP}))(?![A-Za-z0-9-])")
-BARE_AT = re.compile(rf"(?<=[A-Za-z0-9_%+-])\s{{1,3}}(?:at|AT|At|arroba|arobase|ät)\s{{1,3}}(?=[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.(?:{TOP})(?![A-Za-z0-9-]))")
+BARE_AT = re.compile(rf"(?<=[A-Za-z0-9_%+-])\s{{1,3}}(?:at|AT|At|arroba|arobase|ät)\s{{1,3}}(?=([A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.(?:{TOP}))(?![A-Za-z0-9-]))")
+LOCAL = re.compile(r"[A-Za-z0-9._%+-]{1,64}$")
+# Words that announce an address.
+CUE = re.compile(r"(?:e-?mail(?:s|ed)?|mail|contact|reach|write|address|kontakt|schreib\w*|adresse|courriel|correo|escrib\w*|contactez)(?:\s+(?:me|us|to|him|her|them|an|uns|mir|à|a))?\W{1,3}$", re.I)
 NUMBER = "|".join(sorted(DIGIT_OF, key=len, reverse=True))
 NUMBERS = re.compile(rf"(?<!\w)(?:(?:plus|\+)[\s-]{{0,2}})?(?:{NUMBER}|[0-9]+)(?:[\s,.-]{{1,3}}(?:(?:dot|point|punkt|punto|dash|hyphen|minus)[\s,-]{{1,3}})?(?:{NUMBER}|[0-9]+))+(?!\w)", re.I)
 NUMBER_TOKEN = re.compile(rf"plus|\+|dot|point|punkt|punto|dash|hyphen|minus|{NUMBER}|[0-9]+", re.I)
@@ -182,6 +185,18 @@ def spelled(m: re.Match) -> str:
     return "".join(out)
 
 
+def reads_as_address(own: Rewritten, text: str, m: re.Match) -> bool:
+    """Whether a bare "at" before a domain stands for an at sign, which in prose it mostly doesn't: the name before it has a
+    digit or a mark, a word that announces an address stands before that, or the domain's dots were disguised too."""
+    name = LOCAL.search(own.text, max(0, m.start() - 64), m.start())
+    if not name:
+        return False
+    if any(c in "._%+-" or c.isdigit() for c in name[0].strip(".-")):
+        return True
+    start, end = own.source(*m.span(1))
+    return text[start:end] != m[1] or CUE.search(own.text, max(0, name.start() - 40), name.start()) is not None
+
+
 def deobfuscated(text: str) -> Rewritten | None:
     """The text without its disguises; None where there is none. No gate stands before the patterns: each one searches."""
     out = Rewritten(text)
@@ -191,7 +206,7 @@ def deobfuscated(text: str) -> Rewritten | None:
     out = out.apply(NUMBERS, spelled)
     out = out.apply(DOT_MARK, lambda m: ".")
     out = out.apply(AT_MARK, lambda m: "@")
-    out = out.apply(BARE_AT, lambda m: "@")
+    out = out.apply(BARE_AT, lambda m, own=out: "@" if reads_as_address(own, text, m) else m[0])
     out = out.apply(SPACED_DOT, lambda m: re.sub(r"\s+", "", m[0]))
     return None if out.text == text else out
 

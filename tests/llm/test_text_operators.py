@@ -79,7 +79,7 @@ def test_each_disguise_alone_in_ascii_is_found(text, kind, found):
 
 
 def test_clean_text_stays_clean():
-    for text in ["We met at noon. Then the dot appeared at one place.", "one two three", "Öffnen Sie bitte – „danke“ · ok", "look at that dot there", unicodedata.normalize("NFD", "élève à l'école")]:
+    for text in ["Visit us at example.com today", "We met at amazon.com in May", "he looked at news.me and left", "read it at bbc.co.uk", "We met at noon. Then the dot appeared at one place.", "one two three", "Öffnen Sie bitte – „danke“ · ok", "look at that dot there", unicodedata.normalize("NFD", "élève à l'école")]:
         assert not any(pii.find_pii(text)[1].values())
 
 
