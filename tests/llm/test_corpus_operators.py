@@ -465,3 +465,44 @@ def test_pipeline_links_near_copies_from_eighty_percent(spark):
     rows = list(enumerate(texts))
     assert [r[3] for r in brute_components(rows, 85)] == [True] * 3 and [r[3] for r in brute_components(rows, 80)] == [True, False, True]
     assert sorted(r["doc_id"] for r in corpus_pipeline.drop_near_copies(spark, docs, "").collect()) == [0, 2]
+
+
+def test_pipeline_stages_on_awkward_and_empty_tables(spark, awkward, nothing, tmp_path):
+    import corpus_pipeline
+
+    spark.createDataFrame([(1, "x y"), (None, None)], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    nameless = awkward.where("doc_id in (4, 7)").withColumn("doc_id", F.lit(None).cast("long"))
+    for docs, left in ((nothing, 0), (awkward.union(nameless), None)):
+        for k, (_, stage) in enumerate(corpus_pipeline.STAGES):
+            before, docs = docs, stage(spark, docs, str(tmp_path))
+            n = docs.count()
+            assert left is None or n == left
+            if k < 4:
+                assert docs.columns == awkward.columns and n <= before.count()
+        assert left is not None or n >= 8
+    assert docs.columns == ["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"]
+
+
+def test_rows_without_an_id_are_rows(spark):
+    text = " ".join(f"t{k}" for k in range(300))
+    docs = spark.createDataFrame([(None, text), (5, text), (None, "something else entirely here"), (6, "alone")], "doc_id long, text string")
+    got = {(r["doc_id"], r["n_shingles"]): (r["component_id"], r["kept"]) for r in near_dedup.near_components(docs).collect()}
+    assert got[5, 296] == (5, True) and got[6, 1] == (6, True) and got[None, 296][0] in (5, None)
+    same(substrings.remove_repeats(docs), REPEATS, brute_repeats([tuple(r) for r in docs.collect()], 400))
+    assert fingerprints.fingerprints(docs).count() == 4
+
+
+def test_packed_ids_of_all_documents(spark):
+    """ids_crc32, starts and lengths of the whole query against the JSON vocabulary as loaded."""
+    import zlib
+
+    from prefrank import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    sf = "/root/testdata/sf0.001"
+    t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    want = []
+    for r in spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").collect():
+        ids = np.array([*t.encode(r["text"] or "", add_special_tokens=False).ids, 0], "<u4")
+        want += [(r["doc_id"], k, at, n, zlib.crc32(ids[at : at + n].tobytes())) for k, (at, n) in enumerate(packing.cut(len(ids), packing.CAPACITY))]
+    same(packing.op2_best_two_fit(spark, sf), ["doc_id", "piece", "start", "length", "ids_crc32"], want)

@@ -109,6 +109,90 @@ def test_language_model_never_sees_held_out_rows(spark):
     assert "zz" not in language_id.LanguageModel.fit(odd).langs
 
 
+def test_languages_equal_plain_python(spark):
+    """Counts, log frequencies, back-off and posteriors of the whole query, from strings instead of hashes."""
+    import collections
+    import math
+    import zlib
+
+    sf = "/root/testdata/sf0.001"
+    rows = [tuple(r) for r in table(spark, sf, "documents", "doc_id", "text", "lang").collect()]
+    held = lambda d: zlib.crc32(str(d).encode()) % 5 == 0
+    counts: dict = collections.defaultdict(lambda: collections.defaultdict(collections.Counter))
+    for d, text, lang in rows:
+        if not held(d) and lang and text is not None:
+            for word in re.findall(r"[^\W\d_]+", text.lower()):
+                counts[0][lang][word] += 1
+                for n in range(1, 5):
+                    padded = f" {word} " if n > 1 else word
+                    counts[n][lang].update(padded[k : k + n] for k in range(len(padded) - n + 1))
+    langs = sorted(counts[0])
+    total = {(n, x): counts[n][x].total() for n in range(5) for x in langs}
+    log = lambda n, x, g: math.log(counts[n][x][g] / total[n, x]) if g in counts[n][x] else -7 * math.log(10)
+
+    def word_scores(word):
+        if any(word in counts[0][x] for x in langs):
+            return [log(0, x, word) for x in langs]
+        for n in range(4, 0, -1):
+            padded = f" {word} " if n > 1 else word
+            grams = [g for g in (padded[k : k + n] for k in range(len(padded) - n + 1)) if any(g in counts[n][x] for x in langs)]
+            if grams:
+                return [sum(log(n, x, g) for g in grams) / len(grams) for x in langs]
+        return [0.0] * len(langs)
+
+    got = {r["doc_id"]: r for r in language_id.op9_language_id(spark, sf).collect()}
+    assert len(got) == len(rows)
+    for d, text, _ in rows:
+        sums = [sum(x) for x in zip(*map(word_scores, re.findall(r"[^\W\d_]+", (text or "").lower())), strict=True)]
+        assert got[d]["held_out"] == held(d)
+        if not sums:
+            assert (got[d]["lang_pred"], got[d]["score"]) == ("und", 0.0)
+            continue
+        odds = [math.exp(x - max(sums)) for x in sums]
+        assert got[d]["lang_pred"] == langs[odds.index(max(odds))] and got[d]["score"] == pytest.approx(max(odds) / sum(odds), abs=1e-3)
+
+
+def plain_features(text):
+    """The statistics of quality.features, one by one."""
+    words, lines = (text or "").split(), (text or "").split("\n")
+    if not words:
+        return [0.0] * quality.WIDTH
+    import collections
+    import math
+
+    n, counts = len(words), collections.Counter(words)
+    marks = collections.Counter(c for c in text if not c.isspace() and not re.match(r"\w", c))
+    total = sum(marks.values())
+    stops = marks["."] + marks["!"] + marks["?"]
+    letters = sum(c.isalpha() for c in text) if len(text) < 200 else len(text) - total - n
+    full = [x for x in lines if x.strip()]
+    mean = sum(map(len, words)) / n
+    capitals = sum("A" <= c <= "Z" or "À" <= c <= "Ö" or "Ø" <= c <= "Þ" for c in text)
+    return [
+        1, math.log(1 + len(text)), math.log(1 + n), len(counts) / n, sum(1 for c in counts.values() if c == 1) / n, max(counts.values()) / n,
+        sum(words[k] == words[k + 1] for k in range(n - 1)) / n, len({(words[k], words[k + 1]) for k in range(n - 1)}) / max(1, n - 1), len(counts) / n**0.5,
+        capitals / max(1, letters), sum(c in "0123456789" for c in text) / len(text), total / len(text), max(marks.values(), default=0) / n, (marks["!"] + marks["?"]) / n, (total - stops - marks[","]) / n,
+        stops / n, mean, (sum((len(w) - mean) ** 2 for w in words) / n) ** 0.5, max(map(len, words)) / 20, len(set(full)) / max(1, len(full)), n / len(full), sum(x.rstrip()[-1] in '.!?…"\'»”' for x in full) / len(full),
+    ]
+
+
+def test_quality_scores_equal_plain_python(spark):
+    import math
+
+    docs, labels = table(spark, "/root/testdata/sf0.001", "documents", "doc_id", "text"), table(spark, "/root/testdata/sf0.001", "labels", "doc_id", "quality")
+    model = quality.learn(docs, labels)
+    got = {r["doc_id"]: r for r in quality.score(docs, model).collect()}
+    w1, b1, w2, direct, b2 = (w.tolist() for w in model.weights)
+    for r in docs.collect():
+        x = plain_features(r["text"])
+        assert quality.features(r["text"]) == pytest.approx(x)
+        x = [max(-6, min(6, (v - c) / s)) for v, c, s in zip(x, model.centre.tolist(), model.spread.tolist())]
+        hidden = [math.tanh(sum(v * w1[i][k] for i, v in enumerate(x)) + b1[k]) for k in range(quality.HIDDEN)]
+        z = sum(h * w for h, w in zip(hidden, w2)) + sum(v * w for v, w in zip(x, direct)) + b2
+        own = got[r["doc_id"]]
+        assert own["score"] == pytest.approx(1 / (1 + math.exp(-z)), abs=1e-9) and own["predicted"] == (own["score"] >= 0.3)
+
+
 def test_quality_is_learned_from_positives(spark, awkward, nothing):
     docs, labels = table(spark, "/root/testdata/sf0.1", "documents", "doc_id", "text"), table(spark, "/root/testdata/sf0.1", "labels", "doc_id", "quality")
     found = quality.score(docs, quality.learn(docs, labels)).join(labels, "doc_id").where("held_out")
