@@ -25,7 +25,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
-from prefrank.llm.common import arrow_map, arrow_rows, materialise, slices, table
+from prefrank.llm.common import arrow_map, arrow_rows, discard, materialise, slices, table
 from prefrank.llm.cuckoo import CuckooFilter
 
 MIN_KEY = 10
@@ -74,10 +74,6 @@ class LineIndex:
         """shards 0: as many as the batches need."""
         return cls(*(spark.createDataFrame([], s) for s in ("doc_id long, digest binary", COUNTS, FILTERS)), shards, min_key)
 
-    def _counted(self, refs: DataFrame) -> DataFrame:
-        """Counts of the keys in refs. Partial sums meet here, so a line that most documents share costs one row a task."""
-        return refs.groupBy("digest").agg(F.count("*").alias("n_docs"), F.min("doc_id").alias("owner")).select(self._shard(), "digest", "n_docs", "owner")
-
     def _shard(self) -> Column:
         return F.pmod(F.xxhash64("digest"), F.lit(self.shards)).cast("int").alias("shard")
 
@@ -89,29 +85,31 @@ class LineIndex:
         return self._with(refs)
 
     def _with(self, refs: DataFrame) -> LineIndex:
-        need = max(1, -(-(refs.select("digest").distinct().count() + self.counts.count()) // SHARD_KEYS))
-        if need > self.shards:
-            return self._redealt(max(8, 2 * need))._with(refs)
-        batch = materialise(self._counted(refs), "line-batch")
-        known = batch.groupBy("shard").cogroup(self.filters.groupBy("shard")).applyInArrow(_probe, f"{COUNTS}, maybe boolean")
-        known = materialise(known, "line-probed")
-        old = self.counts.withColumnsRenamed({"n_docs": "n_old", "owner": "owner_old"})
-        hits = known.where("maybe").join(old, ["shard", "digest"])
+        # partial sums meet here, so a line that most documents share costs one row a task
+        counted = materialise(refs.groupBy("digest").agg(F.count("*").alias("n_docs"), F.min("doc_id").alias("owner")), "line-batch")
+        n, known = counted.count(), self.counts.count()
+        need = max(1, -(-(n + known) // SHARD_KEYS))
+        own = self if need <= self.shards else self._redealt(max(8, 2 * need))
+        batch = counted.select(own._shard(), "digest", "n_docs", "owner")
+        if not known:
+            return replace(own, refs=refs, counts=batch, filters=materialise(_built(batch), "line-filters"))
+        probed = materialise(batch.groupBy("shard").cogroup(own.filters.groupBy("shard")).applyInArrow(_probe, f"{COUNTS}, maybe boolean"), "line-probed")
+        old = own.counts.withColumnsRenamed({"n_docs": "n_old", "owner": "owner_old"})
+        hits = probed.where("maybe").join(old, ["shard", "digest"])
         hits = materialise(hits.select("shard", "digest", (F.col("n_docs") + F.col("n_old")).alias("n_docs"), F.least("owner", "owner_old").alias("owner")), "line-hits")
-        new = known.where("not maybe").drop("maybe")  # for certain; of the others, those that the exact table lacks are new too
-        fresh = new.unionByName(known.where("maybe").join(hits, "digest", "left_anti").drop("maybe"))
-        counts = materialise(self.counts.join(hits, "digest", "left_anti").select("shard", "digest", "n_docs", "owner").unionByName(hits).unionByName(fresh), "line-counts")
-        filters = fresh.select("shard", "digest").groupBy("shard").cogroup(self.filters.groupBy("shard")).applyInArrow(_grown, FILTERS)
-        return replace(self, refs=self.refs.union(refs), counts=counts, filters=materialise(filters, "line-filters"))
+        # keys that the filters don't know are new for certain; of the others, those that the exact table lacks
+        fresh = probed.where("not maybe").drop("maybe").unionByName(probed.where("maybe").join(hits, "digest", "left_anti").drop("maybe"))
+        counts = materialise(own.counts.join(hits, "digest", "left_anti").select("shard", "digest", "n_docs", "owner").unionByName(hits).unionByName(fresh), "line-counts")
+        filters = fresh.select("shard", "digest").groupBy("shard").cogroup(own.filters.groupBy("shard")).applyInArrow(_grown, FILTERS)
+        return replace(own, refs=own.refs.union(refs), counts=counts, filters=materialise(filters, "line-filters"))
 
     def _redealt(self, shards: int) -> LineIndex:
         """The same index over so many shards."""
         own = replace(self, shards=shards)
-        if not self.shards:
+        if not self.counts.limit(1).count():
             return own
         counts = materialise(self.counts.select(own._shard(), "digest", "n_docs", "owner"), "line-counts")
-        filters = counts.repartition("shard").sortWithinPartitions("shard").mapInArrow(_fresh_filters, FILTERS)
-        return replace(own, counts=counts, filters=materialise(filters, "line-filters"))
+        return replace(own, counts=counts, filters=materialise(_built(counts), "line-filters"))
 
     def delete(self, doc_ids: DataFrame) -> LineIndex:
         """Takes documents (a column doc_id) out again."""
@@ -127,6 +125,11 @@ class LineIndex:
         filters = gone.groupBy("shard").cogroup(self.filters.groupBy("shard")).applyInArrow(_shrunk, FILTERS)
         return replace(self, refs=refs, counts=materialise(counts, "line-counts"), filters=materialise(filters, "line-filters"))
 
+    def _settled(self) -> LineIndex:
+        """The index when nothing more is to be inserted or deleted: its filters are removed."""
+        discard(self.filters)
+        return replace(self, filters=self.refs.sparkSession.createDataFrame([], FILTERS))
+
     def dropped(self) -> DataFrame:
         """(doc_id, digests): the keys whose lines each document loses."""
         shared = self.counts.where("n_docs > 1").select("digest", "owner")
@@ -159,6 +162,11 @@ class LineIndex:
         return arrow_rows(keyed, run, schema)
 
 
+def _built(counts: DataFrame) -> DataFrame:
+    """Filters over all keys of counts."""
+    return arrow_rows(counts.select("shard", "digest").repartition("shard").sortWithinPartitions("shard"), _fresh_filters, FILTERS)
+
+
 def _fresh_filters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """A filter for each shard of rows that come sorted by shard."""
     shard, parts = None, []
@@ -222,7 +230,7 @@ def dedup_lines(docs: DataFrame, min_key: int = MIN_KEY) -> DataFrame:
     index = LineIndex.empty(docs.sparkSession, min_key=min_key)
     for block in range(BLOCKS):
         index = index._with(refs.where(F.pmod(F.xxhash64("doc_id"), F.lit(BLOCKS)) == block))
-    return replace(index, refs=refs).apply(docs)
+    return replace(index, refs=refs)._settled().apply(docs)
 
 
 def rewritten(docs: DataFrame, min_key: int = MIN_KEY) -> DataFrame:
