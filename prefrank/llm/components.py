@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from prefrank.llm.common import materialise
+from prefrank.llm.common import discard, materialise
 
 
 def connected_components(edges: DataFrame) -> DataFrame:
@@ -25,7 +25,9 @@ def connected_components(edges: DataFrame) -> DataFrame:
         small = large.join(least, "child")
         small = small.select("child", F.col("least").alias("parent")).union(small.select(F.col("parent").alias("child"), F.col("least").alias("parent")))
         after = materialise(small.where("child != parent").distinct(), "arcs")
-        if sizes(after) == sizes(arcs):
+        settled = sizes(after) == sizes(arcs)
+        discard(arcs)
+        if settled:
             break
         arcs = after
     return after.toDF("node", "component").union(after.select("parent", "parent").distinct())

@@ -23,7 +23,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from prefrank.llm.common import arrow_rows, materialise, maybe_broadcast, per_process, slices, table
+from prefrank.llm.common import arrow_rows, discard, materialise, maybe_broadcast, per_process, slices, table
 from prefrank.llm.components import connected_components
 
 WORDS = 5
@@ -125,21 +125,26 @@ def shingle_sets(docs: DataFrame, words: int) -> DataFrame:
 
 
 def rare_pairs(sets: DataFrame, percent: int) -> DataFrame:
-    """(a, b) with a < b: the sets that share one of their rarest shingles and are of like size.
+    """(a, b) with a < b: sets (doc_id, part, shingles) of different parts that share one of their rarest shingles and can be
+    similar enough.
 
     Shingles are put in one order, rarest first. Of two sets that are similar enough, the first n - ceil(n * percent /
-    100) + 1 shingles of each have one in common, so no link is lost; and only what few sets hold is ever joined on.
+    100) + 1 shingles of each have one in common; and from the first common one on, the rest of either set must hold what
+    the two need to share. So no link is lost, and only what few sets hold is ever joined on.
     """
-    flat = sets.select("doc_id", F.size("shingles").alias("n"), F.explode("shingles").alias("s"))
+    flat = sets.select("doc_id", F.explode("shingles").alias("s"))
     often = materialise(flat.groupBy("s").agg(F.count("*").alias("c")).where("c > 1"), "near-often")
-    ordered = sets.select("doc_id", F.size("shingles").alias("n")).join(flat.join(often, "s").groupBy("doc_id").agg(F.sort_array(F.collect_list(F.struct("c", "s"))).alias("shared")), "doc_id")
+    shared = flat.join(often, "s").groupBy("doc_id").agg(F.sort_array(F.collect_list(F.struct("c", "s"))).alias("shared"))
+    ordered = sets.select("doc_id", "part", F.size("shingles").alias("n")).join(shared, "doc_id")
     # shingles held alone come first, and join nothing: what they leave of the prefix is taken from the shared ones
     left = F.expr(f"n - cast(ceil(n * {percent} / 100) as int) + 1 - (n - size(shared))")
-    prefix = ordered.where(left > 0).select("doc_id", "n", F.explode(F.slice("shared", F.lit(1), left)).alias("x")).select("doc_id", "n", "x.s")
-    prefix = materialise(prefix, "near-prefix")
-    far = prefix.select(F.col("doc_id").alias("b"), F.col("n").alias("m"), "s")
-    pairs = prefix.withColumnRenamed("doc_id", "a").join(far, "s").where(f"a < b and 100 * least(n, m) >= {percent} * greatest(n, m)")
-    return pairs.select("a", "b").distinct()
+    prefix = ordered.where(left > 0).select("doc_id", "part", "n", F.expr("n - size(shared)").alias("alone"), F.posexplode(F.slice("shared", F.lit(1), left)).alias("at", "x"))
+    prefix = materialise(prefix.select("doc_id", "part", "n", (F.col("n") - F.col("alone") - F.col("at")).alias("rest"), "x.s"), "near-prefix")
+    far = prefix.select(F.col("doc_id").alias("b"), F.col("part").alias("part_b"), F.col("n").alias("m"), F.col("rest").alias("rest_b"), "s")
+    fits = f"100 * least(n, m) >= {percent} * greatest(n, m) and (100 + {percent}) * least(rest, rest_b) >= {percent} * (n + m)"
+    pairs = materialise(prefix.withColumnRenamed("doc_id", "a").join(far, "s").where(f"a < b and part != part_b and {fits}").select("a", "b").distinct(), "near-rare")
+    discard(often, prefix)
+    return pairs
 
 
 def shared_tables(nodes: DataFrame) -> DataFrame:
@@ -193,11 +198,14 @@ def near_components(docs: DataFrame, percent: int = PERCENT, words: int = WORDS,
     nodes = nodes.select(F.col("doc_id").alias("node"), F.col("n_shingles").alias("n"), "half_a", "half_b").dropDuplicates(["node"])
     shared = materialise(shared_tables(nodes), "near-shared")
     weight = shared.groupBy("node").agg(F.sum("c").alias("weight"))
-    shared = materialise(shared.join(weight, "node").select("bucket", "node", "n", "i", "j", "weight"), "near-shared")
+    first = shared
+    shared = materialise(shared.join(weight, "node").select("bucket", "node", "n", "weight"), "near-shared")
+    discard(first)
     wanted = maybe_broadcast(materialise(shared.select(F.col("node").alias("doc_id")).distinct(), "near-wanted"), 16)
     sets = shingle_sets(docs.join(wanted, "doc_id", "left_semi"), words).join(one.withColumnRenamed("node", "doc_id"), ["doc_id", "digest"], "left_semi")
     sets = materialise(sets.drop("digest").dropDuplicates(["doc_id"]), "near-sets")
-    shared = materialise(shared.join(common_shingles(sets), "node").where(F.expr(f"100 * m >= {percent} * n")), "near-open")
+    first, shared = shared, materialise(shared.join(common_shingles(sets), "node").where(F.expr(f"100 * m >= {percent} * n")), "near-open")
+    discard(first)
 
     fits = F.expr(f"100 * least(m, m_far) >= {percent} * (n + n_far - least(m, m_far))")
     links = docs.sparkSession.createDataFrame([], "a long, b long")
@@ -216,14 +224,15 @@ def near_components(docs: DataFrame, percent: int = PERCENT, words: int = WORDS,
         tried = tried.union(stars)
         found = materialise(confirmed(stars, sets, percent), "near-links")
         links = links.union(found)
+        if turn:
+            discard(parts)
         parts = parted(shared, links)
         if found.count() * 20 < stars.count():  # hubs no longer join much
             break
     open_ = parts.groupBy("bucket").agg(F.min("part").alias("low"), F.max("part").alias("high")).where("low != high").select("bucket")
     apart = materialise(parts.join(open_, "bucket").select("node", "part").distinct(), "near-apart")
-    rest = rare_pairs(sets.join(apart.select(F.col("node").alias("doc_id")), "doc_id", "left_semi"), percent)
-    ends = rest.join(apart.toDF("a", "part_a"), "a").join(apart.toDF("b", "part_b"), "b").where("part_a != part_b").select("a", "b")
-    rest = materialise(ends.join(tried, ["a", "b"], "left_anti"), "near-rest")
+    rest = rare_pairs(sets.join(apart.withColumnRenamed("node", "doc_id"), "doc_id"), percent)
+    rest = materialise(rest.join(tried, ["a", "b"], "left_anti"), "near-rest")
     links = links.union(materialise(confirmed(rest, sets, percent), "near-links"))
     groups = connected_components(links).toDF("node", "component_id")
     named = members.join(groups, "node", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "node").alias("component_id"))
