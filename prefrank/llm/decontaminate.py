@@ -18,19 +18,18 @@ UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
 def words_of(text: Column) -> Column:
-    """The runs of letters, digits and characters beyond ASCII, in their own case."""
-    return F.array_remove(F.split(F.coalesce(text, F.lit("")), GAPS), "")
+    """The runs of letters, digits and characters beyond ASCII, in ASCII lower case."""
+    return F.array_remove(F.split(F.translate(F.coalesce(text, F.lit("")), UPPER, LOWER), GAPS), "")
 
 
 def pair_key(first: Column, second: Column) -> Column:
-    """What two neighbouring words are filed under; words that stand alone have a null second one. Wholly lower case, which
-    lets through more than the contract's ASCII lower case; the last comparison is by the latter."""
-    return F.xxhash64(F.lower(first), F.lower(second))
+    """What two neighbouring words are filed under; words that stand alone have a null second one."""
+    return F.xxhash64(first, second)
 
 
 def item_windows(items: DataFrame, window: int = WINDOW) -> DataFrame:
     """(key, before, size, words, item): each item's windows; before: words ahead of the pair that the key stands for."""
-    words = items.select(F.coalesce(F.col("item_id").cast("string"), F.lit("")).alias("item"), words_of(F.translate("text", UPPER, LOWER)).alias("w"))
+    words = items.select(F.coalesce(F.col("item_id").cast("string"), F.lit("")).alias("item"), words_of(F.col("text")).alias("w"))
     windows = words.where("size(w) > 0").select("item", F.explode(F.expr(f"transform(sequence(1, greatest(1, size(w) - {window - 1})), i -> slice(w, i, {window}))")).alias("w"))
     longest = F.expr("array_max(transform(w, (x, k) -> struct(length(x) as n, x as word, -k as k)))")
     before = F.greatest(F.lit(0), F.least(-F.col("longest.k"), F.size("w") - 2)).cast("int")
@@ -39,29 +38,29 @@ def item_windows(items: DataFrame, window: int = WINDOW) -> DataFrame:
 
 
 def window_hits(docs: DataFrame, items: DataFrame, window: int = WINDOW, broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
-    """(row, doc_id, n_words, start, size, item): the occurrences of item windows, and a row with null item per document.
+    """(row, doc_id, n_words, start, size, item): the occurrences of item windows, and at least a row with null item per document.
 
     The windows are broadcast if they take at most broadcast_bytes. Beyond, pairs are shuffled without their texts, and
     texts meet only the pairs that agree.
     """
     filed = materialise(item_windows(items, window), "windows")
     bytes_, singles = filed.agg(F.sum(F.octet_length("words") + F.octet_length("item") + 96), F.count(F.when(F.col("size") == 1, 1))).first()
-    keys = F.transform("w", lambda x, k: pair_key(x, F.get("w", k + 1)))
-    if singles:  # words also stand alone; after the pairs, so that positions are those of words modulo the length
-        keys = F.concat(keys, F.transform("w", lambda x: pair_key(x, F.lit(None).cast("string"))))
-    # the first entry has no key and is the row that every document keeps
-    keys = F.concat(F.array(F.lit(None).cast("long")), keys)
     words = docs.select("doc_id", F.monotonically_increasing_id().alias("row"), words_of(F.col("text")).alias("w"))
+    if (bytes_ or 0) > broadcast_bytes:
+        words = materialise(words, "words")
+    # the last entry has no word and is the row that every document keeps
+    flat = words.select("row", "doc_id", "w", F.posexplode(F.concat("w", F.array(F.lit(None).cast("string")))).alias("pos", "word"))
+    key = F.when(F.col("word").isNotNull(), pair_key(F.col("word"), F.get("w", F.col("pos") + 1)))
+    alone = F.when(F.col("word").isNotNull(), pair_key(F.col("word"), F.lit(None).cast("string")))
+    flat = flat.withColumn("key", F.explode(F.array(key, alone)) if singles else key)
     if (bytes_ or 0) <= broadcast_bytes:
-        flat = words.select("row", "doc_id", "w", F.posexplode(keys).alias("at", "key"))
-        met = flat.join(F.broadcast(filed), "key", "left").where("words is not null or at = 0")
+        met = flat.join(F.broadcast(filed), "key", "left").where("words is not null or word is null")
     else:
-        words = materialise(words, "words")
-        flat = words.select("row", F.posexplode(keys).alias("at", "key")).join(filed, "key").drop("key")
-        nothing = words.select("row", F.lit(0).alias("at"), *(F.lit(None).cast(t).alias(c) for c, t in flat.dtypes[2:]))
-        met = words.join(flat.union(nothing), "row")
-    met = met.withColumn("start", F.pmod(F.col("at") - 1, F.greatest(F.lit(1), F.size("w"))) - F.col("before"))
-    exact = F.translate(F.array_join(F.slice("w", F.col("start") + 1, F.col("size")), " "), UPPER, LOWER) == F.col("words")
+        hits = flat.select("row", "pos", "key").join(filed, "key").drop("key")
+        nothing = words.select("row", F.lit(0).alias("pos"), *(F.lit(None).cast(t).alias(c) for c, t in hits.dtypes[2:]))
+        met = words.join(hits.union(nothing), "row")
+    met = met.withColumn("start", F.col("pos") - F.col("before"))
+    exact = F.array_join(F.slice("w", F.col("start") + 1, F.col("size")), " ") == F.col("words")
     hit = F.when(F.expr("start >= 0 and start + size <= size(w)"), exact)
     found = met.where(F.col("words").isNull() | F.coalesce(hit, F.lit(False)))
     return found.select("row", "doc_id", F.size("w").cast("long").alias("n_words"), "start", "size", "item")
