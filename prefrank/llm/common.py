@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
-from prefrank.session import materialise, shared_dir  # noqa: F401  (used by the operators)
+from prefrank.session import discard, materialise, shared_dir  # noqa: F401  (used by the operators)
 
 #: Largest table, in bytes, that an operator here puts on every executor.
 BROADCAST_BYTES = 64 << 20
