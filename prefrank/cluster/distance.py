@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from prefrank.session import seeded_uniform
+from prefrank.session import materialise, seeded_uniform
 
 
 def twin_gap(a: Column, b: Column, cnt: Column, a_head: Column, b_head: Column) -> Column:
@@ -39,74 +41,87 @@ def array_footrule(a: str, b: str) -> Column:
 def inversions(a: np.ndarray, a_bucket: np.ndarray, b: np.ndarray, b_bucket: np.ndarray, cnt: np.ndarray, tie_penalty: float) -> float:
     """Pairs of tuples that two orders rank oppositely; a pair tied in one order only costs tie_penalty.
 
-    Twins of a signature are never inverted, but are tied where it is in a bucket.
+    Twins of a signature are never inverted, but are tied where it is in a bucket. Inversions are counted while merging
+    runs of doubling width, all merges of a width at once, so memory grows with the signatures and not with their pairs.
     """
-    da, db = np.sign(a[:, None] - a[None, :]), np.sign(b[:, None] - b[None, :])
-    w = np.triu(np.outer(cnt, cnt), 1)
-    total = float(w[(da * db) < 0].sum())
+    total = inverted_weight(b[np.lexsort((b, a))], cnt[np.lexsort((b, a))])
     if tie_penalty:
-        ties = float(w[(da == 0) != (db == 0)].sum()) + float((cnt * (cnt - 1) / 2)[a_bucket != b_bucket].sum())
-        total += tie_penalty * ties
+        both = np.unique(np.stack([a, b]), axis=1, return_inverse=True)[1].ravel()
+        ties = tied_weight(a, cnt) + tied_weight(b, cnt) - 2 * tied_weight(both, cnt)
+        total += tie_penalty * (ties + float((cnt * (cnt - 1) / 2)[a_bucket != b_bucket].sum()))
     return total
 
 
-def kendall(pairs: DataFrame, tie_penalty: float = 0.0, block: int = 512) -> DataFrame:
-    """(i, k, d) for pairs (i, k, a, b) of packed orders, by an Arrow function; orders are compared a block of rows at a time."""
-
-    def run(batches):
-        for batch in batches:
-            out = []
-            for a, b in zip(batch["a"].to_pylist(), batch["b"].to_pylist()):
-                cnt = np.array(a["cnt"], float)
-                out.append(inversions(np.array(a["pos2"]), ~np.array(a["head"], bool), np.array(b["pos2"]), ~np.array(b["head"], bool), cnt, tie_penalty))
-            yield pa.RecordBatch.from_arrays([batch["i"], batch["k"], pa.array(out, pa.float64())], ["i", "k", "d"])
-
-    return pairs.select("i", "k", "a", "b").mapInArrow(run, "i string, k string, d double")
-
-
-def order_pairs(packed: DataFrame) -> DataFrame:
-    """(i, k, a, b), i < k: every pair of packed orders, for a modest number of orders."""
-    row = F.struct("pos2", "head", "cnt")
-    one = packed.select(F.col("order_id").cast("string").alias("i"), row.alias("a"))
-    two = packed.select(F.col("order_id").cast("string").alias("k"), row.alias("b"))
-    return one.join(two, F.col("i") < F.col("k"))
+def tied_weight(x: np.ndarray, cnt: np.ndarray) -> float:
+    """The products of counts, summed over the pairs with equal x."""
+    group = np.unique(x, return_inverse=True)[1]
+    sums, squares = np.bincount(group, weights=cnt), np.bincount(group, weights=cnt * cnt)
+    return float((sums * sums - squares).sum() / 2)
+
+
+def inverted_weight(x: np.ndarray, cnt: np.ndarray) -> float:
+    """The products of counts, summed over the pairs that x has in descending order."""
+    n = len(x)
+    x = np.unique(x, return_inverse=True)[1].astype(np.int64)
+    cnt = cnt.astype(float)
+    total, width = 0.0, 1
+    while width < n:
+        pair = np.arange(n) // (2 * width)
+        left = np.arange(n) // width % 2 == 0
+        # runs are sorted, and pair * n keeps the merges of one width apart
+        key = pair * n + x
+        keys, weights = key[left], np.r_[0.0, cnt[left].cumsum()]
+        ends = np.searchsorted(pair[left], pair[~left], side="right")
+        above = weights[ends] - weights[np.searchsorted(keys, key[~left], side="right")]
+        total += float((above * cnt[~left]).sum())
+        order = np.argsort(key, kind="stable")
+        x, cnt = x[order], cnt[order]
+        width *= 2
+    return total
 
 
 def distance_matrix(mixed: DataFrame, metric: str = "footrule", tie_penalty: float = 0.0, sample: float | None = None) -> DataFrame:
     """(i, k, d), i < k. The footrule is doubled; sample keeps about that share of the signatures and scales up."""
     if sample:
         mixed = mixed.where(seeded_uniform("sample", F.col("sig_id")) < sample)
-    pairs = order_pairs(pack_orders(mixed))
-    if metric == "kendall":
-        return kendall(pairs, tie_penalty)
-    d = array_footrule("a", "b")
-    return pairs.select("i", "k", (F.round(d / sample).cast("long") if sample else d).alias("d"))
+    found = block_matrix(pack_orders(mixed), metric, tie_penalty)
+    return found.withColumn("d", F.round(F.col("d") / sample).cast("long")) if sample else found
 
 
-def block_matrix(packed: DataFrame, cells: int = 4_000_000) -> DataFrame:
-    """(i, k, d), i < k: the doubled footrule of every pair, a block of orders against a block at a time, by an Arrow function.
+def block_matrix(packed: DataFrame, metric: str = "footrule", tie_penalty: float = 0.0, cells: int = 4_000_000) -> DataFrame:
+    """(i, k, d), i < k: the distance of every pair, a block of orders against a block at a time, by an Arrow function.
 
-    A block holds about `cells` positions at most, whatever the number of orders and signatures.
+    A block holds about `cells` positions at most, whatever the number of orders and signatures. A block is sent to every
+    other one, so positions travel as often as there are blocks and no table is nested in another.
     """
+    packed = materialise(packed, "packed")
     m, g = packed.agg(F.count("*"), F.max(F.size("pos2"))).first()
     blocks = max(1, -(-m * max(1, g or 1) // cells), min(16, m // 32))
     rows = packed.select(F.pmod(F.xxhash64("order_id"), F.lit(blocks)).alias("block"), F.struct(F.col("order_id").cast("string").alias("name"), "pos2", "head", "cnt").alias("row"))
     held = rows.groupBy("block").agg(F.collect_list("row").alias("rows"))
-    pairs = held.toDF("x", "a").join(held.toDF("y", "b"), F.col("x") <= F.col("y")).repartition("x", "y")
+    # every pair of blocks is a key of its own, on either side
+    others = F.transform(F.sequence(F.lit(0), F.lit(blocks - 1)), lambda o: F.struct(F.least("block", o.cast("long")).alias("x"), F.greatest("block", o.cast("long")).alias("y")))
+    dealt = held.select("block", "rows", F.explode(F.array_distinct(others)).alias("p")).select("p.x", "p.y", "block", "rows")
+    a, b = dealt.where("block = x").select("x", "y", F.col("rows").alias("a")), dealt.where("block = y").select("x", "y", F.col("rows").alias("b"))
+    pairs = a.join(b, ["x", "y"])
 
     def run(batches):
         for batch in batches:
-            for a, b, same in zip(batch["a"].to_pylist(), batch["b"].to_pylist(), (batch["x"].to_numpy() == batch["y"].to_numpy()).tolist()):
-                (pa_, ha), (pb, hb) = ((np.array([r["pos2"] for r in x]), np.array([r["head"] for r in x], bool)) for x in (a, b))
+            for x, y, own, far in zip(batch["x"].to_pylist(), batch["y"].to_pylist(), batch["a"], batch["b"]):
+                a, b, same = own.as_py(), far.as_py(), x == y
+                (pa_, ha), (pb, hb) = ((np.array([r["pos2"] for r in z]), np.array([r["head"] for r in z], bool)) for z in (a, b))
                 cnt = np.array(a[0]["cnt"])
                 names = [r["name"] for r in b]
                 for k, row in enumerate(a):
-                    d = gaps(pa_[k], ha[k], pb, hb, cnt).sum(1)
                     use = [j for j in range(len(b)) if (row["name"] < names[j] if same else row["name"] != names[j])]
+                    if metric == "kendall":
+                        d = pa.array([inversions(pa_[k], ~ha[k], pb[j], ~hb[j], cnt.astype(float), tie_penalty) for j in use], pa.float64())
+                    else:
+                        d = pa.array(gaps(pa_[k], ha[k], pb[use], hb[use], cnt).sum(1), pa.int64())
                     ends = [sorted((row["name"], names[j])) for j in use]
-                    yield pa.RecordBatch.from_arrays([pa.array([e[0] for e in ends], pa.string()), pa.array([e[1] for e in ends], pa.string()), pa.array(d[use], pa.int64())], ["i", "k", "d"])
+                    yield pa.RecordBatch.from_arrays([pa.array([e[0] for e in ends], pa.string()), pa.array([e[1] for e in ends], pa.string()), d], ["i", "k", "d"])
 
-    return pairs.select("x", "y", "a", "b").mapInArrow(run, "i string, k string, d long")
+    return pairs.select("x", "y", "a", "b").mapInArrow(run, f"i string, k string, d {'double' if metric == 'kendall' else 'long'}")
 
 
 def gaps(a: np.ndarray, a_head: np.ndarray, b: np.ndarray, b_head: np.ndarray, cnt: np.ndarray) -> np.ndarray:
@@ -116,14 +131,22 @@ def gaps(a: np.ndarray, a_head: np.ndarray, b: np.ndarray, b_head: np.ndarray, c
     return np.where(a_head == b_head, cnt * np.abs(a - b), cnt * d + cnt * (cnt - 1) - 2 * (flips * d + flips * (flips - 1)))
 
 
-def distance_to_set(packed: DataFrame, reps: DataFrame) -> DataFrame:
+def distance_to_set(packed: DataFrame, reps: DataFrame, broadcast_bytes: int = 64 << 20) -> DataFrame:
     """(order_id, rep_id, d): each order's nearest representative by doubled footrule; ties go to the smaller name.
 
-    reps are few packed orders, by construction; they go to every task.
+    reps are packed orders; as many of them go to every task at a time as fit into broadcast_bytes.
     """
     row = F.struct("pos2", "head", "cnt")
-    near = packed.select("order_id", row.alias("a")).crossJoin(F.broadcast(reps.select(F.col("order_id").alias("rep_id"), row.alias("b"))))
-    best = near.select("order_id", F.struct(array_footrule("a", "b").alias("d"), "rep_id").alias("at")).groupBy("order_id").agg(F.min("at").alias("at"))
+    own = packed.select("order_id", row.alias("a"))
+    reps = materialise(reps, "reps")
+    names, g = [r["order_id"] for r in reps.select("order_id").orderBy("order_id").collect()], reps.agg(F.max(F.size("pos2"))).first()[0]
+    each = max(1, broadcast_bytes // (17 * max(1, g or 1)))
+    parts = []
+    for at in range(0, max(1, len(names)), each):
+        few = reps.where(F.col("order_id").isin(names[at : at + each])).select(F.col("order_id").alias("rep_id"), row.alias("b"))
+        parts.append(own.crossJoin(F.broadcast(few)).select("order_id", F.struct(array_footrule("a", "b").alias("d"), "rep_id").alias("at")))
+    near = reduce(DataFrame.union, parts)
+    best = near.groupBy("order_id").agg(F.min("at").alias("at"))
     return best.select("order_id", "at.rep_id", "at.d")
 
 

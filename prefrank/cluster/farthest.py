@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import hashlib
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -9,19 +11,32 @@ from prefrank.cluster.distance import array_footrule
 from prefrank.session import materialise
 
 
-def cluster_farthest_first(packed: DataFrame, count: int, first: str | None = None) -> list[str]:
-    """Names of `count` orders: the first given or the smallest, then always the one farthest from all so far (ties: smallest)."""
+def cluster_farthest_first(packed: DataFrame, count: int, first: str | None = None, seed: str | None = None) -> list[str]:
+    """Names of `count` orders, then always the one farthest from all so far (ties: smallest).
+
+    The first one is the order named, or with a seed the one whose name hashes lowest with it, or the smallest. packed is
+    a stored table; only a number an order is written between the rounds.
+    """
     row = F.struct("pos2", "head", "cnt")
-    packed = materialise(packed, "packed")
-    start = first if first is not None else packed.agg(F.min("order_id")).first()[0]
-    reps: list[str] = [] if start is None else [start]
-    near = packed.select("order_id", row.alias("a"), F.lit(None).cast("long").alias("d"))
+    if first is None:
+        names = packed.select("order_id")
+        by = F.struct(F.md5(F.concat_ws(":", F.lit(seed), "order_id").cast("binary")), "order_id") if seed is not None else F.col("order_id")
+        first = names.agg(F.min_by("order_id", by)).first()[0]
+    reps: list[str] = [] if first is None else [first]
+    near = None
     while reps and len(reps) < count:
         last = packed.where(F.col("order_id") == reps[-1]).select(row.alias("b"))
-        near = near.crossJoin(F.broadcast(last))  # one row
-        near = materialise(near.select("order_id", "a", F.least(F.coalesce("d", array_footrule("a", "b")), array_footrule("a", "b")).alias("d")), "near")
+        new = packed.select("order_id", row.alias("a")).crossJoin(F.broadcast(last)).select("order_id", array_footrule("a", "b").alias("new"))  # one row
+        if near is not None:
+            new = new.join(near, "order_id").select("order_id", F.least("d", "new").alias("new"))
+        near = materialise(new.withColumnRenamed("new", "d"), "near")
         best = near.where(~F.col("order_id").isin(reps)).orderBy(F.desc("d"), "order_id").select("order_id").first()
         if best is None:
             break
         reps.append(best[0])
     return reps
+
+
+def seeded_name(names: list[str], seed: str) -> str:
+    """The name that hashes lowest with a seed."""
+    return min(names, key=lambda x: (hashlib.md5(f"{seed}:{x}".encode()).hexdigest(), x))

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -9,6 +11,8 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from prefrank.cluster.distance import array_footrule, distance_to_set, pack_orders
+from prefrank.order.potential import order_potential
+from prefrank.session import materialise
 
 CONTINUOUS = ("median", "mean", "majority", "matching")
 
@@ -35,11 +39,20 @@ def refine_discrete(assigned: DataFrame, dist: DataFrame) -> DataFrame:
     return moved.join(cells, ["order_id", "rep_id"], "left").fillna(0, ["d"])
 
 
-def refine_continuous(mixed: DataFrame, assigned: DataFrame, method: str = "median") -> DataFrame:
+def majority_graph(own: DataFrame) -> DataFrame:
+    """(rep_id, src, dst, eff), src < dst, of orders (order_id, rep_id, sig_id, pos2): the share of a group's orders that have
+    src before dst; an order in which both are tied counts half."""
+    near, far = own.select("order_id", "rep_id", F.col("sig_id").alias("src"), "pos2"), own.select("order_id", F.col("sig_id").alias("dst"), F.col("pos2").alias("far2"))
+    before = F.when(F.col("pos2") < F.col("far2"), 1.0).when(F.col("pos2") == F.col("far2"), 0.5).otherwise(0.0)
+    return near.join(far, "order_id").where("src < dst").groupBy("rep_id", "src", "dst").agg(F.avg(before).alias("eff"))
+
+
+def refine_continuous(mixed: DataFrame, assigned: DataFrame, method: str = "median", order: Callable[..., DataFrame] = order_potential) -> DataFrame:
     """(order_id, sig_id, cnt, asserted, pos2): a fresh order for every group, named by its representative.
 
-    median and mean sort the signatures by that of their positions in the group; majority sorts by how many signatures
-    most of the group rank below (an approximation for the Kendall distance); matching solves the assignment problem
+    median and mean sort the signatures by that of their positions in the group; majority makes the group's orders one
+    preference graph, a pair's share being that of the orders that agree on it, and gives it to an ordering method (`order`;
+    an approximation for the Kendall distance); matching solves the assignment problem
     of the footrule, exact for signatures of one tuple and small groups. A signature that no order of the group
     asserts stays in the bucket.
     """
@@ -50,9 +63,15 @@ def refine_continuous(mixed: DataFrame, assigned: DataFrame, method: str = "medi
         score = F.percentile("pos2", F.lit(0.5)) if method == "median" else F.avg("pos2")
         by = own.groupBy("rep_id", "sig_id", "cnt").agg(F.max("asserted").alias("asserted"), score.alias("s"))
     elif method == "majority":
-        pairs = own.select("order_id", "rep_id", "sig_id", "cnt", "asserted", "pos2").join(own.select("order_id", F.col("sig_id").alias("far"), F.col("pos2").alias("far2"), F.col("cnt").alias("far_cnt")), "order_id").where("sig_id != far")
-        wins = pairs.groupBy("rep_id", "sig_id", "cnt", "far", "far_cnt").agg(F.max("asserted").alias("asserted"), F.avg(F.when(F.col("pos2") < F.col("far2"), 1.0).when(F.col("pos2") == F.col("far2"), 0.5).otherwise(0.0)).alias("share"))
-        by = wins.groupBy("rep_id", "sig_id", "cnt").agg(F.max("asserted").alias("asserted"), F.sum(-F.col("far_cnt") * F.when(F.col("share") > 0.5, 1.0).when(F.col("share") == 0.5, 0.5).otherwise(0.0)).alias("s"))
+        heads = own.groupBy("rep_id", "sig_id", "cnt").agg(F.max("asserted").alias("asserted"))
+        nodes = heads.where("asserted").select(F.col("rep_id").alias("class_id"), "sig_id")
+        edges = majority_graph(own).withColumnRenamed("rep_id", "class_id")
+        for end in ("src", "dst"):
+            edges = edges.join(nodes.withColumnRenamed("sig_id", end), ["class_id", end], "left_semi")
+        edges = materialise(edges.where("eff != 0.5"), "majority")
+        counts = own.select("sig_id", "cnt").distinct()
+        ranks = order(nodes, edges, counts).select(F.col("class_id").alias("rep_id"), "sig_id", F.col("rank").cast("double").alias("s"))
+        by = heads.join(ranks, ["rep_id", "sig_id"], "left")
     else:
         by = own.groupBy("rep_id").applyInPandas(_matched, "rep_id string, sig_id int, cnt long, asserted boolean, s double")
     return positioned(by.withColumn("s", F.round("s", 6)))

@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from prefrank import catalogs, oracles
 from prefrank.catalogs import catalog, scan
 from prefrank.session import seeded_uniform
+from prefrank.store import positions
 
 Query = Callable[[SparkSession, str], DataFrame]
 REGISTRY: dict[str, tuple[Query, str | None]] = {}
@@ -59,14 +60,23 @@ def conjunction(s, d):
     return select_conjunction(orders(s, d), {"region": "ASIA", "status": "O"}).select("tid")
 
 
+def select_in(r: DataFrame, attr: str, values: list[str]) -> DataFrame:
+    return r.where(F.col(attr).isin(values))
+
+
+def select_above(r: DataFrame, attr: str, least: float) -> DataFrame:
+    """Rows whose attribute, read as a number, is above a bound."""
+    return r.where(F.col(attr).cast("double") > least)
+
+
 @operator("select_in_list", "select tid, lang from docs_cat where lang in ('en', 'fr', 'de') and quality = '1'")
 def in_list(s, d):
-    return documents(s, d).where(F.col("lang").isin("en", "fr", "de") & (F.col("quality") == "1")).select("tid", "lang")
+    return select_in(documents(s, d), "lang", ["en", "fr", "de"]).where(F.col("quality") == "1").select("tid", "lang")
 
 
-@operator("select_above", "select p_partkey, p_retailprice from part where p_retailprice > 1000 and p_size between 10 and 40 and p_name like '%ring%'")
+@operator("select_above", "select p_partkey, p_retailprice from part where p_retailprice > 1000 and p_size between 10 and 40 and p_name like '%en%'")
 def above(s, d):
-    return scan(s, d, "part").where((F.col("p_retailprice") > 1000) & F.col("p_size").between(10, 40) & F.col("p_name").like("%ring%")).select("p_partkey", "p_retailprice")
+    return scan(s, d, "part").where((F.col("p_retailprice") > 1000) & F.col("p_size").between(10, 40) & F.col("p_name").like("%en%")).select("p_partkey", "p_retailprice")
 
 
 @operator("bucketise_values", "select p_partkey, floor(p_size / 10)::int::varchar as sizeb, case when p_retailprice < 950 then 'low' when p_retailprice < 1000 then 'mid' else 'high' end as price from part")
@@ -113,7 +123,7 @@ def wide(s, d):
 def semi(s, d):
     from prefrank.workloads.chain import Chain
 
-    c = Chain(s, d)
+    c = Chain.shared(s, d)
     return c.counts.join(c.nodes.select("sig_id"), "sig_id", "left_semi")
 
 
@@ -122,7 +132,7 @@ def anti(s, d):
     from prefrank.prefs import indifferent
     from prefrank.workloads.chain import Chain
 
-    c = Chain(s, d)
+    c = Chain.shared(s, d)
     return indifferent(c.matches, c.sigs).groupBy("class_id").agg(F.count("*").alias("indifferent"))
 
 
@@ -272,11 +282,10 @@ def thresholds(s, d):
     """What an unseen tuple can score at most after each round of sorted access."""
     from prefrank.workloads.chain import Chain
 
-    c = Chain(s, d)
+    c = Chain.shared(s, d)
     lists = c.lists({"lang": "en", "quality": "1"}, c.assignment(4))
-    placed = c.store.join(F.broadcast(s.createDataFrame(lists, "order_id string, w double")), "order_id").join(c.tuples, "sig_id")
-    pos2 = F.col("pos2") + F.when(F.col("asserted"), 2 * F.col("twin")).otherwise(0)
-    return placed.groupBy((F.col("walk_pos") + F.col("twin")).alias("depth")).agg(F.round(F.sum(F.col("w") * (2 * c.n - pos2 + 2) / 2), 6).alias("threshold"))
+    placed = c.store.walked(c.sigs, [x for x, _ in lists]).join(F.broadcast(s.createDataFrame(lists, "order_id string, w double")), "order_id").join(c.tuples, "sig_id")
+    return placed.groupBy((F.col("walk_pos") + F.col("twin")).alias("depth")).agg(F.round(F.sum(F.col("w") * (2 * c.n - positions() + 2) / 2), 6).alias("threshold"))
 
 
 @operator("top_k_per_group", "select p_brand, p_partkey, r from (select p_brand, p_partkey, row_number() over (partition by p_brand order by p_retailprice desc, p_partkey) as r from part) where r <= 3")

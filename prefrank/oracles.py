@@ -5,6 +5,8 @@ from __future__ import annotations
 import re
 
 CTES: dict[str, str] = {}
+#: Read by many others, and dear.
+KEPT = {"edges", "walked_orders", "mixed", "placed", "cells", "rules", "graph_general", "graph_strict"}
 
 
 def cte(name: str, sql: str) -> None:
@@ -24,7 +26,7 @@ def query(select: str, recursive: bool = False) -> str:
     visit(select)
     if not needed:
         return select
-    parts = [f"{n}{'(step, class_id, j, p)' if n.startswith('walk_') else ''} as ({CTES[n]})" for n in needed]
+    parts = [f"{n}{'(step, class_id, j, p)' if n.startswith('walk_') else ''} as {'materialized ' if n in KEPT else ''}({CTES[n]})" for n in needed]
     return f"with {'recursive ' if recursive or any(n.startswith('walk_') for n in needed) else ''}" + ",\n".join(parts) + "\n" + select
 
 
@@ -44,14 +46,16 @@ cte("tuples", "select tid, sig_id, row_number() over (partition by sig_id order
 cte("classes", "select distinct class_id from prefs")
 cte("members", "select class_id, sig_id from classes join sig_items on class_id = item")
 cte("sides", "select p.class_id, better, worse, weight, m.sig_id, side from (select *, 'better' as side, better as item from prefs union all select *, 'worse', worse from prefs) p join members m on m.class_id = p.class_id join sig_items s on s.sig_id = m.sig_id and s.item = p.item")
-cte("votes", "select u.class_id, u.sig_id as w, d.sig_id as l, sum(u.weight) as v from sides u join sides d on u.class_id = d.class_id and u.better = d.better and u.worse = d.worse and u.side = 'better' and d.side = 'worse' and u.sig_id <> d.sig_id group by all")
-cte("edges", "select coalesce(a.class_id, b.class_id) as class_id, coalesce(a.w, b.l) as src, coalesce(a.l, b.w) as dst, coalesce(a.v, 0.0) as fwd, coalesce(b.v, 0.0) as back, coalesce(a.v, 0.0) / (coalesce(a.v, 0.0) + coalesce(b.v, 0.0)) as eff from (select * from votes where w < l) a full join (select * from votes where w > l) b on a.class_id = b.class_id and a.w = b.l and a.l = b.w")
+cte("carried", "select class_id, better, worse, weight, side, list(sig_id) as held from sides group by all")
+cte("votes", "select class_id, w, l, sum(weight) as v from (select class_id, weight, w, unnest(lows) as l from (select u.class_id, u.weight, unnest(u.held) as w, d.held as lows from carried u join carried d on u.class_id = d.class_id and u.better = d.better and u.worse = d.worse and u.side = 'better' and d.side = 'worse')) where w <> l group by all")
+cte("edges", "select class_id, least(w, l) as src, greatest(w, l) as dst, sum(case when w < l then v else 0 end) as fwd, sum(case when w > l then v else 0 end) as back, sum(case when w < l then v else 0 end) / sum(v) as eff from votes group by all")
 cte("nodes", "select distinct class_id, sig_id from sides")
 cte("drawn", "select class_id, sig_id, row_number() over (partition by class_id order by md5('flip:' || class_id || ':' || sig_id), sig_id) as r from nodes")
 cte("class_n", "select class_id, sum(cnt)::bigint as n, count(*) as g from nodes join sigs using (sig_id) group by class_id")
 cte("gains", "select e.class_id, sum(x.cnt * y.cnt * (case when a.r < b.r then eff - 0.5 else 0.5 - eff end)) as gain from edges e join drawn a on a.class_id = e.class_id and a.sig_id = e.src join drawn b on b.class_id = e.class_id and b.sig_id = e.dst join sigs x on x.sig_id = e.src join sigs y on y.sig_id = e.dst group by e.class_id")
 cte("flips", "select d.class_id, d.sig_id, case when round(2 * coalesce(gain, 0), 6) >= 0 then r else g - r + 1 end as rank from drawn d join class_n using (class_id) left join gains using (class_id)")
-cte("heads", "select f.class_id, f.sig_id, 2 * (coalesce(sum(cnt) over (partition by class_id order by rank rows between unbounded preceding and 1 preceding), 0) + 1) as head2 from flips f join sigs using (sig_id)")
+cte("walked_orders", "select class_id, j as sig_id, row_number() over (partition by class_id order by round(p / cnt, 10) desc, j) as rank from walk_evidence_maxdeg join sigs on sig_id = j where step = 30")
+cte("heads", "select f.class_id, f.sig_id, 2 * (coalesce(sum(cnt) over (partition by class_id order by rank rows between unbounded preceding and 1 preceding), 0) + 1) as head2 from walked_orders f join sigs using (sig_id)")
 cte("mixed", "select c.class_id as order_id, s.sig_id, s.cnt, h.head2 is not null as asserted, coalesce(h.head2, 2 * c.n + (sup.n - c.n))::bigint as pos2 from class_n c cross join sigs s cross join sup left join heads h on h.class_id = c.class_id and h.sig_id = s.sig_id")
 cte("placed", "select order_id, tid, sig_id, asserted, pos2 + case when asserted then 2 * twin else 0 end as p2 from mixed join tuples using (sig_id)")
 cte("foot", "select a.order_id as i, b.order_id as k, sum(abs(a.p2 - b.p2))::bigint as d from placed a join placed b on a.tid = b.tid and a.order_id < b.order_id group by all")

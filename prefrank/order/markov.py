@@ -24,11 +24,11 @@ def transitions(edges: DataFrame, counts: DataFrame) -> DataFrame:
     return both.join(sized, "j").select("class_id", "i", "j", "e", "c_j", (F.col("e") * F.col("c_j")).alias("w"))
 
 
-def order_markov(nodes: DataFrame, edges: DataFrame, counts: DataFrame, variant: str = "evidence_maxdeg", damping: float = 0.15, max_iter: int = 200, tol: float = 1e-10, check_every: int = 2, max_nodes: int | None = 2000) -> DataFrame:
+def order_markov(nodes: DataFrame, edges: DataFrame, counts: DataFrame, variant: str = "evidence_maxdeg", damping: float = 0.15, max_iter: int = 200, tol: float = 1e-10, check_every: int = 2, max_nodes: int | None = 2000, no_evidence: float = 0.5) -> DataFrame:
     """(class_id, sig_id, rank, mass) for nodes (class_id, sig_id).
 
     maxdeg: from i to j with chance eff(j, i) c_j / N, staying put with the rest; rownorm: in proportion to eff(j, i)
-    c_j. The evidence_ forms use evidenced pairs only; the others also move along pairs without evidence, at one half.
+    c_j. The evidence_ forms use evidenced pairs only; the others also move along pairs without evidence, at no_evidence.
     With probability damping the walk restarts anywhere, in proportion to the tuples. Classes of up to max_nodes nodes
     walk within one task each; larger ones (or all, with None) step in the cluster. Rounds end at tol or max_iter.
     """
@@ -39,24 +39,24 @@ def order_markov(nodes: DataFrame, edges: DataFrame, counts: DataFrame, variant:
     small = sizes.where(F.col("g") <= (max_nodes or 0)).select("class_id")
     parts = []
     if max_nodes:
-        parts.append(_grouped(sized.join(small, "class_id", "left_semi"), edges.join(small, "class_id", "left_semi"), variant, damping, max_iter, tol))
+        parts.append(_grouped(sized.join(small, "class_id", "left_semi"), edges.join(small, "class_id", "left_semi"), variant, damping, max_iter, tol, no_evidence))
     large = sizes.where(F.col("g") > (max_nodes or 0)).select("class_id")
     if not max_nodes or large.limit(1).count():
-        parts.append(_stepped(sized.join(large, "class_id", "left_semi"), edges.join(large, "class_id", "left_semi"), counts, variant, damping, max_iter, tol, check_every))
+        parts.append(_stepped(sized.join(large, "class_id", "left_semi"), edges.join(large, "class_id", "left_semi"), counts, variant, damping, max_iter, tol, check_every, no_evidence))
     mass = parts[0] if len(parts) == 1 else parts[0].union(parts[1])
     # a signature's mass is that of all its tuples; they are ranked by what one of them has
-    each = ranked(mass.join(counts, "sig_id"), F.desc(F.round(F.col("mass") / F.col("cnt"), 12)), "sig_id")
+    each = ranked(mass.join(counts, "sig_id"), F.desc(F.round(F.col("mass") / F.col("cnt"), 10)), "sig_id")
     return each.select("class_id", "sig_id", "rank", "mass")
 
 
-def _stepped(sized: DataFrame, edges: DataFrame, counts: DataFrame, variant: str, damping: float, max_iter: int, tol: float, check_every: int) -> DataFrame:
+def _stepped(sized: DataFrame, edges: DataFrame, counts: DataFrame, variant: str, damping: float, max_iter: int, tol: float, check_every: int, no_evidence: float) -> DataFrame:
     totals = sized.groupBy("class_id").agg(F.sum("cnt").alias("N"))
     arcs = transitions(edges, counts)
     dense = not variant.startswith("evidence")
     out = arcs.groupBy("class_id", "i").agg(F.sum("w").alias("out"), F.sum("c_j").alias("seen")).withColumnRenamed("i", "sig_id")
     base = sized.join(totals, "class_id").join(out, ["class_id", "sig_id"], "left").fillna(0, ["out", "seen"])
-    # tuples without evidence against a node, itself left out, pull at one half
-    base = base.withColumn("rest", F.when(F.lit(dense), (F.col("N") - F.col("seen") - F.col("cnt")) / 2).otherwise(0.0))
+    # tuples without evidence against a node, itself left out, pull at no_evidence
+    base = base.withColumn("rest", F.when(F.lit(dense), (F.col("N") - F.col("seen") - F.col("cnt")) * no_evidence).otherwise(0.0))
     if variant.endswith("maxdeg"):
         base = base.withColumn("scale", 1 / F.col("N"))
     else:
@@ -71,7 +71,7 @@ def _stepped(sized: DataFrame, edges: DataFrame, counts: DataFrame, variant: str
         got = moved.groupBy("class_id", F.col("j").alias("sig_id")).agg(F.sum(F.col("send") * F.col("w")).alias("got"), F.sum("send").alias("known"))
         pool = send.groupBy("class_id").agg(F.sum("send").alias("pool"))
         joined = now.join(got, ["class_id", "sig_id"], "left").join(pool, "class_id").fillna(0.0, ["got", "known"])
-        free = F.when(F.lit(dense), (F.col("pool") - F.col("known") - F.col("send")) * F.col("cnt") / 2).otherwise(0.0)
+        free = F.when(F.lit(dense), (F.col("pool") - F.col("known") - F.col("send")) * F.col("cnt") * no_evidence).otherwise(0.0)
         fresh = damping * F.col("cnt") / F.col("N") + (1 - damping) * (F.col("mass") * F.col("stay") + F.col("got") + free)
         after = joined.select("class_id", "sig_id", fresh.alias("mass"), F.abs(fresh - F.col("mass")).alias("moved"))
         if step % check_every == 0 or step == max_iter:
@@ -82,9 +82,9 @@ def _stepped(sized: DataFrame, edges: DataFrame, counts: DataFrame, variant: str
     return mass
 
 
-def walk(cnt: np.ndarray, eff: np.ndarray, known: np.ndarray, variant: str, damping: float, max_iter: int, tol: float) -> np.ndarray:
+def walk(cnt: np.ndarray, eff: np.ndarray, known: np.ndarray, variant: str, damping: float, max_iter: int, tol: float, no_evidence: float = 0.5) -> np.ndarray:
     """The same on dense matrices: eff[i, j] is i's share against j where known."""
-    toward = np.where(known, eff.T, 0.0 if variant.startswith("evidence") else 0.5) * cnt[None, :]
+    toward = np.where(known, eff.T, 0.0 if variant.startswith("evidence") else no_evidence) * cnt[None, :]
     np.fill_diagonal(toward, 0.0)
     total = toward.sum(1)
     scale = np.full(len(cnt), 1 / cnt.sum()) if variant.endswith("maxdeg") else np.where(total > 0, 1 / np.where(total > 0, total, 1), 0.0)
@@ -112,12 +112,12 @@ def dense(nodes: pd.DataFrame, edges: pd.DataFrame) -> tuple[np.ndarray, np.ndar
     return ids, cnt, eff, known
 
 
-def _grouped(sized: DataFrame, edges: DataFrame, variant: str, damping: float, max_iter: int, tol: float) -> DataFrame:
+def _grouped(sized: DataFrame, edges: DataFrame, variant: str, damping: float, max_iter: int, tol: float, no_evidence: float) -> DataFrame:
     def run(key: tuple, nodes: pd.DataFrame, own: pd.DataFrame) -> pd.DataFrame:
         if not len(nodes):
             return pd.DataFrame({"class_id": pd.Series(dtype="object"), "sig_id": pd.Series(dtype="int32"), "mass": pd.Series(dtype="float64")})
         ids, cnt, eff, known = dense(nodes, own)
-        return pd.DataFrame({"class_id": key[0], "sig_id": ids, "mass": walk(cnt, eff, known, variant, damping, max_iter, tol)})
+        return pd.DataFrame({"class_id": key[0], "sig_id": ids, "mass": walk(cnt, eff, known, variant, damping, max_iter, tol, no_evidence)})
 
     cols = edges.select(F.col("class_id").alias("of_class"), "src", "dst", "eff")
     return sized.groupBy("class_id").cogroup(cols.groupBy("of_class")).applyInPandas(run, "class_id string, sig_id int, mass double")

@@ -11,17 +11,32 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 
+def heads_of(orders: DataFrame, sigs: DataFrame) -> DataFrame:
+    """(order_id, sig_id, cnt, pos2, walk_pos) of the signatures that each order (class_id, sig_id, rank) asserts. In a head,
+    sorted access meets a tuple at its position."""
+    before = F.coalesce(F.sum("cnt").over(W.partitionBy("class_id").orderBy("rank").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+    placed = orders.select("class_id", "sig_id", "rank").join(sigs.select("sig_id", "cnt"), "sig_id").withColumn("walk_pos", (before + 1).cast("long"))
+    return placed.select(F.col("class_id").alias("order_id"), "sig_id", "cnt", (2 * F.col("walk_pos")).alias("pos2"), "walk_pos")
+
+
+def buckets_of(heads: DataFrame, n: int) -> DataFrame:
+    """(order_id, n_head, bucket2): how many tuples a head has, and the doubled position of all others."""
+    sizes = heads.groupBy("order_id").agg(F.sum("cnt").cast("long").alias("n_head"))
+    return sizes.select("order_id", "n_head", (2 * F.col("n_head") + (n - F.col("n_head"))).cast("long").alias("bucket2"))
+
+
+def with_buckets(heads: DataFrame, buckets: DataFrame, sigs: DataFrame) -> DataFrame:
+    """(order_id, sig_id, cnt, asserted, pos2) of every signature in every order: orders times signatures, for what needs them all."""
+    every = buckets.select("order_id", "bucket2").join(sigs.select("sig_id", "cnt"))
+    joined = every.join(heads.select("order_id", "sig_id", F.col("pos2").alias("head2")), ["order_id", "sig_id"], "left")
+    return joined.select("order_id", "sig_id", "cnt", F.col("head2").isNotNull().alias("asserted"), F.coalesce("head2", "bucket2").cast("long").alias("pos2"))
+
+
 def mixed_order(orders: DataFrame, sigs: DataFrame) -> DataFrame:
     """(order_id, sig_id, cnt, asserted, pos2) of every signature in every order (class_id, sig_id, rank)."""
-    n = sigs.agg(F.sum("cnt").alias("n"))
-    counts = sigs.select("sig_id", "cnt")
-    before = F.coalesce(F.sum("cnt").over(W.partitionBy("class_id").orderBy("rank").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
-    heads = orders.join(counts, "sig_id").select("class_id", "sig_id", (2 * (before + 1)).alias("head2"), F.sum("cnt").over(W.partitionBy("class_id")).alias("n_head"))
-    sizes = heads.groupBy("class_id").agg(F.first("n_head").alias("n_head"))
-    every = sizes.crossJoin(F.broadcast(n)).join(counts)  # orders times signatures: the dense store itself
-    joined = every.join(heads.drop("n_head"), ["class_id", "sig_id"], "left")
-    bucket = 2 * F.col("n_head") + (F.col("n") - F.col("n_head"))
-    return joined.select(F.col("class_id").alias("order_id"), "sig_id", "cnt", F.col("head2").isNotNull().alias("asserted"), F.coalesce("head2", bucket).cast("long").alias("pos2"))
+    heads = heads_of(orders, sigs)
+    n = sigs.agg(F.sum("cnt")).first()[0] or 0
+    return with_buckets(heads, buckets_of(heads, n), sigs)
 
 
 def with_walk(mixed: DataFrame, seed: str = "walk") -> DataFrame:

@@ -14,6 +14,7 @@ from prefrank.order.markov import dense
 from prefrank.session import materialise
 
 
+MAX_NODES = 6000  # of a class that one task orders: a matrix of some 300 MB
 NOTHING = pd.DataFrame({"class_id": pd.Series(dtype="object"), "sig_id": pd.Series(dtype="int32"), "rank": pd.Series(dtype="int32")})
 
 
@@ -29,8 +30,16 @@ def by_potential(cnt: np.ndarray, eff: np.ndarray) -> np.ndarray:
     return np.array(out)
 
 
-def order_potential(nodes: DataFrame, edges: DataFrame, counts: DataFrame) -> DataFrame:
-    """(class_id, sig_id, rank): exact sequential greedy, each class in one task; a class is as large as its signatures."""
+def order_potential(nodes: DataFrame, edges: DataFrame, counts: DataFrame, max_nodes: int = MAX_NODES, batch: int = 16) -> DataFrame:
+    """(class_id, sig_id, rank): exact sequential greedy, each class of up to max_nodes signatures in one task.
+
+    A task holds a square matrix of its class, so larger classes go to the batched form instead. (Pairs without evidence
+    add nothing to a potential, whatever they count.)
+    """
+    sizes = materialise(nodes.groupBy("class_id").agg(F.count("*").alias("g")).where(F.col("g") > max_nodes).select("class_id"), "large")
+    if sizes.limit(1).count():
+        small, large = (order(nodes.join(sizes, "class_id", how), edges.join(sizes, "class_id", how)) for how, order in (("left_anti", lambda a, b: order_potential(a, b, counts, max_nodes, batch)), ("left_semi", lambda a, b: order_potential_batched(a, b, counts, batch))))
+        return small.select("class_id", "sig_id", "rank").union(large.select("class_id", "sig_id", "rank"))
 
     def run(key: tuple, own: pd.DataFrame, pairs: pd.DataFrame) -> pd.DataFrame:
         if not len(own):

@@ -10,6 +10,10 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from prefrank.session import materialise
+
+SALTS = 4  # over which the better side of a statement is dealt
+
 
 def pair_dictionary(r: DataFrame, attrs: tuple[str, ...]) -> DataFrame:
     """(pair_id, attr, val): the active domain's attribute-value pairs in a fixed order."""
@@ -57,10 +61,19 @@ def signatures(r: DataFrame, attrs: tuple[str, ...]) -> DataFrame:
 
 
 def signature_of_tuples(r: DataFrame, sigs: DataFrame, attrs: tuple[str, ...]) -> DataFrame:
-    """(tid, sig_id, twin): twin counts the tuples of a signature from 0 in the order of tid."""
+    """(tid, sig_id, twin): twin counts the tuples of a signature from 0 in the order of tid.
+
+    Signatures are few and grow large, so their tuples are counted within ranges of tid, and the ranges before add
+    their totals: no task sees more than its range. To be stored once (store.write_tuples); queries read it.
+    """
     on = [r[a].eqNullSafe(sigs[a]) for a in attrs]
-    joined = r.join(sigs, on).select("tid", "sig_id")
-    return joined.withColumn("twin", F.row_number().over(W.partitionBy("sig_id").orderBy("tid")) - 1)
+    ranged = r.join(sigs, on).select("tid", "sig_id").repartitionByRange("tid").withColumn("part", F.spark_partition_id())
+    ranged = materialise(ranged, "ranged")
+    before = W.partitionBy("sig_id").orderBy("part").rowsBetween(W.unboundedPreceding, -1)
+    totals = ranged.groupBy("sig_id", "part").agg(F.count("*").alias("n"))
+    totals = totals.select("sig_id", "part", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("before"))
+    inside = F.row_number().over(W.partitionBy("sig_id", "part").orderBy("tid")) - 1
+    return ranged.withColumn("inside", inside).join(totals, ["sig_id", "part"]).select("tid", "sig_id", (F.col("before") + F.col("inside")).alias("twin"))
 
 
 def class_members(sigs: DataFrame, classes: DataFrame, attrs: tuple[str, ...], scope: str = "context") -> DataFrame:
@@ -82,19 +95,22 @@ def match_sides(sigs: DataFrame, prefs: DataFrame, attrs: tuple[str, ...], scope
     return sides.join(carried, ["class_id", "item"]).select("class_id", "better", "worse", "weight", "sig_id", "side")
 
 
-def effective_preference(matches: DataFrame, no_evidence: float = 0.5) -> DataFrame:
-    """(class_id, src, dst, fwd, back, eff), src < dst: pooled votes for src over dst, and their share.
+def effective_preference(matches: DataFrame) -> DataFrame:
+    """(class_id, src, dst, fwd, back, eff, tied), src < dst: pooled votes for src over dst, and their share.
 
-    Only pairs with evidence have a row; all others stand at no_evidence, which later sums add in closed form. A tie
-    of votes stays a row, at one half. A tuple on both sides of a statement makes no pair with itself.
+    Only pairs with evidence have a row; what all others count is up to the sums over them (agree and the walks take
+    no_evidence). A tie of votes stays a row, at one half, and is flagged. A tuple on both sides of a statement makes no
+    pair with itself. The two sides of one statement meet in full, signature by signature; the product of the domains
+    bounds that, and rows are dealt by statement and signature, so that a broad statement is not one task's.
     """
     key = ["class_id", "better", "worse", "weight"]
     up = matches.where("side = 'better'").select(*key, F.col("sig_id").alias("w"))
     down = matches.where("side = 'worse'").select(*key, F.col("sig_id").alias("l"))
-    votes = up.join(down, key).where("w != l")
+    salt = F.pmod(F.xxhash64("w"), F.lit(SALTS)).alias("salt")
+    votes = up.select("*", salt).join(down.select("*", F.explode(F.array(*(F.lit(x).cast("long") for x in range(SALTS)))).alias("salt")), [*key, "salt"]).where("w != l")
     pairs = votes.select("class_id", F.least("w", "l").alias("src"), F.greatest("w", "l").alias("dst"), F.when(F.col("w") < F.col("l"), F.col("weight")).otherwise(0.0).alias("f"), F.when(F.col("w") > F.col("l"), F.col("weight")).otherwise(0.0).alias("b"))
     edges = pairs.groupBy("class_id", "src", "dst").agg(F.sum("f").alias("fwd"), F.sum("b").alias("back"))
-    return edges.withColumn("eff", F.col("fwd") / (F.col("fwd") + F.col("back")))
+    return edges.withColumns({"eff": F.col("fwd") / (F.col("fwd") + F.col("back")), "tied": F.col("fwd") == F.col("back")})
 
 
 def effective_preference_tuples(r: DataFrame, prefs: DataFrame, attrs: tuple[str, ...]) -> DataFrame:

@@ -10,9 +10,10 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import StreamingQuery
 
 from prefrank.catalogs import daypart
-from prefrank.session import shared_dir
+from prefrank.session import seeded_uniform, shared_dir
 
 DELAY = "2 hours"
 EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
@@ -67,6 +68,33 @@ def views_to_purchases(events: DataFrame, within: str = "1 hour", delay: str = D
     return views.join(buys, on).select("user_id", "viewed", "bought", "at")
 
 
+def session_choices(events: DataFrame, gap: str = "30 minutes", delay: str | None = DELAY) -> DataFrame:
+    """(user_id, start, class_id, better, worse): in one visit of a user, what was bought beats what was only viewed, under the
+    part of the day in which the visit began. A visit's items are gathered in its state; a null item is outside the domain."""
+    w = marked(events.where("item is not null"), delay).groupBy(F.session_window("ts", gap), "user_id")
+    kind = lambda x: F.collect_set(F.when(F.col("event_type") == x, F.col("item")))
+    visits_ = w.agg(kind("purchase").alias("bought"), kind("view").alias("viewed")).select("user_id", F.col("session_window.start").alias("start"), "bought", F.array_except("viewed", "bought").alias("passed"))
+    pairs = visits_.select("user_id", "start", "passed", F.explode("bought").alias("better")).select("user_id", "start", "better", F.explode("passed").alias("worse"))
+    return pairs.select("user_id", "start", F.concat(F.lit("daypart="), daypart("start")).alias("class_id"), "better", "worse")
+
+
+def votes_of(choices_: DataFrame) -> DataFrame:
+    """(class_id, src, dst, fwd, back), src < dst, of choices (class_id, better, worse) between numbered items."""
+    b, w = F.col("better").cast("int"), F.col("worse").cast("int")
+    sums = choices_.select("class_id", F.least(b, w).alias("src"), F.greatest(b, w).alias("dst"), (b < w).alias("up")).where("src != dst")
+    return sums.groupBy("class_id", "src", "dst").agg(F.count(F.when(F.col("up"), 1)).cast("double").alias("fwd"), F.count(F.when(~F.col("up"), 1)).cast("double").alias("back"))
+
+
+def with_end(events: DataFrame, days: int = 7) -> DataFrame:
+    """The stream, and after it one event of nobody far in the future: windows close when the watermark passes them, and no
+    real event comes after the last ones. For streams that have run dry."""
+    spark = events.sparkSession
+    where = f"{shared_dir(spark)}/end-{uuid.uuid4().hex}"
+    last = spark.sql(f"select cast(-1 as bigint) as event_id, timestamp_ntz'2100-01-01 00:00:00' + interval {days} days as ts, cast(-1 as bigint) as user_id, 'end' as event_type, cast(null as double) as value, '{{\"k\": \"-1\"}}' as props")
+    last.coalesce(1).write.parquet(where)
+    return events.unionByName(choices(spark.readStream.schema(EVENTS).parquet(where)))
+
+
 def running_eff(pairs: DataFrame) -> DataFrame:
     """(a, b, fwd, back, eff) so far of chosen pairs (bought over viewed), a < b; for update mode."""
     a, b = F.least("bought", "viewed"), F.greatest("bought", "viewed")
@@ -79,27 +107,85 @@ def with_catalog(events: DataFrame, catalog: DataFrame) -> DataFrame:
     return events.join(catalog.withColumn("item", F.col("tid").cast("string")), "item")
 
 
-def run_to_table(stream: DataFrame, mode: str = "append") -> DataFrame:
+def run_to_table(stream: DataFrame, mode: str = "append", name: str | None = None) -> DataFrame:
     """Everything available now through the stream, as a batch table; progress is checkpointed in the shared folder.
 
-    append writes files; complete keeps the last full result, which every batch replaces.
+    append writes files; complete keeps the last full result, which every batch replaces. Under an earlier run's name the
+    stream goes on where that one stopped.
     """
     spark = stream.sparkSession
-    name = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+    name = f"{shared_dir(spark)}/stream-{name or uuid.uuid4().hex}"
+    query = started(stream, mode, name)
+    query.awaitTermination()
+    out = spark.read.schema(stream.schema).parquet(f"{name}/rows")
+    out.dropped_late = late_rows(query)
+    return out
+
+
+def started(stream: DataFrame, mode: str, name: str) -> StreamingQuery:
     writer = stream.writeStream.trigger(availableNow=True).option("checkpointLocation", f"{name}/progress").outputMode(mode)
     if mode == "append":
-        writer.format("parquet").option("path", f"{name}/rows").start().awaitTermination()
-    else:
-        writer.foreachBatch(lambda batch, _: batch.write.mode("overwrite").parquet(f"{name}/rows")).start().awaitTermination()
-    return spark.read.schema(stream.schema).parquet(f"{name}/rows")
+        return writer.format("parquet").option("path", f"{name}/rows").start()
+    return writer.foreachBatch(lambda batch, _: batch.write.mode("overwrite").parquet(f"{name}/rows")).start()
+
 
+def late_rows(query: StreamingQuery) -> int:
+    """What a query's stateful operators have dropped for coming behind the watermark (after partial sums, so groups count once a batch)."""
+    return sum(int(op.get("numRowsDroppedByWatermark", 0)) for p in query.recentProgress for op in p["stateOperators"])
 
-def for_each_batch(stream: DataFrame, run: Callable[[DataFrame, int], None], mode: str = "update") -> None:
+
+def for_each_batch(stream: DataFrame, run: Callable[[DataFrame, int], None], mode: str = "update", name: str | None = None) -> None:
     """run(batch, number) for everything available now, for refreshes of touched classes."""
-    name = f"{shared_dir(stream.sparkSession)}/stream-{uuid.uuid4().hex}"
+    name = f"{shared_dir(stream.sparkSession)}/stream-{name or uuid.uuid4().hex}"
     stream.writeStream.trigger(availableNow=True).option("checkpointLocation", name).outputMode(mode).foreachBatch(run).start().awaitTermination()
 
 
+def live_orders(choices_: DataFrame, order: Callable[[DataFrame, DataFrame, DataFrame], DataFrame]) -> DataFrame:
+    """Orders (class_id, sig_id, rank) of numbered items, kept up while choices (class_id, better, worse) stream in.
+
+    Every batch adds its votes to those so far and orders the classes it touches afresh; all others stay. A state is
+    written under its batch's number before it is the current one, so a batch that is run again gives the same state.
+    """
+    spark = choices_.sparkSession
+    root = f"{shared_dir(spark)}/live-{uuid.uuid4().hex}"
+    state: dict[str, DataFrame] = {}
+
+    def refresh(batch: DataFrame, number: int) -> None:
+        new = votes_of(batch)
+        none = spark.createDataFrame([], "class_id string, src int, dst int, fwd double, back double")
+        edges = apply_votes(state.get("edges", none), new)
+        edges.write.mode("overwrite").parquet(f"{root}/edges-{number}")
+        edges = spark.read.schema(edges.schema).parquet(f"{root}/edges-{number}")
+        old = state.get("orders", spark.createDataFrame([], "class_id string, sig_id int, rank int"))
+
+        def fresh(touched: DataFrame) -> DataFrame:
+            own = edges.join(touched, "class_id", "left_semi")
+            nodes = own.select("class_id", F.explode(F.array("src", "dst")).alias("sig_id")).distinct()
+            return order(nodes, own, nodes.select("sig_id", F.lit(1).cast("long").alias("cnt")).distinct()).select("class_id", "sig_id", F.col("rank").cast("int").alias("rank"))
+
+        made = refresh_touched(old, new, fresh)
+        made.write.mode("overwrite").parquet(f"{root}/orders-{number}")
+        state.update(edges=edges, orders=spark.read.schema(made.schema).parquet(f"{root}/orders-{number}"))
+
+    for_each_batch(choices_, refresh, "append")
+    return state["orders"] if "orders" in state else spark.createDataFrame([], "class_id string, sig_id int, rank int")
+
+
+def replayed(spark: SparkSession, sf_dir: str, files: int = 8, late_share: float = 0.05) -> DataFrame:
+    """The events table as a stream of several files in time order, with a share of the events (by the hash of their id)
+    arriving two files late; (stream of raw rows)."""
+    events = spark.read.schema(EVENTS).parquet(f"{sf_dir}/events.parquet")
+    happened = F.unix_timestamp(F.col("ts").cast("timestamp"))
+    low, high = events.select(F.min(happened), F.max(happened)).first()
+    width = max(1, (high - low) // files + 1)
+    arrival = happened + F.when(seeded_uniform("late", F.col("event_id")) < late_share, 2 * width).otherwise(0)
+    where = f"{shared_dir(spark)}/replay-{uuid.uuid4().hex}"
+    tagged = events.withColumn("file", F.floor((arrival - F.lit(low)) / width).cast("int"))
+    for k in range(files + 2):  # one after the other, so that files are picked up in the order of arrival
+        tagged.where(F.col("file") == k).drop("file").coalesce(1).write.parquet(f"{where}/{k}")
+    return spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", True).parquet(where)
+
+
 def refresh_touched(old: DataFrame, votes: DataFrame, order: Callable[[DataFrame], DataFrame]) -> DataFrame:
     """Orders with the classes that new votes (class_id) touch ordered afresh, all others as they were."""
     touched = votes.select("class_id").distinct()

@@ -4,24 +4,26 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
-from functools import cached_property
+from functools import cached_property, partial
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from prefrank import catalogs, mine, prefs
-from prefrank.cluster.distance import distance_matrix, pack_orders
+from prefrank.cluster.distance import block_matrix, pack_orders
 from prefrank.cluster.farthest import cluster_farthest_first
 from prefrank.cluster.refine import assign
 from prefrank.cluster.reverse_greedy import cluster_reverse_greedy
 from prefrank.order.markov import order_markov
-from prefrank.order.mixed import mixed_order, with_walk
 from prefrank.order.potential import order_potential
 from prefrank.order.random_flip import order_random_flip
 from prefrank.query.topk import Lists, lists_for, topk_scan
-from prefrank.session import materialise
+from prefrank.session import is_there, materialise, shared_dir
+from prefrank.store import OrderStore, kept_tuples
 
-METHODS: dict[str, Callable[..., DataFrame]] = {"random_flip": order_random_flip, "markov": order_markov, "potential": order_potential}
+#: "walk" takes a fixed number of steps, so that other engines can follow it; "markov" goes on until it has settled.
+METHODS: dict[str, Callable[..., DataFrame]] = {"random_flip": order_random_flip, "walk": partial(order_markov, max_iter=30, tol=0.0), "markov": order_markov, "potential": order_potential}
+_shared: dict[tuple, Chain] = {}
 
 
 @dataclass
@@ -33,9 +35,26 @@ class Chain:
     spec: catalogs.CatalogSpec = catalogs.DOCUMENTS
     attrs: tuple[str, ...] | None = None
     max_context: int = 1
-    method: str = "random_flip"
+    method: str = "walk"
     pairs: str = "any"
 
+    @classmethod
+    def shared(cls, spark: SparkSession, sf_dir: str, *args, **kwargs) -> Chain:
+        """The chain that earlier calls with these arguments have built in this application: the offline work is done once.
+
+        Its tables lie in the shared folder; where that has gone, they are built anew.
+        """
+        key = (spark.sparkContext.applicationId, shared_dir(spark), sf_dir, args, tuple(sorted(kwargs.items())))
+        chain = _shared.get(key)
+        if chain is None or not all(is_there(spark, path) for path in chain.written):
+            chain = _shared[key] = cls(spark, sf_dir, *args, **kwargs)
+        return chain
+
+    @property
+    def written(self) -> list[str]:
+        """Where the store is, once it is built."""
+        return [self.store.path] if "store" in self.__dict__ else []
+
     @property
     def attributes(self) -> tuple[str, ...]:
         return self.attrs or self.spec.attributes
@@ -67,7 +86,7 @@ class Chain:
 
     @cached_property
     def tuples(self) -> DataFrame:
-        return prefs.signature_of_tuples(self.relation, self.sigs, self.attributes)
+        return kept_tuples(prefs.signature_of_tuples(self.relation, self.sigs, self.attributes))
 
     @cached_property
     def matches(self) -> DataFrame:
@@ -86,12 +105,13 @@ class Chain:
         return materialise(METHODS[self.method](self.nodes, self.edges, self.counts).select("class_id", "sig_id", "rank"), "orders")
 
     @cached_property
-    def mixed(self) -> DataFrame:
-        return materialise(mixed_order(self.orders, self.sigs), "mixed")
+    def store(self) -> OrderStore:
+        return OrderStore.build(self.orders, self.sigs)
 
-    @cached_property
-    def store(self) -> DataFrame:
-        return materialise(with_walk(self.mixed), "store")
+    @property
+    def mixed(self) -> DataFrame:
+        """Every signature in every order; only packed orders keep it."""
+        return self.store.dense(self.sigs)
 
     @cached_property
     def packed(self) -> DataFrame:
@@ -99,12 +119,12 @@ class Chain:
 
     @cached_property
     def distances(self) -> DataFrame:
-        return materialise(distance_matrix(self.mixed), "distances")
+        return materialise(block_matrix(self.packed), "distances")
 
-    @cached_property
+    @property
     def names(self) -> list[str]:
         """The classes' names; as many as classes were mined."""
-        return [r["order_id"] for r in self.packed.select("order_id").orderBy("order_id").collect()]
+        return self.store.names
 
     def representatives(self, count: int, how: str = "farthest") -> list[str]:
         if how == "farthest":
@@ -112,14 +132,17 @@ class Chain:
         return cluster_reverse_greedy(self.distances, self.names, count)
 
     def assignment(self, count: int, how: str = "farthest") -> DataFrame:
-        return materialise(assign(self.packed, self.representatives(count, how)), "assignment")
+        kept = self.__dict__.setdefault("assignments", {})
+        if (count, how) not in kept:
+            kept[count, how] = materialise(assign(self.packed, self.representatives(count, how)), "assignment")
+        return kept[count, how]
 
     def lists(self, query: dict[str, str], assignment: DataFrame) -> Lists:
         return lists_for(query, assignment)
 
     def all_lists(self, query: dict[str, str]) -> Lists:
         """Every order for itself: no compression."""
-        return lists_for(query, self.packed.select("order_id", F.col("order_id").alias("rep_id")))
+        return lists_for(query, self.store.buckets.select("order_id", F.col("order_id").alias("rep_id")))
 
     def answer(self, query: dict[str, str], assignment: DataFrame, k: int) -> DataFrame:
-        return topk_scan(self.store, self.sigs, self.tuples, query, self.lists(query, assignment), k, self.n)
+        return topk_scan(self.store, self.sigs, self.tuples, query, self.lists(query, assignment), k)

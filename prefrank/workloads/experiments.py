@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from prefrank import catalogs, measures, prefs, synth
@@ -13,12 +14,13 @@ from prefrank.cluster.distance import array_footrule, as_mixed, block_matrix, pa
 from prefrank.cluster.farthest import cluster_farthest_first
 from prefrank.cluster.reverse_greedy import cluster_reverse_greedy
 from prefrank.order.agree import agree, ranked
-from prefrank.order.mixed import mixed_order, with_walk
 from prefrank.order.potential import order_potential
 from prefrank.order.markov import VARIANTS, order_markov
 from prefrank.order.random_flip import order_random_flip
-from prefrank.query.topk import lists_for, rank_direct, rank_objective, signature_scores, topk_batch, topk_scan
+from prefrank.query.topk import lists_for, rank_direct, rank_objective, signature_scores, topk_batch, topk_scan, topk_signature
 from prefrank.session import materialise
+from prefrank.store import OrderStore
+from prefrank.workloads import grids
 from prefrank.workloads.chain import Chain
 
 LANGUAGES = ("en", "de", "fr", "es")
@@ -86,7 +88,7 @@ def clustering_quality(spark: SparkSession, sf_dir: str, orders: int = 1000, clu
     return spark.createDataFrame(rows, "clusters int, noise int, method string, cost long, ratio double, grouping double")
 
 
-def batch_answers(c: Chain, queries: list[dict[str, str]], assignment: DataFrame, k: int, store: DataFrame | None = None) -> DataFrame:
+def batch_answers(c: Chain, queries: list[dict[str, str]], assignment: DataFrame, k: int) -> DataFrame:
     """(qid, rank, tid, score) of queries over an assignment's representatives."""
     spark = c.spark
     asked = spark.createDataFrame([(q, [f"{a}={v}" for a, v in sorted(x.items())]) for q, x in enumerate(queries)], "qid long, items array<string>")
@@ -94,14 +96,14 @@ def batch_answers(c: Chain, queries: list[dict[str, str]], assignment: DataFrame
     sims = assignment.select("order_id", "rep_id").crossJoin(F.broadcast(asked))
     sims = sims.withColumn("sim", prefs.cosine(F.size(F.array_intersect(own, "items")), F.size("items"), F.size(own)))
     weights = sims.groupBy("qid", F.col("rep_id").alias("order_id")).agg(F.sum("sim").alias("w"))
-    return topk_batch(store if store is not None else c.store, c.sigs, c.tuples, asked, weights, k, c.n)
+    return topk_batch(c.store, c.sigs, c.tuples, asked, weights, k)
 
 
 def answers_by_compression(spark: SparkSession, sf_dir: str, spec: catalogs.CatalogSpec = catalogs.DOCUMENTS, max_context: int = 1, method: str = "markov", clusters: tuple[int, ...] = (1, 2, 4, 8, 16), ks: tuple[int, ...] = (5, 10, 20, 50), queries: int = 20) -> DataFrame:
     """(method, clusters, k, jaccard, queries): how well answers from few representatives match those from all orders."""
-    c = Chain(spark, sf_dir, spec, max_context=max_context, method=method)
+    c = Chain.shared(spark, sf_dir, spec, max_context=max_context, method=method)
     asked = synth.gen_queries(c.relation, c.attributes, queries)
-    whole = c.packed.select("order_id", F.col("order_id").alias("rep_id"))
+    whole = c.store.buckets.select("order_id", F.col("order_id").alias("rep_id"))
     full = materialise(batch_answers(c, asked, whole, max(ks)), "answers-all")
     out = None
     for how in ("farthest", "reverse"):
@@ -121,7 +123,7 @@ def direct_against_hybrid(c: Chain, query: dict[str, str], count: int) -> DataFr
     from prefrank.query.plan import select_conjunction
 
     chosen = select_conjunction(c.sigs, query).select("sig_id")
-    stored = ranked(chosen.join(signature_scores(c.store, lists, c.n), "sig_id").withColumn("class_id", F.lit("query")), F.desc(F.round("base", 6)), "sig_id").select("sig_id", "rank")
+    stored = ranked(chosen.join(signature_scores(c.store, chosen, lists), "sig_id").withColumn("class_id", F.lit("query")), F.desc(F.round("base", 6)), "sig_id").select("sig_id", "rank")
     inside = c.edges.join(chosen.withColumnRenamed("sig_id", "src"), "src", "left_semi").join(chosen.withColumnRenamed("sig_id", "dst"), "dst", "left_semi")
     rows = [("hybrid", rank_objective(stored, inside, query, c.counts))]
     rows += [(f"direct {m}", rank_objective(rank_direct(c.sigs, c.edges, query, m), inside, query, c.counts)) for m in ("potential", "markov", "random_flip")]
@@ -149,10 +151,10 @@ def narrow_context(spark: SparkSession, sf_dir: str, rows: DataFrame | None = No
     matches = prefs.match_sides(sigs, stated, attrs)
     edges = materialise(prefs.effective_preference(matches), "edges")
     order = order_potential(prefs.asserted(matches), edges, sigs.select("sig_id", "cnt"))
-    store = materialise(with_walk(mixed_order(order, sigs)), "store")
+    store = OrderStore.build(order, sigs)
     names = stated.select(F.col("class_id").alias("order_id"), F.col("class_id").alias("rep_id")).distinct()
     query = {"lang": "en", "quality": "1"}
-    return topk_scan(store, sigs, prefs.signature_of_tuples(r, sigs, attrs), query, lists_for(query, names), k, r.count())
+    return topk_scan(store, sigs, prefs.signature_of_tuples(r, sigs, attrs), query, lists_for(query, names), k)
 
 
 def votes_by_window(spark: SparkSession, sf_dir: str, how: str) -> DataFrame:
@@ -164,10 +166,64 @@ def votes_by_window(spark: SparkSession, sf_dir: str, how: str) -> DataFrame:
     return votes.run_to_table(made, "complete")
 
 
+def real_tradeoff(spark: SparkSession, sf_dir: str, spec: catalogs.CatalogSpec = catalogs.PART, max_context: int = 2, clusters: tuple[int, ...] = (1, 5, 10, 25, 50, 100, 200), ks: tuple[int, ...] = (10, 50), queries: int = 20) -> DataFrame:
+    """(clusters, k, jaccard, share_alike, seconds, normalised): accuracy and time of answers by the number of stored orders.
+
+    Contexts have up to max_context conditions; orders are settled walks, clusters come from reverse greedy, and the last
+    row of each k keeps every order. seconds is what a query takes, normalised to that row.
+    """
+    c = Chain.shared(spark, sf_dir, spec, max_context=max_context, method="markov")
+    m = len(c.names)
+    asked = synth.gen_queries(c.relation, c.attributes, queries)
+    full = materialise(batch_answers(c, asked, c.store.buckets.select("order_id", F.col("order_id").alias("rep_id")), max(ks)), "answers-all")
+    rows = []
+    for count in [x for x in clusters if x < m] + [m]:
+        assigned = c.assignment(count, "reverse") if count < m else c.store.buckets.select("order_id", F.col("order_id").alias("rep_id"))
+        got = materialise(batch_answers(c, asked, assigned, max(ks)), "answers") if count < m else full
+        sample = [(q, c.lists(q, assigned)) for q in asked[:3]]
+        seconds = sum(measures.timed(lambda q=q, w=w: topk_signature(c.store, c.sigs, c.tuples, q, w, max(ks)).collect(), 1) for q, w in sample) / len(sample)
+        for k in ks:
+            j = measures.jaccard_by_query(full, got, k).agg(F.avg("jaccard"), F.avg((F.col("jaccard") >= 0.8).cast("double"))).first()
+            rows.append((count, k, round(j[0] or 1.0, 6), round(j[1] or 1.0, 6), seconds))
+    whole = rows[-1][4]
+    return spark.createDataFrame([(*r[:4], round(r[4], 4), round(r[4] / whole, 4)) for r in rows], "clusters int, k int, jaccard double, share_alike double, seconds double, normalised double")
+
+
+def approximation_bounds(spark: SparkSession, sf_dir: str, orders: int = 12, dims: int = 7) -> DataFrame:
+    """(what, ratio, bound, holds): costs against the best where the best can be tried, on orders of a few nodes.
+
+    The best single order comes from the assignment problem, the best discrete clustering from trying all.
+    """
+    import numpy as np
+
+    from prefrank.cluster.refine import assignment as matched
+    from prefrank.cluster.reverse_greedy import cluster_exhaustive, removal_order
+
+    few = catalogs.embedding_orders(spark, sf_dir).where((F.col("order_id") < orders) & (F.col("node_id") < dims))  # the sizes of the experiment
+    ranks = few.withColumn("pos", F.row_number().over(W.partitionBy("order_id").orderBy("pos"))).groupBy("order_id").agg(F.sort_array(F.collect_list(F.struct("node_id", "pos"))).alias("x")).orderBy("order_id").select("x.pos").collect()
+    pos = np.array([r["pos"] for r in ranks])
+    d = np.abs(pos[:, None] - pos[None]).sum(2).astype(float)
+    cost = np.abs(pos[:, :, None] - np.arange(1, pos.shape[1] + 1)[None, None]).sum(0).astype(float)
+    place = matched(cost)
+    best_one = float(cost[np.arange(len(place)), place].sum())
+    rows = [("best member against best order, one cluster", float(d.sum(0).min()) / best_one, 2.0)]
+    for count in (2, 3, 4):
+        _, best = cluster_exhaustive(d, count)
+        greedy = float(d[:, removal_order(d, count)].min(1).sum())
+        rows.append((f"reverse greedy against best discrete, {count} clusters", greedy / best, float(sum(1 / k for k in range(1, len(pos) + 1)))))
+    return spark.createDataFrame([(w, round(r, 6), round(b, 6), r <= b) for w, r, b in rows], "what string, ratio double, bound double, holds boolean")
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    "experiment_ordering_quality": lambda s, d: ordering_quality(s, d, levels=(0.05, 0.2, 0.6, 1.0)),
-    "experiment_clustering_swaps": lambda s, d: clustering_quality(s, d, 200, (4,), (2, 128), "swaps"),
-    "experiment_clustering_shifts": lambda s, d: clustering_quality(s, d, 200, (4,), (32,), "shifts", continuous="median"),
-    "experiment_answers_by_compression": lambda s, d: answers_by_compression(s, d, clusters=(2, 8), ks=(5, 20), queries=10),
+    "experiment_ordering_quality": lambda s, d: grids.ordering_grid(s),
+    "experiment_ordering_size": lambda s, d: grids.ordering_grid(s, 2000, (0.05, 0.6), 2, ("potential", "evidence_maxdeg")),
+    "experiment_clustering_swaps": lambda s, d: grids.clustering_grid(s, d, "swaps"),
+    "experiment_clustering_shifts": lambda s, d: grids.clustering_grid(s, d, "shifts"),
+    "experiment_clustering_no_centers": lambda s, d: grids.clustering_grid(s, d, "swaps", clusters=(4,), runs=1, include_centers=False),
+    "experiment_clustering_embeddings": grids.embedded_grid,
+    "experiment_compressed_answers": lambda s, d: grids.answers_grid(s, d),
+    "experiment_compressed_answers_half": lambda s, d: grids.answers_grid(s, d, orders=500),
+    "experiment_answers_by_compression": lambda s, d: answers_by_compression(s, d, ks=(5, 20)),
+    "experiment_real_tradeoff": real_tradeoff,
     "example_narrow_context": narrow_context,
 }

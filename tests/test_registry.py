@@ -67,7 +67,7 @@ def test_pairs_from_views_and_purchases(spark, sf):
 
 
 def test_refresh_touches_only_what_votes_touch(spark, sf):
-    c = Chain(spark, sf)
+    c = Chain.shared(spark, sf)
     new = spark.createDataFrame([("lang=en", 1, 2, 5.0, 0.0)], "class_id string, src int, dst int, fwd double, back double")
     after = votes.apply_votes(c.edges, new)
     fresh = votes.refresh_touched(c.orders, new, lambda t: registry.order_potential(c.nodes.join(t, "class_id", "left_semi"), after, c.counts))
@@ -75,16 +75,14 @@ def test_refresh_touches_only_what_votes_touch(spark, sf):
     assert {r["class_id"] for r in changed} <= {"lang=en"} and fresh.count() == c.orders.count()
 
 
-def test_stores_read_prefixes_and_switch_versions(spark, sf, tmp_path):
-    c = Chain(spark, sf)
+def test_stores_switch_versions(spark, sf, tmp_path):
+    c = Chain.shared(spark, sf)
     store.publish(c.store, str(tmp_path / "s"), 1)
     store.publish(c.store, str(tmp_path / "s"), 2)
-    assert store.current(spark, str(tmp_path / "s")) == 2
-    prefix = store.read_prefix(spark, str(tmp_path / "s/v=2/lists"), c.names[:1], 5)
-    assert prefix.count() == c.store.where((F.col("order_id") == c.names[0]) & (F.col("walk_pos") <= 5)).count()
-    plan = prefix._jdf.queryExecution().executedPlan().toString()
-    assert "PartitionFilters: [" in plan and "order_id" in plan.split("PartitionFilters")[1]
-    assert spark.read.parquet(str(tmp_path / "s/v=2/ranks")).count() == c.sigs.count()
+    now = store.current(spark, str(tmp_path / "s"))
+    assert now.path.endswith("v=2") and now.n == c.n and now.names == c.names
+    assert now.ranks.count() == c.store.ranks.count() and now.heads.count() == c.store.heads.count()
+    assert now.dense(c.sigs).count() == c.mixed.count()
 
 
 def test_statements_from_every_format(spark, tmp_path):
