@@ -88,3 +88,9 @@ def small_enough(df: DataFrame, row_bytes: int, limit: int = BROADCAST_BYTES) ->
 
 def maybe_broadcast(df: DataFrame, row_bytes: int, limit: int = BROADCAST_BYTES) -> DataFrame:
     return F.broadcast(df) if small_enough(df, row_bytes, limit) else df
+
+
+def shuffled(df: DataFrame) -> DataFrame:
+    """df for a join by sorted keys that are several columns or bytes. Broadcast, however few its rows, such a table takes a
+    whole memory page on every executor until the driver collects it, and loops make many."""
+    return df.hint("merge")

@@ -25,7 +25,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
-from prefrank.llm.common import arrow_map, arrow_rows, discard, materialise, slices, table
+from prefrank.llm.common import arrow_map, arrow_rows, discard, materialise, shuffled, slices, table
 from prefrank.llm.cuckoo import CuckooFilter
 
 MIN_KEY = 10
@@ -95,11 +95,11 @@ class LineIndex:
             return replace(own, refs=refs, counts=batch, filters=materialise(_built(batch), "line-filters"))
         probed = materialise(batch.groupBy("shard").cogroup(own.filters.groupBy("shard")).applyInArrow(_probe, f"{COUNTS}, maybe boolean"), "line-probed")
         old = own.counts.withColumnsRenamed({"n_docs": "n_old", "owner": "owner_old"})
-        hits = probed.where("maybe").join(old, ["shard", "digest"])
+        hits = probed.where("maybe").join(shuffled(old), ["shard", "digest"])
         hits = materialise(hits.select("shard", "digest", (F.col("n_docs") + F.col("n_old")).alias("n_docs"), F.least("owner", "owner_old").alias("owner")), "line-hits")
         # keys that the filters don't know are new for certain; of the others, those that the exact table lacks
-        fresh = probed.where("not maybe").drop("maybe").unionByName(probed.where("maybe").join(hits, "digest", "left_anti").drop("maybe"))
-        counts = materialise(own.counts.join(hits, "digest", "left_anti").select("shard", "digest", "n_docs", "owner").unionByName(hits).unionByName(fresh), "line-counts")
+        fresh = probed.where("not maybe").drop("maybe").unionByName(probed.where("maybe").join(shuffled(hits), "digest", "left_anti").drop("maybe"))
+        counts = materialise(own.counts.join(shuffled(hits), "digest", "left_anti").select("shard", "digest", "n_docs", "owner").unionByName(hits).unionByName(fresh), "line-counts")
         filters = fresh.select("shard", "digest").groupBy("shard").cogroup(own.filters.groupBy("shard")).applyInArrow(_grown, FILTERS)
         return replace(own, refs=own.refs.union(refs), counts=counts, filters=materialise(filters, "line-filters"))
 

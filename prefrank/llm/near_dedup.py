@@ -23,7 +23,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from prefrank.llm.common import arrow_rows, discard, materialise, maybe_broadcast, per_process, slices, table
+from prefrank.llm.common import arrow_rows, discard, materialise, maybe_broadcast, per_process, shuffled, slices, table
 from prefrank.llm.components import connected_components
 
 WORDS = 5
@@ -192,9 +192,9 @@ def near_components(docs: DataFrame, percent: int = PERCENT, words: int = WORDS,
     full = signed.where("n_shingles > 0")
     # heads and the like are written, so that joins have two plain shuffles, whose hot keys are split
     heads = materialise(full.groupBy("digest").agg(F.min("doc_id").alias("node")), "near-heads")
-    members = materialise(full.select("doc_id", "n_shingles", "digest").join(heads, "digest").drop("digest"), "near-members")
+    members = materialise(full.select("doc_id", "n_shingles", "digest").join(shuffled(heads), "digest").drop("digest"), "near-members")
     one = materialise(heads.groupBy("node").agg(F.min("digest").alias("digest")), "near-heads")
-    nodes = full.join(one.withColumnRenamed("node", "doc_id"), ["doc_id", "digest"], "left_semi")
+    nodes = full.join(shuffled(one.withColumnRenamed("node", "doc_id")), ["doc_id", "digest"], "left_semi")
     nodes = nodes.select(F.col("doc_id").alias("node"), F.col("n_shingles").alias("n"), "half_a", "half_b").dropDuplicates(["node"])
     shared = materialise(shared_tables(nodes), "near-shared")
     weight = shared.groupBy("node").agg(F.sum("c").alias("weight"))
@@ -202,7 +202,7 @@ def near_components(docs: DataFrame, percent: int = PERCENT, words: int = WORDS,
     shared = materialise(shared.join(weight, "node").select("bucket", "node", "n", "weight"), "near-shared")
     discard(first)
     wanted = maybe_broadcast(materialise(shared.select(F.col("node").alias("doc_id")).distinct(), "near-wanted"), 16)
-    sets = shingle_sets(docs.join(wanted, "doc_id", "left_semi"), words).join(one.withColumnRenamed("node", "doc_id"), ["doc_id", "digest"], "left_semi")
+    sets = shingle_sets(docs.join(wanted, "doc_id", "left_semi"), words).join(shuffled(one.withColumnRenamed("node", "doc_id")), ["doc_id", "digest"], "left_semi")
     sets = materialise(sets.drop("digest").dropDuplicates(["doc_id"]), "near-sets")
     first, shared = shared, materialise(shared.join(common_shingles(sets), "node").where(F.expr(f"100 * m >= {percent} * n")), "near-open")
     discard(first)
@@ -218,7 +218,7 @@ def near_components(docs: DataFrame, percent: int = PERCENT, words: int = WORDS,
         hubs = hubs.where("low != high").select("bucket", *(F.col(f"hub.{c}").alias(f"{c}_far") for c in ("node", "n", "m", "part")))
         stars = parts.join(hubs, "bucket").where("part != part_far").where(fits)
         stars = stars.select(F.least("node", "node_far").alias("a"), F.greatest("node", "node_far").alias("b")).distinct()
-        stars = materialise(stars.join(tried, ["a", "b"], "left_anti"), "near-stars")
+        stars = materialise(stars.join(shuffled(tried), ["a", "b"], "left_anti"), "near-stars")
         if not stars.limit(1).count():
             break
         tried = tried.union(stars)
@@ -232,7 +232,7 @@ def near_components(docs: DataFrame, percent: int = PERCENT, words: int = WORDS,
     open_ = parts.groupBy("bucket").agg(F.min("part").alias("low"), F.max("part").alias("high")).where("low != high").select("bucket")
     apart = materialise(parts.join(open_, "bucket").select("node", "part").distinct(), "near-apart")
     rest = rare_pairs(sets.join(apart.withColumnRenamed("node", "doc_id"), "doc_id"), percent)
-    rest = materialise(rest.join(tried, ["a", "b"], "left_anti"), "near-rest")
+    rest = materialise(rest.join(shuffled(tried), ["a", "b"], "left_anti"), "near-rest")
     links = links.union(materialise(confirmed(rest, sets, percent), "near-links"))
     groups = connected_components(links).toDF("node", "component_id")
     named = members.join(groups, "node", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "node").alias("component_id"))

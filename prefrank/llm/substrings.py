@@ -25,7 +25,9 @@ from prefrank.llm.suffix_sort import BASE, powers, prefix_hashes, repeated
 DEPTH = 400
 GRAM = 100
 CHUNK = 1 << 20
-GROUP_ROWS = 500  # stretches of one minimiser that are sorted together; beyond, they are dealt anew by longer minimisers
+#: Stretches of one minimiser that are sorted together: up to 1.5 million suffixes, some 200 MB in a task. Beyond, they are
+#: dealt anew by longer minimisers.
+GROUP_ROWS = 5000
 BATCH_BYTES = 1 << 20
 NULL_ID = -(1 << 63)
 LONGS, BYTES = pa.list_(pa.int64()), pa.binary()
