@@ -167,15 +167,17 @@ def votes_by_window(spark: SparkSession, sf_dir: str, how: str) -> DataFrame:
 
 
 def real_tradeoff(spark: SparkSession, sf_dir: str, spec: catalogs.CatalogSpec = catalogs.PART, max_context: int = 2, clusters: tuple[int, ...] = (1, 5, 10, 25, 50, 100, 200), ks: tuple[int, ...] = (10, 50), queries: int = 20) -> DataFrame:
-    """(clusters, k, jaccard, share_alike, seconds, normalised): accuracy and time of answers by the number of stored orders.
+    """(clusters, k, jaccard, share_alike, cells, seconds, normalised): accuracy and time of answers by the number of stored orders.
 
     Contexts have up to max_context conditions; orders are settled walks, clusters come from reverse greedy, and the last
-    row of each k keeps every order. seconds is what a query takes, normalised to that row.
+    row of each k keeps every order. cells is how many list entries a query reads; seconds is what it takes, most of it the
+    start of jobs on small tables, and normalised is that against the last row.
     """
     c = Chain.shared(spark, sf_dir, spec, max_context=max_context, method="markov")
     m = len(c.names)
     asked = synth.gen_queries(c.relation, c.attributes, queries)
     full = materialise(batch_answers(c, asked, c.store.buckets.select("order_id", F.col("order_id").alias("rep_id")), max(ks)), "answers-all")
+    entries = {r["order_id"]: r["count"] for r in c.store.heads.groupBy("order_id").count().collect()}
     rows = []
     for count in [x for x in clusters if x < m] + [m]:
         assigned = c.assignment(count, "reverse") if count < m else c.store.buckets.select("order_id", F.col("order_id").alias("rep_id"))
@@ -184,9 +186,10 @@ def real_tradeoff(spark: SparkSession, sf_dir: str, spec: catalogs.CatalogSpec =
         seconds = sum(measures.timed(lambda q=q, w=w: topk_signature(c.store, c.sigs, c.tuples, q, w, max(ks)).collect(), 1) for q, w in sample) / len(sample)
         for k in ks:
             j = measures.jaccard_by_query(full, got, k).agg(F.avg("jaccard"), F.avg((F.col("jaccard") >= 0.8).cast("double"))).first()
-            rows.append((count, k, round(j[0] or 1.0, 6), round(j[1] or 1.0, 6), seconds))
-    whole = rows[-1][4]
-    return spark.createDataFrame([(*r[:4], round(r[4], 4), round(r[4] / whole, 4)) for r in rows], "clusters int, k int, jaccard double, share_alike double, seconds double, normalised double")
+            cells = sum(entries[x] for _, w in sample for x, _ in w) // len(sample)
+            rows.append((count, k, round(j[0], 6), round(j[1], 6), cells, seconds))
+    whole = rows[-1][5]
+    return spark.createDataFrame([(*r[:5], round(r[5], 4), round(r[5] / whole, 4)) for r in rows], "clusters int, k int, jaccard double, share_alike double, cells long, seconds double, normalised double")
 
 
 def approximation_bounds(spark: SparkSession, sf_dir: str, orders: int = 12, dims: int = 7) -> DataFrame:

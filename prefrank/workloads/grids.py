@@ -226,16 +226,17 @@ def embedded_grid(spark: SparkSession, sf_dir: str, clusters: tuple[int, ...] =
 def answers_grid(spark: SparkSession, sf_dir: str, orders: int = 1000, noise: int = 64, clusters: tuple[int, ...] = CLUSTERS, ks: tuple[int, ...] = (5, 10, 20, 50, 100), queries: int = 50, runs: int = 1) -> DataFrame:
     """(clusters, orders, k, method, jaccard, share_alike): answers from representatives against those from all orders.
 
-    Orders are noisy copies of random centres over 500 nodes. Each gets a context, the frequent value sets of part_catalog
-    in the order of their names; queries are seeded conjunctions over the same catalog. A query's predicates weigh the
+    Orders are noisy copies of random centres over 500 nodes. Each gets a context, one of the value sets of brand, type and
+    size in part_catalog, dealt by their hash; queries are seeded conjunctions over the same attributes. A query's predicates weigh the
     orders, and the best k of all nodes are its answer.
     """
     r = catalogs.catalog(spark, sf_dir, catalogs.PART)
     from prefrank import mine
 
-    sets = mine.itemset_counts(r, catalogs.PART.attributes, 3, 2).select(F.array_join("items", "&").alias("x")).orderBy("x").limit(orders)  # a context an order
-    contexts = [set(x["x"].split("&")) for x in sets.collect()]
-    asked = [{f"{a}={v}" for a, v in q.items()} for q in synth.gen_queries(r, catalogs.PART.attributes, queries)]
+    attrs = ("brand", "ptype", "sizeb")
+    sets = mine.itemset_counts(r, attrs, 3).select(F.array_join("items", "&").alias("x"))
+    contexts = [set(x["x"].split("&")) for x in sets.orderBy(F.md5(F.col("x").cast("binary"))).limit(orders).collect()]  # a context an order
+    asked = [{f"{a}={v}" for a, v in q.items()} for q in synth.gen_queries(r, attrs, queries)]
     sims = np.array([[len(q & x) / np.sqrt(len(q) * len(x)) for x in (contexts[k % len(contexts)] for k in range(orders))] for q in asked])
     nodes = [x["vec_id"] for x in catalogs.scan(spark, sf_dir, "embeddings", "vec_id").orderBy("vec_id").limit(500).collect()]  # n of the experiment
 

@@ -7,9 +7,9 @@ import pytest
 from pyspark.sql import functions as F
 
 from prefrank import measures, synth
-from prefrank.cluster import refine
+from prefrank.cluster import distance, refine
 from prefrank.cluster.distance import as_mixed, block_matrix, distance_matrix, footrule_long, pack_orders
-from prefrank.cluster.farthest import cluster_farthest_first
+from prefrank.cluster.farthest import cluster_farthest_first, seeded_name
 from prefrank.cluster.reverse_greedy import cluster_exhaustive, cluster_reverse_greedy, cluster_reverse_greedy_frames, matrix_of, removal_order
 
 
@@ -117,3 +117,39 @@ def test_noise_keeps_orders_whole():
     order = list(range(20))
     for kind in ("swaps", "shifts"):
         assert sorted(synth.perturb(order, 10, kind, "s")) == order != synth.perturb(order, 10, kind, "s")
+
+
+def test_inversions_equal_all_pairs():
+    rng = np.random.default_rng(3)
+    for n in (1, 2, 7, 33, 64):
+        a, b, cnt = rng.integers(0, 12, n), rng.integers(0, 12, n), rng.integers(1, 5, n).astype(float)
+        bucket = rng.random(n) < 0.3
+        x, y, w = np.sign(a[:, None] - a), np.sign(b[:, None] - b), np.triu(np.outer(cnt, cnt), 1)
+        want = w[(x * y) < 0].sum() + 0.5 * (w[(x == 0) != (y == 0)].sum() + (cnt * (cnt - 1) / 2)[bucket].sum())
+        assert distance.inversions(a, bucket, b, np.zeros(n, bool), cnt, 0.5) == pytest.approx(want)
+
+
+def test_majority_goes_through_an_ordering_method(spark, made):
+    from prefrank.order.markov import order_markov
+
+    mixed = as_mixed(made)
+    packed = pack_orders(mixed)
+    assigned = refine.assign(packed, ["0", "1"])
+    for order in (None, order_markov):
+        fresh = refine.refine_continuous(mixed, assigned, "majority", *([order] if order else []))
+        assert fresh.groupBy("order_id").count().where("count != 12").count() == 0
+        after, _ = refine.refined_assignment(mixed, assigned, fresh)
+        assert refine.clustering_cost(after) <= refine.clustering_cost(assigned)
+
+
+def test_batched_and_seeded_forms(spark, made):
+    packed = pack_orders(as_mixed(made)).cache()
+    names = [str(k) for k in range(8)]
+    assert cluster_farthest_first(packed, 3, seed="s")[0] == seeded_name(names, "s")
+    dist = block_matrix(packed).cache()
+    assert len(cluster_reverse_greedy_frames(dist, names, 3, batch=2)) == 3
+
+
+def test_no_plan_nests_whole_arrays(spark, made):
+    plan = distance_matrix(as_mixed(made))._jdf.queryExecution().executedPlan().toString()
+    assert "CartesianProduct" not in plan and "NestedLoop" not in plan

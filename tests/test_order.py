@@ -7,11 +7,12 @@ import pytest
 from pyspark.sql import functions as F
 
 from prefrank import prefs
-from prefrank.order.agree import agree, agree_ratio, reverse
+from prefrank.order.agree import agree, agree_dense, agree_ratio, reverse
 from prefrank.order.markov import VARIANTS, order_markov
 from prefrank.order.mixed import mixed_order, with_walk
 from prefrank.order.potential import order_exhaustive, order_potential, order_potential_batched
 from prefrank.order.random_flip import order_random_flip
+from prefrank.workloads.chain import Chain
 
 
 @pytest.fixture(scope="module")
@@ -96,3 +97,22 @@ def test_votes_pool_contradict_and_ignore_self_pairs(spark):
     edges = {(r["src"], r["dst"]): (r["fwd"], r["back"], r["eff"]) for r in prefs.effective_preference(prefs.match_sides(sigs, stated, ("v",))).collect()}
     assert edges == {(1, 2): (1.0, 1.0, 0.5), (1, 3): (1.0, 0.0, 1.0)}
     assert prefs.conflict_pairs(prefs.effective_preference(prefs.match_sides(sigs, stated, ("v",)))).count() == 1
+
+
+def test_large_classes_go_to_the_batched_form(spark, sf):
+    c = Chain.shared(spark, sf)
+    exact = order_potential(c.nodes, c.edges, c.counts)
+    mixed = order_potential(c.nodes, c.edges, c.counts, max_nodes=20, batch=1)
+    assert sorted(map(tuple, mixed.select("class_id", "sig_id", "rank").collect())) == sorted(map(tuple, exact.select("class_id", "sig_id", "rank").collect()))
+    loose = {r["class_id"]: r["agree"] for r in agree(order_potential(c.nodes, c.edges, c.counts, max_nodes=0, batch=8), c.edges, c.counts).collect()}
+    for r in agree(exact, c.edges, c.counts).collect():
+        assert loose[r["class_id"]] >= 0.9 * r["agree"]
+
+
+def test_pairs_without_votes_count_as_told(spark, sf):
+    c = Chain.shared(spark, sf)
+    for share in (0.0, 0.3, 0.5):
+        sparse = {r["class_id"]: round(r["agree"], 6) for r in agree(c.orders, c.edges, c.counts, share).collect()}
+        assert sparse == {r["class_id"]: round(r["agree"], 6) for r in agree_dense(c.orders, c.edges, c.counts, share).collect()}
+    a, b = ({(r["class_id"], r["sig_id"]): r["mass"] for r in order_markov(c.nodes, c.edges, c.counts, variant="maxdeg", no_evidence=x, max_iter=20, max_nodes=n).collect()} for x, n in ((0.1, 2000), (0.1, None)))
+    assert a.keys() == b.keys() and all(abs(a[k] - b[k]) < 1e-9 for k in a)

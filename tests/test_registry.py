@@ -93,3 +93,43 @@ def test_statements_from_every_format(spark, tmp_path):
     (tmp_path / "text").write_text("a=1 > a=2 | lang=en | s\n# nothing\n")
     for fmt in ("json", "orc", "parquet", "csv", "text"):
         assert [tuple(r) for r in store.read_preferences(spark, str(tmp_path / fmt), fmt).collect()] == [(["lang=en"], "a=1", "a=2", "s")]
+
+
+def test_a_stream_goes_on_where_it_stopped(spark, sf):
+    import uuid
+
+    raw = spark.read.schema(votes.EVENTS).parquet(f"{sf}/events.parquet")
+    where, name = f"{votes.shared_dir(spark)}/resume-{uuid.uuid4().hex}", uuid.uuid4().hex
+    stream = lambda: votes.choices(spark.readStream.schema(votes.EVENTS).option("recursiveFileLookup", True).parquet(where)).select("event_id", "item")
+    raw.where("event_id % 2 = 0").write.parquet(f"{where}/1")
+    assert votes.run_to_table(stream(), name=name).count() == raw.where("event_id % 2 = 0").count()
+    raw.where("event_id % 2 = 1").write.parquet(f"{where}/2")
+    after = votes.run_to_table(stream(), name=name)
+    assert after.count() == after.distinct().count() == raw.count()
+
+
+def test_late_rows_are_counted(spark, sf):
+    kept = votes.run_to_table(votes.tumbling_votes(votes.choices(votes.replayed(spark, sf, files=4, late_share=0.2))))
+    n = spark.read.parquet(f"{sf}/events.parquet").count()
+    assert kept.dropped_late > 0 and kept.agg(F.sum("votes")).first()[0] < n
+
+
+def test_live_orders_equal_those_of_all_choices_at_once(spark, sf):
+    choices = votes.session_choices(votes.choices(spark.read.schema(votes.EVENTS).parquet(f"{sf}/events.parquet")), delay=None)
+    live = votes.live_orders(votes.session_choices(votes.with_end(votes.choices(votes.replayed(spark, sf, files=3, late_share=0.0)))), registry.order_potential)
+    none = spark.createDataFrame([], "class_id string, src int, dst int, fwd double, back double")
+    edges = votes.apply_votes(none, votes.votes_of(choices))
+    nodes = edges.select("class_id", F.explode(F.array("src", "dst")).alias("sig_id")).distinct()
+    whole = registry.order_potential(nodes, edges, nodes.select("sig_id", F.lit(1).cast("long").alias("cnt")).distinct())
+    assert sorted(map(tuple, live.collect())) == sorted(map(tuple, whole.select("class_id", "sig_id", "rank").collect()))
+
+
+def test_twins_are_numbered_in_ranges(spark):
+    from prefrank import prefs
+
+    r = spark.range(5000).select(F.col("id").alias("tid"), F.when(F.col("id") % 7 == 0, "a").otherwise("b").alias("x"))
+    sigs = prefs.signatures(r, ("x",))
+    got = {t["tid"]: t["twin"] for t in prefs.signature_of_tuples(r, sigs, ("x",)).collect()}
+    for value in (0, 1):
+        own = [t for t in range(5000) if (t % 7 == 0) == bool(value)]
+        assert [got[t] for t in own] == list(range(len(own)))
