@@ -74,14 +74,14 @@ def in_list(s, d):
     return select_in(documents(s, d), "lang", ["en", "fr", "de"]).where(F.col("quality") == "1").select("tid", "lang")
 
 
-@operator("select_above", "select p_partkey, p_retailprice from part where p_retailprice > 1000 and p_size between 10 and 40 and p_name like '%en%'")
+@operator("select_above", "select p_partkey, p_retailprice from part where p_retailprice > 910 and p_size between 10 and 40 and p_name like '%ring%'")
 def above(s, d):
-    return scan(s, d, "part").where((F.col("p_retailprice") > 1000) & F.col("p_size").between(10, 40) & F.col("p_name").like("%en%")).select("p_partkey", "p_retailprice")
+    return scan(s, d, "part").where((F.col("p_retailprice") > 910) & F.col("p_size").between(10, 40) & F.col("p_name").like("%ring%")).select("p_partkey", "p_retailprice")
 
 
-@operator("bucketise_values", "select p_partkey, floor(p_size / 10)::int::varchar as sizeb, case when p_retailprice < 950 then 'low' when p_retailprice < 1000 then 'mid' else 'high' end as price from part")
+@operator("bucketise_values", "select p_partkey, floor(p_size / 10)::int::varchar as sizeb, case when p_retailprice < 950 then 'low' when p_retailprice < 980 then 'mid' else 'high' end as price from part")
 def bucketised(s, d):
-    price = F.when(F.col("p_retailprice") < 950, "low").when(F.col("p_retailprice") < 1000, "mid").otherwise("high")
+    price = F.when(F.col("p_retailprice") < 950, "low").when(F.col("p_retailprice") < 980, "mid").otherwise("high")
     return scan(s, d, "part").select("p_partkey", catalogs.bucketise("p_size", 10).alias("sizeb"), price.alias("price"))
 
 

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import IntegerType
 
-from prefrank import catalogs, mine, oracles, ops, prefs
+from prefrank import catalogs, measures, mine, oracles, ops, prefs
 from prefrank.cluster import distance, refine
 from prefrank.cluster.farthest import cluster_farthest_first
 from prefrank.cluster.reverse_greedy import cluster_reverse_greedy_frames
@@ -84,6 +84,15 @@ def preference_classes(s, d):
     return prefs.preference_classes(Chain.shared(s, d).preferences)
 
 
+@entry("loaded_preferences", "select 'region=' || region || '&status=' || status as class_id, 'priority=' || priority as better, 'priority=5-LOW' as worse, count(distinct nation)::double as weight from orders_cat where priority <> '5-LOW' group by all")
+def loaded(s, d):
+    """Statements taken in from many sources: contexts in any order of their items, and sources that repeat themselves."""
+    r = catalogs.catalog(s, d, catalogs.ORDERS).where("priority != '5-LOW'")
+    item = lambda a: F.concat(F.lit(f"{a}="), F.col(a))
+    both = F.when(F.col("tid") % 2 == 0, F.array(item("status"), item("region"))).otherwise(F.array(item("region"), item("status"), item("region")))
+    return prefs.load_preferences(r.select(both.alias("context"), item("priority").alias("better"), F.lit("priority=5-LOW").alias("worse"), F.col("nation").alias("source")))
+
+
 @entry("signature_counts", "select sig_id, lang, len, quality, source, toxic, cnt from sigs")
 def signature_counts(s, d):
     return Chain.shared(s, d).sigs
@@ -381,6 +390,13 @@ for _m, _sql in (("median", "round(quantile_cont(pos2, 0.5), 6)"), ("mean", "rou
         return refine.refine_continuous(c.mixed, c.assignment(4), method)
 
 
+@entry("refine_continuous_matching")
+def matching(s, d):
+    """The cheapest assignment of signatures to places, group by group."""
+    c = Chain.shared(s, d)
+    return refine.refine_continuous(c.mixed, c.assignment(4), "matching")
+
+
 @entry("refine_continuous_majority")
 def majority(s, d):
     c = Chain.shared(s, d)
@@ -488,6 +504,16 @@ def all_orders(s, d):
     return topk.topk_scan(c.store, c.sigs, c.tuples, QUERY, c.all_lists(QUERY), 20)
 
 
+@entry("answer_jaccard", f"select 5 as k, * from (select count(a.tid) filter (where b.tid is not null) as both, count(*) as either, count(a.tid) filter (where b.tid is not null) / count(*) as jaccard from ({oracles.top('scored', 5)}) a full join ({oracles.top('scored_all', 5)}) b on a.tid = b.tid) union all select 20, * from (select count(a.tid) filter (where b.tid is not null), count(*), count(a.tid) filter (where b.tid is not null) / count(*) from ({oracles.top('scored', 20)}) a full join ({oracles.top('scored_all', 20)}) b on a.tid = b.tid)")
+def answer_jaccard(s, d):
+    """How alike the answers from four representatives and from all orders are, as sets."""
+    c = Chain.shared(s, d)
+    few = c.answer(QUERY, c.assignment(4), 20)
+    full = topk.topk_signature(c.store, c.sigs, c.tuples, QUERY, c.all_lists(QUERY), 20)
+    parts = [measures.jaccard(few.where(F.col("rank") <= k), full.where(F.col("rank") <= k)).select(F.lit(k).alias("k"), "both", "either", "jaccard") for k in (5, 20)]
+    return parts[0].union(parts[1])
+
+
 oracles.cte("walked", "select order_id, tid, p2, row_number() over (partition by order_id order by asserted desc, case when asserted then p2 end, case when asserted then '' else md5('walk:' || order_id || ':' || sig_id) end, sig_id, tid) as depth from placed")
 oracles.cte("line", "select depth, round(sum(w * (2 * sup.n - p2 + 2) / 2), 6) as threshold from walked join weights on order_id = rep_id cross join sup group by depth")
 oracles.cte("seen", "select tid, min(depth) as first, any_value(score) as score from walked join weights on order_id = rep_id join scored using (tid) group by tid")
@@ -647,6 +673,23 @@ def session_choices(s, d):
     return made.groupBy("class_id", "better", "worse").agg(F.count("*").alias("n"))
 
 
+@entry("stream_resent_votes", "select event_type, count(*) as n from events group by event_type")
+def resent(s, d):
+    """Every event sent twice, and counted once."""
+    from prefrank.stream import votes
+
+    twice = votes.event_stream(s, d).unionByName(votes.event_stream(s, d))
+    return votes.run_to_table(votes.deduplicated(twice)).groupBy("event_type").agg(F.count("*").alias("n"))
+
+
+@entry("running_shares", "select least(viewed, bought) as a, greatest(viewed, bought) as b, count(*) filter (where bought < viewed) as fwd, count(*) filter (where bought > viewed) as back, round(count(*) filter (where bought < viewed) / count(*), 9) as eff from (select json_extract_string(v.props, '$.k') as viewed, json_extract_string(p.props, '$.k') as bought from events v join events p on v.user_id = p.user_id and v.event_type = 'view' and p.event_type = 'purchase' and p.ts >= v.ts and p.ts <= v.ts + interval 1 hour) where viewed <> bought group by all")
+def running_shares(s, d):
+    """The share of what beat what among the pairs that two streams gave so far."""
+    from prefrank.stream import votes
+
+    return votes.running_eff(votes.run_to_table(votes.views_to_purchases(votes.event_stream(s, d)))).withColumn("eff", F.round("eff", 9))
+
+
 @entry("stream_late_votes")
 def late_votes(s, d):
     """Rows counted and rows dropped, when some events arrive long after they happened."""

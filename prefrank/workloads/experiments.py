@@ -185,7 +185,8 @@ def real_tradeoff(spark: SparkSession, sf_dir: str, spec: catalogs.CatalogSpec =
         sample = [(q, c.lists(q, assigned)) for q in asked[:3]]
         seconds = sum(measures.timed(lambda q=q, w=w: topk_signature(c.store, c.sigs, c.tuples, q, w, max(ks)).collect(), 1) for q, w in sample) / len(sample)
         for k in ks:
-            j = measures.jaccard_by_query(full, got, k).agg(F.avg("jaccard"), F.avg((F.col("jaccard") >= 0.8).cast("double"))).first()
+            alike = measures.jaccard_by_query(full, got, k)
+            j = alike.agg(F.avg("jaccard")).first()[0], measures.share_at_least(alike, "jaccard", 0.8).first()[0]
             cells = sum(entries[x] for _, w in sample for x, _ in w) // len(sample)
             rows.append((count, k, round(j[0], 6), round(j[1], 6), cells, seconds))
     whole = rows[-1][5]

@@ -186,7 +186,7 @@ def clustering_cell(nodes: list[int], orders: int, clusters: int, noise: int, ki
     return rows
 
 
-def clustering_grid(spark: SparkSession, sf_dir: str, kind: str, orders: int = 1000, clusters: tuple[int, ...] = CLUSTERS, noises: tuple[int, ...] = NOISES, runs: int = 2, include_centers: bool = True) -> DataFrame:
+def clustering_grid(spark: SparkSession, sf_dir: str, kind: str, orders: int = 1000, clusters: tuple[int, ...] = CLUSTERS, noises: tuple[int, ...] = NOISES, runs: int = RUNS, include_centers: bool = True) -> DataFrame:
     """(kind, clusters, noise, method, ratio, half_width, grouping, runs): footrule costs against those of the centres that
     made the data, with the nodes of the embeddings table; averaged over runs."""
     nodes = [r["vec_id"] for r in catalogs.scan(spark, sf_dir, "embeddings", "vec_id").orderBy("vec_id").limit(500).collect()]  # n of the experiment

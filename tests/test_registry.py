@@ -19,10 +19,9 @@ def sql(sf):
     return con
 
 
-SLOW = {"agree_ratio_general", "agree_ratio_strict", "running_threshold"}
 
 
-@pytest.mark.parametrize("name", sorted(set(registry.oracle_sql()) - SLOW))
+@pytest.mark.parametrize("name", sorted(registry.oracle_sql()))
 def test_query_equals_its_sql(spark, sf, sql, name):
     got = registry.queries()[name](spark, sf)
     want = sql.sql(registry.oracle_sql()[name])
