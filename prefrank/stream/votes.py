@@ -85,13 +85,18 @@ def votes_of(choices_: DataFrame) -> DataFrame:
     return sums.groupBy("class_id", "src", "dst").agg(F.count(F.when(F.col("up"), 1)).cast("double").alias("fwd"), F.count(F.when(~F.col("up"), 1)).cast("double").alias("back"))
 
 
-def with_end(events: DataFrame, days: int = 7) -> DataFrame:
-    """The stream, and after it one event of nobody far in the future: windows close when the watermark passes them, and no
-    real event comes after the last ones. For streams that have run dry."""
+def the_end(spark: SparkSession) -> DataFrame:
+    """One raw event of nobody far in the future: windows close when the watermark passes them, and no real event comes after
+    the last ones of a stream that has run dry."""
+    return spark.sql("select cast(-1 as bigint) as event_id, timestamp_ntz'2100-01-01 00:00:00' as ts, cast(-1 as bigint) as user_id, 'end' as event_type, cast(null as double) as value, '{\"k\": \"-1\"}' as props")
+
+
+def with_end(events: DataFrame) -> DataFrame:
+    """A stream that comes in one batch, and the end with it. Where there are several batches the end must be in the last one
+    (replayed puts it there), or all after the first would be late."""
     spark = events.sparkSession
     where = f"{shared_dir(spark)}/end-{uuid.uuid4().hex}"
-    last = spark.sql(f"select cast(-1 as bigint) as event_id, timestamp_ntz'2100-01-01 00:00:00' + interval {days} days as ts, cast(-1 as bigint) as user_id, 'end' as event_type, cast(null as double) as value, '{{\"k\": \"-1\"}}' as props")
-    last.coalesce(1).write.parquet(where)
+    the_end(spark).coalesce(1).write.parquet(where)
     return events.unionByName(choices(spark.readStream.schema(EVENTS).parquet(where)))
 
 
@@ -171,9 +176,9 @@ def live_orders(choices_: DataFrame, order: Callable[[DataFrame, DataFrame, Data
     return state["orders"] if "orders" in state else spark.createDataFrame([], "class_id string, sig_id int, rank int")
 
 
-def replayed(spark: SparkSession, sf_dir: str, files: int = 8, late_share: float = 0.05) -> DataFrame:
+def replayed(spark: SparkSession, sf_dir: str, files: int = 8, late_share: float = 0.05, ended: bool = False) -> DataFrame:
     """The events table as a stream of several files in time order, with a share of the events (by the hash of their id)
-    arriving two files late; (stream of raw rows)."""
+    arriving two files late, and the end in the last file if asked for; (stream of raw rows)."""
     events = spark.read.schema(EVENTS).parquet(f"{sf_dir}/events.parquet")
     happened = F.unix_timestamp(F.col("ts").cast("timestamp"))
     low, high = events.select(F.min(happened), F.max(happened)).first()
@@ -182,7 +187,8 @@ def replayed(spark: SparkSession, sf_dir: str, files: int = 8, late_share: float
     where = f"{shared_dir(spark)}/replay-{uuid.uuid4().hex}"
     tagged = events.withColumn("file", F.floor((arrival - F.lit(low)) / width).cast("int"))
     for k in range(files + 2):  # one after the other, so that files are picked up in the order of arrival
-        tagged.where(F.col("file") == k).drop("file").coalesce(1).write.parquet(f"{where}/{k}")
+        own = tagged.where(F.col("file") == k).drop("file")
+        (own.unionByName(the_end(spark)) if ended and k == files + 1 else own).coalesce(1).write.parquet(f"{where}/{k}")
     return spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", True).parquet(where)
 
 

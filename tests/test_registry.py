@@ -115,7 +115,7 @@ def test_late_rows_are_counted(spark, sf):
 
 def test_live_orders_equal_those_of_all_choices_at_once(spark, sf):
     choices = votes.session_choices(votes.choices(spark.read.schema(votes.EVENTS).parquet(f"{sf}/events.parquet")), delay=None)
-    live = votes.live_orders(votes.session_choices(votes.with_end(votes.choices(votes.replayed(spark, sf, files=3, late_share=0.0)))), registry.order_potential)
+    live = votes.live_orders(votes.session_choices(votes.choices(votes.replayed(spark, sf, files=3, late_share=0.0, ended=True))), registry.order_potential)
     none = spark.createDataFrame([], "class_id string, src int, dst int, fwd double, back double")
     edges = votes.apply_votes(none, votes.votes_of(choices))
     nodes = edges.select("class_id", F.explode(F.array("src", "dst")).alias("sig_id")).distinct()
