@@ -59,7 +59,7 @@ def counted(rows: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in slices(batch, 4 << 20):
+            for part in slices(batch, 1 << 20):
                 found: defaultdict = defaultdict(Counter)
                 for lang, text in zip(part["lang"].to_pylist(), part["text"].to_pylist()):
                     found[lang].update(words_in(text))
