@@ -184,7 +184,19 @@ def mined_class_count(s, d):
     return Chain.shared(s, d).preferences.agg(F.lit(1).alias("max_context"), F.count_distinct(F.col("class_id")).alias("classes"))
 
 
-@entry("mined_class_count_wide")
+def wide_classes(name: str, relation: str, attrs: tuple[str, ...]) -> str:
+    """How many contexts of one or two conditions have two rules of confidence 0.2 or more that differ."""
+    from itertools import combinations
+
+    def sets(n: int) -> str:
+        return " union all ".join(f"select [{', '.join(f"'{a}=' || {a}" for a in c)}] as items, count(*) as freq from {relation} where {' and '.join(f'{a} is not null' for a in c)} group by {', '.join(c)} having count(*) >= (select greatest(5, count(*) // 200) from {relation})" for c in combinations(sorted(attrs), n))
+
+    rules = " union all ".join(f"select list_filter(l.items, lambda x: x <> i.item) as context, l.freq as fr_xa from s{n} l, lateral (select unnest(l.items) as item) i" for n in (2, 3))
+    held = "select items, freq from s1 union all select items, freq from s2"
+    return f"(with s1 as ({sets(1)}), s2 as ({sets(2)}), s3 as ({sets(3)}), rules as ({rules}), held as ({held}) select '{name}' as catalog, count(*) as classes from (select context from rules join held on context = items where fr_xa / freq >= 0.2 group by context having max(fr_xa / freq) > min(fr_xa / freq)))"
+
+
+@entry("mined_class_count_wide", " union all ".join(f"select * from {wide_classes(spec.name, cte, spec.attributes)}" for spec, cte in ((catalogs.PART, "part_cat"), (catalogs.DOCUMENTS, "docs_cat"), (catalogs.ORDERS, "orders_cat"))))
 def class_counts(s, d):
     """How many classes contexts of up to two conditions give on three catalogs."""
     out = None
@@ -346,7 +358,7 @@ def triangle(s, d):
 oracles.cte("both_foot", "select i as a, k as b, d from embedded_foot union all select k, i, d from embedded_foot")
 
 
-@entry("sampled_footrule")
+@entry("sampled_footrule", "select least(a.o::varchar, b.o::varchar) as i, greatest(a.o::varchar, b.o::varchar) as k, round(2 * sum(abs(a.pos - b.pos)) / 0.25)::bigint as d from embedded a join embedded b on a.vec_id = b.vec_id and a.o < b.o where ('0x' || substr(md5('sample:' || a.vec_id), 1, 8))::bigint / 4294967296.0 < 0.25 group by a.o, b.o")
 def sampled(s, d):
     """A sampling operator: distances estimated from a quarter of the nodes."""
     return distance.distance_matrix(distance.as_mixed(catalogs.embedding_orders(s, d)), sample=0.25)
@@ -397,7 +409,14 @@ def matching(s, d):
     return refine.refine_continuous(c.mixed, c.assignment(4), "matching")
 
 
-@entry("refine_continuous_majority")
+oracles.cte("maj_own", "select rep_id, order_id, sig_id, cnt, asserted, pos2 from mixed join assigned using (order_id)")
+oracles.cte("maj_all", "select rep_id, sig_id, any_value(cnt) as cnt, bool_or(asserted) as asserted from maj_own group by rep_id, sig_id")
+oracles.cte("maj_nodes", "select rep_id as class_id, sig_id, cnt from maj_all where asserted")
+oracles.cte("maj_edges", "select a.rep_id as class_id, a.sig_id as src, b.sig_id as dst, avg(case when a.pos2 < b.pos2 then 1.0 when a.pos2 = b.pos2 then 0.5 else 0.0 end) as eff from maj_own a join maj_own b on a.order_id = b.order_id and a.sig_id < b.sig_id join maj_nodes x on x.class_id = a.rep_id and x.sig_id = a.sig_id join maj_nodes y on y.class_id = a.rep_id and y.sig_id = b.sig_id group by all having avg(case when a.pos2 < b.pos2 then 1.0 when a.pos2 = b.pos2 then 0.5 else 0.0 end) <> 0.5")
+oracles.cte("maj_orders", greedy_sql("maj_nodes", "maj_edges"))
+
+
+@entry("refine_continuous_majority", FRESH.format("select h.rep_id, h.sig_id, h.cnt, h.asserted, g.rank as s from maj_all h left join maj_orders g on g.class_id = h.rep_id and g.sig_id = h.sig_id"))
 def majority(s, d):
     c = Chain.shared(s, d)
     return refine.refine_continuous(c.mixed, c.assignment(4), "majority")
@@ -725,6 +744,16 @@ def stream_with_catalog(s, d):
 for _name, _run in experiments.QUERIES.items():
     REGISTRY[_name] = _run, None
 
+oracles.cte("ex_sigs", "select row_number() over (order by lang, source, quality) as sig_id, lang, source, quality, count(*) as cnt from docs_cat group by lang, source, quality")
+oracles.cte("ex_prefs", "select * from (values ('lang=en', 'src0', 'src1', 'en', null), ('lang=en&quality=1', 'src1', 'src0', 'en', '1'), ('lang=de', 'src2', 'src3', 'de', null)) t(class_id, better, worse, in_lang, in_quality)")
+oracles.cte("ex_nodes", "select class_id, sig_id, cnt, source = better as up from ex_prefs join ex_sigs on lang = in_lang and quality = coalesce(in_quality, quality) and source in (better, worse)")
+oracles.cte("ex_edges", "select a.class_id, least(a.sig_id, b.sig_id) as src, greatest(a.sig_id, b.sig_id) as dst, (a.sig_id < b.sig_id)::int::double as eff from ex_nodes a join ex_nodes b on a.class_id = b.class_id and a.up and not b.up")
+oracles.cte("ex_orders", greedy_sql("ex_nodes", "ex_edges"))
+oracles.cte("ex_heads", "select class_id, sig_id, coalesce(sum(cnt) over (partition by class_id order by rank rows between unbounded preceding and 1 preceding), 0) + 1 as head, sum(cnt) over (partition by class_id) as n_head from ex_orders join ex_sigs using (sig_id)")
+oracles.cte("ex_lists", "select * from (values ('lang=en', 1 / sqrt(2)), ('lang=en&quality=1', 1.0)) t(class_id, w) join (select distinct class_id, n_head from ex_heads) using (class_id)")
+oracles.cte("ex_scored", "select tid, round(sum(w * (sup.n - coalesce(head + twin, n_head + (sup.n - n_head) / 2) + 1)), 6) as score from (select tid, sig_id, row_number() over (partition by sig_id order by tid) - 1 as twin from docs_cat join ex_sigs using (lang, source, quality) where lang = 'en' and quality = '1') cross join ex_lists cross join sup left join (select class_id, sig_id, head from ex_heads) h using (class_id, sig_id) group by tid")
+REGISTRY["example_narrow_context"] = experiments.QUERIES["example_narrow_context"], oracles.top("ex_scored", 10)
+
 
 def exact(run: Query) -> Query:
     """Integers as longs, as SQL counts them."""
