@@ -20,9 +20,9 @@ def heads_of(orders: DataFrame, sigs: DataFrame) -> DataFrame:
 
 
 def buckets_of(heads: DataFrame, n: int) -> DataFrame:
-    """(order_id, n_head, bucket2): how many tuples a head has, and the doubled position of all others."""
-    sizes = heads.groupBy("order_id").agg(F.sum("cnt").cast("long").alias("n_head"))
-    return sizes.select("order_id", "n_head", (2 * F.col("n_head") + (n - F.col("n_head"))).cast("long").alias("bucket2"))
+    """(order_id, n_head, bucket2, entries): how many tuples and signatures a head has, and the doubled position of all others."""
+    sizes = heads.groupBy("order_id").agg(F.sum("cnt").cast("long").alias("n_head"), F.count("*").alias("entries"))
+    return sizes.select("order_id", "n_head", (2 * F.col("n_head") + (n - F.col("n_head"))).cast("long").alias("bucket2"), "entries")
 
 
 def with_buckets(heads: DataFrame, buckets: DataFrame, sigs: DataFrame) -> DataFrame:

@@ -6,7 +6,6 @@ Answers are worked out on signatures; of the tuples only the first k twins of th
 
 from __future__ import annotations
 
-import math
 from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame
@@ -19,6 +18,7 @@ from prefrank.session import materialise
 from prefrank.store import OrderStore, positions
 
 Lists = list[tuple[str, float]]
+ENTRIES = 4096  # of every list that a merge reads at first: no more than a row group
 
 
 def weights_frame(store: OrderStore, lists: Lists) -> DataFrame:
@@ -86,15 +86,24 @@ def best_tuples(scores: DataFrame, tuples: DataFrame, k: int) -> DataFrame:
 
 @dataclass
 class Trace:
-    """What a threshold merge read: its stop depth, the tuples met by sorted access, the positions looked up by random
-    access, rounds, and the last threshold."""
+    """What a threshold merge read: its stop depth, rounds and last threshold; and, counted when asked for, the tuples met by
+    sorted access and the positions looked up by random access."""
 
+    store: OrderStore
+    names: list[str] = field(default_factory=list)
     depth: int = 0
-    sorted_accesses: int = 0
-    random_accesses: int = 0
     rounds: int = 0
     threshold: float = 0.0
-    depths: list[int] = field(default_factory=list)
+    seen: DataFrame | None = None
+
+    @property
+    def sorted_accesses(self) -> int:
+        met = F.sum(F.least("cnt", self.depth - F.col("walk_pos") + 1))
+        return int(self.store.prefix(self.names, self.depth).agg(met).first()[0] or 0) if self.names else 0
+
+    @property
+    def random_accesses(self) -> int:
+        return int(self.seen.agg(F.sum("lists")).first()[0] or 0) if self.seen is not None else 0
 
 
 def threshold_at(store: OrderStore, lists: Lists, depth: int) -> float:
@@ -111,47 +120,45 @@ def topk_threshold(store: OrderStore, sigs: DataFrame, tuples: DataFrame, query:
     expected if they are spread evenly. Heads are walked to their end at most; what stands in every bucket then has one
     common score, and the smallest tids of it fill the answer.
     """
-    trace = Trace()
     lists = fallback(store, lists, on_no_context)
+    trace = Trace(store, [x for x, _ in lists])
     chosen = select_conjunction(sigs, query).select("sig_id", "cnt")
     if not lists or query is None:
         return topk_scan(store, sigs, tuples, query, lists, k), trace
     if k <= 0:
         raise ValueError("k is at least 1")
-    names = [x for x, _ in lists]
     weights = F.create_map(*(F.lit(y) for x, w in lists for y in (x, float(w))))
-    bucket = F.create_map(*(F.lit(y) for x in names for y in (x, store.bucket_rows[x][1])))
-    end = max(store.bucket_rows[x][0] for x in names)
+    bucket = F.create_map(*(F.lit(y) for x in trace.names for y in (x, store.bucket_rows[x][1])))
+    end = max(store.bucket_rows[x][0] for x in trace.names)
     if start is None:
         size = int(chosen.agg(F.sum("cnt")).first()[0] or 0)
-        start = max(64, k, 4 * k * store.n // max(1, size))
-    ids = materialise(chosen.select("sig_id"), "chosen")
-    seen, depth, before = None, start, 0
+        wide = max(store.bucket_rows[x][0] // max(1, store.bucket_rows[x][2]) for x in trace.names)
+        start = max(64, k, 4 * k * store.n // max(1, size), ENTRIES * wide)
+    ids = chosen.select("sig_id")
+    depth, before = start, 0
     while True:
         trace.rounds += 1
-        trace.depths.append(depth)
-        prefix = store.prefix(names, depth, before)
-        met = prefix.join(ids, "sig_id", "left_semi").select("sig_id").distinct()
-        fresh = met if seen is None else met.join(seen.select("sig_id"), "sig_id", "left_anti")
-        held = F.filter(F.map_entries("ranks"), lambda e: e["key"].isin(names))
+        met = store.prefix(trace.names, depth, before).join(ids, "sig_id", "left_semi").select("sig_id").distinct()
+        fresh = met if trace.seen is None else met.join(trace.seen.select("sig_id"), "sig_id", "left_anti")
+        held = F.filter(F.map_entries("ranks"), lambda e: e["key"].isin(trace.names))
         looked = store.ranks.join(fresh, "sig_id").withColumn("held", held)
         one = F.aggregate("held", F.lit(0.0), lambda s, e: s + weights[e["key"]] * (bucket[e["key"]] - e["value"]) / 2)
         step = F.aggregate("held", F.lit(0.0), lambda s, e: s + weights[e["key"]])
         looked = materialise(looked.select("sig_id", (F.lit(unasserted(store, lists)) + one).alias("base"), step.alias("step"), F.size("held").alias("lists")), "looked")
-        seen = looked if seen is None else seen.union(looked)
-        counted = prefix.agg(F.sum(F.least("cnt", depth - F.col("walk_pos") + 1))).first()[0]
-        trace.sorted_accesses += int(counted or 0)
+        trace.seen = looked if trace.seen is None else trace.seen.union(looked)
         trace.depth, trace.threshold = min(depth, end), threshold_at(store, lists, min(depth, end + 1))
-        best = materialise(best_tuples(seen, tuples, k), "best")
-        if best.where(F.col("score") > trace.threshold).count() >= k or depth >= end:  # above it, so that ties fall as in a scan
+        best = best_tuples(trace.seen, tuples, k)
+        rows = best.orderBy("rank").collect()  # k at most
+        # above the threshold and not at it, so that ties fall as in a scan
+        if sum(r["score"] > trace.threshold for r in rows) >= k or depth >= end:
             break
         before, depth = depth, depth * growth
-    trace.random_accesses = int(seen.agg(F.sum("lists")).first()[0] or 0)
-    if depth >= end:
-        rest = ids.join(seen.select("sig_id"), "sig_id", "left_anti")
+    out = store.spark.createDataFrame(rows, best.schema)
+    if depth >= end and (len(rows) < k or rows[-1]["score"] <= round(unasserted(store, lists), 6)):
+        rest = ids.join(trace.seen.select("sig_id"), "sig_id", "left_anti")
         filler = tuples.where(F.col("twin") < k).join(rest, "sig_id").select("tid", F.lit(unasserted(store, lists)).alias("score")).orderBy("tid").limit(k)
-        best = answer(best.select("tid", "score").union(filler), k)
-    return best, trace
+        out = answer(out.select("tid", "score").union(filler), k)
+    return out, trace
 
 
 def ready_depth(store: OrderStore, lists: Lists, score: Column) -> Column:

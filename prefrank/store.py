@@ -80,13 +80,13 @@ class OrderStore:
 
     @cached_property
     def buckets(self) -> DataFrame:
-        """(order_id, n_head, bucket2): an order's asserted tuples, and the doubled position of all others."""
-        return self.spark.read.schema("order_id string, n_head long, bucket2 long").parquet(f"{self.path}/buckets")
+        """(order_id, n_head, bucket2, entries): an order's asserted tuples and signatures, and the doubled position of all others."""
+        return self.spark.read.schema("order_id string, n_head long, bucket2 long, entries long").parquet(f"{self.path}/buckets")
 
     @cached_property
-    def bucket_rows(self) -> dict[str, tuple[int, int]]:
+    def bucket_rows(self) -> dict[str, tuple[int, int, int]]:
         """The same on the driver: a row an order."""
-        return {r["order_id"]: (r["n_head"], r["bucket2"]) for r in self.buckets.collect()}
+        return {r["order_id"]: (r["n_head"], r["bucket2"], r["entries"]) for r in self.buckets.collect()}
 
     @property
     def names(self) -> list[str]:
