@@ -6,7 +6,7 @@ import re
 
 CTES: dict[str, str] = {}
 #: Read by many others, and dear.
-KEPT = {"edges", "walked_orders", "mixed", "placed", "cells", "rules", "graph_general", "graph_strict"}
+KEPT = {"edges", "walked_orders", "mixed", "placed", "cells", "rules", "pot_orders", "flips", "graph_general", "graph_strict"}
 
 
 def cte(name: str, sql: str) -> None:

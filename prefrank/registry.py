@@ -277,12 +277,20 @@ def potential(s, d):
     return order_potential(c.nodes, c.edges, c.counts)
 
 
-@entry("agree_by_method")
+oracles.cte("pot_orders", greedy_sql("sized_nodes", "edges"))
+
+
+def agreement_sql(method: str, orders: str) -> str:
+    gain = f"select e.class_id, sum(x.cnt * y.cnt * (case when a.rank < b.rank then eff - 0.5 else 0.5 - eff end)) as gain from edges e join {orders} a on a.class_id = e.class_id and a.sig_id = e.src join {orders} b on b.class_id = e.class_id and b.sig_id = e.dst join sigs x on x.sig_id = e.src join sigs y on y.sig_id = e.dst group by e.class_id"
+    return f"select c.class_id, c.n, round(c.n * (c.n - 1) / 4 + coalesce(gain, 0), 6) as agree, '{method}' as method from class_n c left join ({gain}) g using (class_id)"
+
+
+@entry("agree_by_method", " union all ".join(agreement_sql(*x) for x in (("random_flip", "flips"), ("walk", "walked_orders"), ("potential", "pot_orders"))))
 def agree_by_method(s, d):
     """Agreement of each ordering method, by class."""
     out = None
-    for method in ("random_flip", "markov", "potential"):
-        c = Chain.shared(s, d, method=method)
+    for method in ("random_flip", "walk", "potential"):
+        c = Chain.shared(s, d, method=method) if method != "walk" else Chain.shared(s, d)
         own = agree(c.orders, c.edges, c.counts).withColumn("method", F.lit(method))
         out = own if out is None else out.union(own)
     return out.withColumn("agree", F.round("agree", 6))
