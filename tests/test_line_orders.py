@@ -37,5 +37,5 @@ def test_a_cell_with_a_given_hidden_order_equals_the_engine(spark):
 def test_the_registered_experiments_take_every_signature_of_the_lines(spark, sf):
     count = lambda *keys: duckdb.sql(f"select count(*) from (select distinct {', '.join(keys)} from '{sf}/lineitem.parquet' join '{sf}/part.parquet' on l_partkey = p_partkey)").fetchall()[0][0]
     keys = ("p_brand", "p_type", "year(l_shipdate)")
-    for name, want in (("experiment_ordering_quality", count(*keys)),):
+    for name, want in (("experiment_ordering_quality", count(*keys)), ("experiment_ordering_size", count(*keys, "l_linestatus"))):
         assert {r["n"] for r in experiments.QUERIES[name](spark, sf).select("n").distinct().collect()} == {want}
