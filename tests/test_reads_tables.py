@@ -4,7 +4,7 @@ import pytest
 
 from prefrank import registry
 
-NAMES = ["clustering_cost"]
+NAMES = ["clustering_cost", "context_similarity"]
 
 
 class OwnChain(Exception):
