@@ -4,7 +4,7 @@ import pytest
 
 from prefrank import registry
 
-NAMES = ["clustering_cost", "context_similarity", "mined_preferences", "order_walk", "preference_classes"]
+NAMES = ["clustering_cost", "context_similarity", "mined_preferences", "order_walk", "preference_classes", "signature_counts"]
 
 
 class OwnChain(Exception):
