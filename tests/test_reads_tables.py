@@ -4,7 +4,7 @@ import pytest
 
 from prefrank import registry
 
-NAMES = ["clustering_cost", "context_similarity", "mined_preferences", "order_walk", "preference_classes", "signature_counts"]
+NAMES = ["clustering_cost", "context_similarity", "mined_preferences", "order_walk", "preference_classes", "signature_counts", "zero_sim_pruning"]
 
 
 class OwnChain(Exception):
